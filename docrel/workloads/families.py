@@ -62,7 +62,7 @@ def twin_docs(spark: SparkSession, sf_dir: str, shape: str = "tree") -> DataFram
     order = "l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax, l_shipdate"
     lines = t["lineitem"].join(v, F.expr("l_suppkey = s")).groupBy("l_orderkey").agg(F.expr(f"array_sort(collect_list(struct({order}, vendor, s)))").alias("l"))
     lines = lines.select("l_orderkey", F.expr("array_min(transform(l, x -> x.s))").alias("low"), F.expr("array_join(transform(l, x -> x.vendor), '')").alias("vs"))
-    tenders = t["orders"].join(lines, F.expr("o_orderkey = l_orderkey"), "left").select(F.expr("o_orderkey * 10 + 2").alias("doc_id"), F.lit("tender").alias("root"), F.expr("concat('<tender><label>T', o_orderkey, '</label>', coalesce(vs, ''), '<contactvendor', if(low IS NULL, '', concat(' vendorref=\"s', low, '\"')), '/></tender>')").alias("xml"))
+    tenders = t["orders"].join(lines, F.expr("o_orderkey = l_orderkey"), "left").select(F.expr("o_orderkey * 10 + 2").alias("doc_id"), F.lit("tender").alias("root"), F.expr("concat('<tender><label>T', o_orderkey, '</label>', coalesce(vs, ''), '<contactvendor', if(low IS NULL, '', concat(' vendorref=\"s', low, '\"')), '></contactvendor></tender>')").alias("xml"))
     nodes = part.join(v, F.expr("(7 * p_partkey + 3) % n_sup = s")).select(F.expr("p_partkey div 256").alias("block"), F.expr(f"struct(cast(p_partkey % 256 as int) as j, concat('<label>', {name}, '</label>', vendor) as head, {escaped('p_brand')} as code)").alias("node"))
     assemblies = nodes.groupBy("block").agg(F.array_sort(F.collect_list("node")).alias("nodes")).select(F.expr("block * 10 + 3").alias("doc_id"), F.lit("assembly").alias("root"), _assembly_xml(shape)("nodes").alias("xml"))
     if shape == "chain":
