@@ -63,7 +63,7 @@ def _slots(grams: np.ndarray) -> Iterator[np.ndarray]:
 
 def grams_of(texts: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, last row + 1, n-grams, row of each) by slices."""
-    low = pc.utf8_lower(texts)
+    low = pc.binary_join_element_wise(pa.scalar(" ", pa.large_string()), pc.utf8_lower(texts), pa.scalar(" ", pa.large_string()), pa.scalar("", pa.large_string()))
     for a, b in text_slices(low):
         raw, offsets = utf8(low.slice(a, b - a))
         n = len(raw) - 3
@@ -148,12 +148,14 @@ def identify(docs: DataFrame, model: LanguageFilter, least_share: float = LEAST_
 
 
 def keep_identified(docs: DataFrame, model: LanguageFilter, wanted: tuple[str, ...] | None = None, least_share: float = LEAST_SHARE) -> DataFrame:
-    """Rows whose language is identified and wanted (all fitted languages by default)."""
+    """Rows whose language is identified and wanted (all fitted languages by default), and those with letters but too short for one n-gram, which give no ground to reject them."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ok = np.array([wanted is None or x in wanted for x in model.languages] + [False])
         for batch in batches:
-            best, _, _ = decide(model, large_text(batch.column("text")), least_share)
-            yield batch.filter(pa.array(ok[best]))
+            texts = large_text(batch.column("text"))
+            best, _, number = decide(model, texts, least_share)
+            short = (number == 0) & pc.match_substring_regex(texts, r"\p{L}").to_numpy(zero_copy_only=False)
+            yield batch.filter(pa.array(ok[best] | short))
 
     return docs.mapInArrow(work, docs.schema)
