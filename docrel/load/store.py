@@ -51,6 +51,8 @@ def load(docs: DataFrame, mapping: Mapping, buckets: int | None = None) -> Store
     if mapping.status != "finished":
         raise ValueError("the schema generator did not finish")
     spark = docs.sparkSession
+    # joins are on (doc_id, key): buckets on doc_id alone may serve them
+    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
     folder = f"{shared_folder(spark)}/relations-{uuid.uuid4().hex}"
     shred(docs, mapping).write.partitionBy("rel").parquet(f"{folder}/tagged")
     tagged = spark.read.schema("doc_id long, id long, parent long, code int, pos int, row_root int, vals map<string,string>, rel int").parquet(f"{folder}/tagged")

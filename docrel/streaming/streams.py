@@ -35,19 +35,26 @@ def ingested(spark: SparkSession, mapping: Mapping, folder: str, relation: str)
     return spark.read.parquet(f"{folder}/{list(mapping.relations).index(relation)}").drop("batch")
 
 
+def _marked(df: DataFrame, late: str) -> DataFrame:
+    """Watermark on ts; streams need an instant where files hold a timestamp without zone."""
+    if df.isStreaming and dict(df.dtypes)["ts"] == "timestamp_ntz":
+        df = df.withColumn("ts", F.col("ts").cast("timestamp"))
+    return df.withWatermark("ts", late)
+
+
 def windowed(events: DataFrame, width: str = "1 hour", slide: str | None = None, late: str = "2 hours") -> DataFrame:
     """Tumbling or sliding counts and sums per event type; rows later than the watermark are dropped."""
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
-    return events.withWatermark("ts", late).groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum(F.col("value").cast("decimal(18,2)")).cast("double").alias("total")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "event_type", "n", "total")
+    return _marked(events, late).groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum(F.col("value").cast("decimal(18,2)")).cast("double").alias("total")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "event_type", "n", "total")
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
     """One row per user and visit."""
-    return events.withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
+    return _marked(events, late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
 
 
 def deduplicated(docs: DataFrame, key: str = "doc_id", late: str = "2 hours") -> DataFrame:
-    return docs.withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
+    return _marked(docs, late).dropDuplicatesWithinWatermark([key])
 
 
 def late_split(events: DataFrame, late_minutes: int) -> DataFrame:
@@ -65,8 +72,8 @@ def enriched(events: DataFrame, customers: DataFrame) -> DataFrame:
 
 def follow_ups(views: DataFrame, purchases: DataFrame, within: str = "1 hour", late: str = "2 hours") -> DataFrame:
     """Stream-stream interval join: purchases at most ``within`` after a view of the same user."""
-    v = views.withWatermark("ts", late).select(F.col("user_id").alias("u"), F.col("ts").alias("view_ts"), F.col("event_id").alias("view_id"))
-    p = purchases.withWatermark("ts", late)
+    v = _marked(views, late).select(F.col("user_id").alias("u"), F.col("ts").alias("view_ts"), F.col("event_id").alias("view_id"))
+    p = _marked(purchases, late)
     return p.join(v, F.expr(f"user_id = u AND ts >= view_ts AND ts <= view_ts + INTERVAL {within}")).select("event_id", "view_id")
 
 
