@@ -25,6 +25,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from docrel.llm.common import U64, large_text, mix64, text_slices, utf8
 
@@ -150,12 +151,13 @@ def identify(docs: DataFrame, model: LanguageFilter, least_share: float = LEAST_
 def keep_identified(docs: DataFrame, model: LanguageFilter, wanted: tuple[str, ...] | None = None, least_share: float = LEAST_SHARE) -> DataFrame:
     """Rows whose language is identified and wanted (all fitted languages by default), and those with letters but too short for one n-gram, which give no ground to reject them."""
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ok = np.array([wanted is None or x in wanted for x in model.languages] + [False])
-        for batch in batches:
-            texts = large_text(batch.column("text"))
-            best, _, number = decide(model, texts, least_share)
-            short = (number == 0) & pc.match_substring_regex(texts, r"\p{L}").to_numpy(zero_copy_only=False)
-            yield batch.filter(pa.array(ok[best] | short))
+    ok = np.array([wanted is None or x in wanted for x in model.languages] + [False])
+
+    @F.arrow_udf(T.BooleanType())
+    def keep(column: pa.Array) -> pa.Array:
+        texts = large_text(column)
+        best, _, number = decide(model, texts, least_share)
+        short = (number == 0) & pc.match_substring_regex(texts, r"\p{L}").to_numpy(zero_copy_only=False)
+        return pa.array(ok[best] | short)
 
-    return docs.mapInArrow(work, docs.schema)
+    return docs.where(keep("text"))

@@ -28,6 +28,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from docrel.llm.common import labelled_sample, large_text, text_slices, utf8
 from docrel.llm.minhash import word_hashes
@@ -94,11 +95,11 @@ def _hashed(column: pa.Array, width: int) -> np.ndarray:
     return np.eye(width)[at[i]]
 
 
-def meta_view(batch: pa.RecordBatch) -> np.ndarray:
+def meta_view(lang: pa.Array, source: pa.Array, n_chars: pa.Array) -> np.ndarray:
     """Feature matrix of the metadata view."""
-    chars = np.nan_to_num(batch.column("n_chars").cast(pa.float64()).fill_null(0).to_numpy(zero_copy_only=False))
+    chars = np.nan_to_num(n_chars.cast(pa.float64()).fill_null(0).to_numpy(zero_copy_only=False))
     size = np.log1p(np.maximum(0, chars))[:, None]
-    return np.hstack([_hashed(batch.column("source"), SOURCES), _hashed(batch.column("lang"), LANGS), size, size**2 / 10])
+    return np.hstack([_hashed(source, SOURCES), _hashed(lang, LANGS), size, size**2 / 10])
 
 
 @dataclass
@@ -189,7 +190,7 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = MAX_LABELLED, pool: int
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            t, m = text_view(large_text(b.column("text"))), meta_view(b)
+            t, m = text_view(large_text(b.column("text"))), meta_view(*(b.column(c) for c in ("lang", "source", "n_chars")))
             yield pa.RecordBatch.from_pydict({"id": b.column("doc_id").cast(pa.int64()), "y": b.column("__label").cast(pa.int32()), "t": pa.array(t.tolist(), pa.list_(pa.float64())), "m": pa.array(m.tolist(), pa.list_(pa.float64()))})
 
     rows = known.unionByName(free).mapInArrow(features, "id long, y int, t array<double>, m array<double>").toArrow()
@@ -203,11 +204,11 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = MAX_LABELLED, pool: int
     return co_train(t[y >= 0], m[y >= 0], (y[y >= 0] > 0), t[y < 0], m[y < 0])
 
 
-def _judge(model: CoTrained | None, batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _judge(model: CoTrained | None, text: pa.Array, lang: pa.Array, source: pa.Array, n_chars: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     if model is None:
-        one = np.ones(batch.num_rows)
+        one = np.ones(len(text))
         return one, one, one
-    return model.chance(text_view(large_text(batch.column("text"))), meta_view(batch))
+    return model.chance(text_view(large_text(text)), meta_view(lang, source, n_chars))
 
 
 def score(docs: DataFrame, model: CoTrained | None, keep_at: float = KEEP_AT) -> DataFrame:
@@ -215,7 +216,7 @@ def score(docs: DataFrame, model: CoTrained | None, keep_at: float = KEEP_AT) ->
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            both, t, m = _judge(model, b)
+            both, t, m = _judge(model, *(b.column(c) for c in ("text", "lang", "source", "n_chars")))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array(np.round(x, 6)) for x in (t, m, both)), pa.array(both >= keep_at)], names=["doc_id", "text_view", "meta_view", "quality", "keep"])
 
     return docs.select("doc_id", "text", "lang", "source", "n_chars").mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, text_view double, meta_view double, quality double, keep boolean")
@@ -224,8 +225,11 @@ def score(docs: DataFrame, model: CoTrained | None, keep_at: float = KEEP_AT) ->
 def keep_good(docs: DataFrame, model: CoTrained | None, keep_at: float = KEEP_AT) -> DataFrame:
     """Rows scoring at least ``keep_at``."""
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield b.filter(pa.array(_judge(model, b)[0] >= keep_at))
+    if model is None:
+        return docs
+
+    @F.arrow_udf(T.BooleanType())
+    def keep(text: pa.Array, lang: pa.Array, source: pa.Array, n_chars: pa.Array) -> pa.Array:
+        return pa.array(_judge(model, text, lang, source, n_chars)[0] >= keep_at)
 
-    return docs.mapInArrow(work, docs.schema)
+    return docs.where(keep("text", "lang", "source", "n_chars"))
