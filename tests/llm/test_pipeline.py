@@ -1,0 +1,59 @@
+"""The pipeline against its stages run one by one in plain Python, and the registered queries against SQL."""
+
+import duckdb
+import pytest
+from pyspark.sql import functions as F
+
+import corpus_pipeline
+from docrel.llm import bpe, langid, minhash, mixing, quality
+from docrel.llm.queries import ORACLES, QUERIES
+
+
+def test_stages_apply_to_what_is_kept(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    assert [n for n, _ in corpus_pipeline.STAGES] == ["quality", "language", "near_dedup", "mixing", "bpe"]
+    model = quality.fit(docs, spark.read.parquet(f"{sf}/labels.parquet"))
+    good = {r["doc_id"] for r in quality.score(docs, model).where("keep").collect()}
+    a = corpus_pipeline.quality_stage(spark, docs, sf)
+    assert {r["doc_id"] for r in a.collect()} == good and a.columns == docs.columns
+    b = corpus_pipeline.language_stage(spark, a, sf)
+    known = {r["doc_id"] for r in langid.identify(a, langid.fit(a)).where("detected <> 'und' OR n_grams = 0").collect()}
+    assert {r["doc_id"] for r in b.collect()} == known
+    c = corpus_pipeline.dedup_stage(spark, b, sf)
+    gone = {r["doc_id"] for r in minhash.near_duplicates(b).collect()}
+    assert {r["doc_id"] for r in c.collect()} == known - gone and gone
+    d = corpus_pipeline.mixing_stage(spark, c, sf)
+    n = {r["source"]: r["count"] for r in c.groupBy("source").count().collect()}
+    assert {r["source"]: r["count"] for r in d.groupBy("source").count().collect()} == mixing.quotas(n, mixing.smoothed(n))
+    e = corpus_pipeline.bpe_stage(spark, d, sf)
+    assert {r["doc_id"] for r in e.collect()} == {r["doc_id"] for r in d.collect()} == {r["doc_id"] for r in corpus_pipeline.run(spark, sf).collect()}
+    back = bpe.decode(e)
+    assert back.exceptAll(d.select("doc_id", "text")).isEmpty() and e.where("NOT restored").isEmpty()
+
+
+def test_pipeline_of_messy_tables(spark, messy, nothing, tmp_path):
+    spark.createDataFrame([(1, 1), (2, 1), (7, 0), (4, 0)], "doc_id long, quality int").write.parquet(str(tmp_path / "labels.parquet"))
+    for table in (messy, nothing):
+        docs = table
+        for k, (name, stage) in enumerate(corpus_pipeline.STAGES):
+            docs = stage(spark, docs, str(tmp_path))
+            docs.write.parquet(str(tmp_path / f"{k}{table is messy}"))
+            docs = spark.read.parquet(str(tmp_path / f"{k}{table is messy}"))
+            assert name == "bpe" or docs.columns == table.columns
+
+
+@pytest.mark.parametrize("name", sorted(QUERIES))
+def test_query(spark, sf, name):
+    df = QUERIES[name](spark, sf)
+    cols = sorted(df.columns)
+    got = sorted(repr(tuple(r[c] for c in cols)) for r in df.collect())
+    if name in ORACLES:
+        con = duckdb.connect()
+        for t in ("embeddings", "pages"):
+            con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+        r = con.sql(ORACLES[name])
+        at = [r.columns.index(c) for c in cols]
+        assert got == sorted(repr(tuple(x[i] for i in at)) for x in r.fetchall())
+    elif name not in ("op10_minhash_near_dedup", "pipeline", "op3_mix_sources"):
+        table = "embeddings" if name.startswith("op4") else "documents"
+        assert len(got) == spark.read.parquet(f"{sf}/{table}.parquet").agg(F.count("*")).first()[0]
