@@ -13,6 +13,7 @@ import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from docrel.load.shred import rejected, relation_frame, shred
 from docrel.mapping.base import Mapping
@@ -65,6 +66,16 @@ def load(docs: DataFrame, mapping: Mapping, buckets: int | None = None) -> Store
     return Store(mapping, frames, tables, rejected(tagged), folder)
 
 
+PACK_BITS = 20
+
+
+def packed_keys(rel: DataFrame) -> DataFrame:
+    """Single-column keys: doc_id * 2^20 + preorder number as ``key`` and ``parent_key``; a document with more nodes raises."""
+    pack = lambda c: F.expr(f"CASE WHEN {c} IS NULL THEN NULL WHEN {c} < {1 << PACK_BITS} THEN doc_id * {1 << PACK_BITS} + {c} ELSE raise_error('the document has too many nodes for packed keys') END")
+    out = rel.withColumn("key", pack("id"))
+    return out.withColumn("parent_key", pack("parent")) if "parent" in rel.columns else out
+
+
 def load_lazily(docs: DataFrame, mapping: Mapping) -> Store:
     """The same relations as views over the shredder, for one-off use and streams' batches."""
     tagged = shred(docs, mapping)

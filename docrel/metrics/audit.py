@@ -39,6 +39,18 @@ def storage(store: Store) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
+def storage_bytes(store: Store) -> dict[str, int]:
+    """Relation → bytes on disk, from the catalog's statistics."""
+    import re
+
+    spark, out = next(iter(store.frames.values())).sparkSession, {}
+    for name, table in store.tables.items():
+        spark.sql(f"ANALYZE TABLE `{table}` COMPUTE STATISTICS NOSCAN")
+        text = next((r["data_type"] for r in spark.sql(f"DESCRIBE EXTENDED `{table}`").collect() if r["col_name"] == "Statistics"), "0 bytes")
+        out[name] = int(re.match(r"\d+", text)[0])
+    return out
+
+
 def replication(store: Store, element: str, attribute: str) -> DataFrame:
     """mapping, copies, distinct: stored instances of an element against distinct ids."""
     from functools import reduce

@@ -23,7 +23,7 @@ class JoinCost:
     paths: int
     sum_queries: int
     sum_joins: int
-    sum_path_means: float = 0.0
+    sum_path_means: float | None = None  # only known to the enumeration; it does not follow from sums
 
     @property
     def queries(self) -> float | None:
@@ -36,7 +36,7 @@ class JoinCost:
     @property
     def joins_per_query_by_path(self) -> float | None:
         """The other reading: mean over paths of the path's own mean."""
-        return self.sum_path_means / self.paths if self.paths else None
+        return self.sum_path_means / self.paths if self.paths and self.sum_path_means is not None else None
 
     @property
     def total_joins(self) -> float | None:

@@ -121,3 +121,17 @@ def test_typed_columns(spark):
     m = PLANNERS["shared"](d, typed=True)
     f = load_lazily(docs(spark, "<o><total>12.50</total><day>2020-01-02</day></o>", "<o><total>junk</total><day>x</day></o>"), m).frame("o")
     assert dict(f.dtypes)["total"] == "decimal(18,2)" and [str(r["total"]) for r in f.orderBy("doc_id").collect()] == ["12.50", "None"]
+
+
+def test_packed_keys_and_bytes(spark, sf):
+    from docrel.load.store import packed_keys
+    from docrel.metrics.audit import storage_bytes
+
+    s = fam.store(spark, sf, "twin", "shared")
+    k = packed_keys(s.frame("vendor"))
+    assert k.select("key").distinct().count() == k.count()
+    offers = packed_keys(s.frame("offer")).select("key").withColumnRenamed("key", "o")
+    assert k.where("code = 0").join(offers, k["parent_key"] == offers["o"]).count() == offers.count()
+    with pytest.raises(Exception, match="too many nodes"):
+        packed_keys(s.frame("offer").withColumn("id", s.frame("offer")["id"] + (1 << 20))).collect()
+    assert all(v > 0 for v in storage_bytes(s).values())

@@ -93,3 +93,16 @@ def test_conversations_are_assembled(spark, sf, tmp_path):
 def test_late_split_counts(spark, sf):
     b = spark.read.parquet(f"{sf}/events.parquet")
     assert streams.late_split(b, 120).agg(F.sum("n")).first()[0] == b.count()
+
+
+def test_state_of_conversations(spark, sf, tmp_path):
+    b = spark.read.parquet(f"{sf}/conversations.parquet")
+    b.repartition(4).write.parquet(str(tmp_path / "t"))
+    s = spark.readStream.schema(b.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "t"))
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        out = s.groupBy("conv_id").transformWithStateInPandas(streams.LatestTurn(), "conv_id long, last_turn long", "Append", "None")
+        got = collect(out, "latest").groupBy("conv_id").agg(F.max("last_turn").alias("t"))
+    finally:
+        spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
+    assert same(got, b.groupBy("conv_id").agg(F.max("turn").alias("t")))
