@@ -94,26 +94,26 @@ op("agg_collect", "SELECT o_custkey, string_agg(o_orderkey::VARCHAR, ',' ORDER B
 _BAL = "FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
 _bal = lambda t: t.customer.join(F.broadcast(t.nation), F.expr("c_nationkey = n_nationkey")).join(F.broadcast(t.region), F.expr("n_regionkey = r_regionkey")).withColumn("bal", F.col("c_acctbal").cast("decimal(18,2)"))
 _S = "sum(c_acctbal::DECIMAL(18,2))::DECIMAL(28,2)::DOUBLE AS total"
-_s = F.sum("bal").cast("double").alias("total")
-op("agg_rollup", f"SELECT r_name, n_name, {_S} {_BAL} GROUP BY ROLLUP (r_name, n_name)", lambda t: _bal(t).rollup("r_name", "n_name").agg(_s))
-op("agg_cube", f"SELECT r_name, c_mktsegment, {_S} {_BAL} GROUP BY CUBE (r_name, c_mktsegment)", lambda t: _bal(t).cube("r_name", "c_mktsegment").agg(_s))
-op("agg_grouping_sets", f"SELECT r_name, c_mktsegment, grouping_id(r_name, c_mktsegment)::BIGINT AS g, {_S} {_BAL} GROUP BY GROUPING SETS ((r_name), (c_mktsegment), ())", lambda t: _bal(t).groupingSets([["r_name"], ["c_mktsegment"], []], "r_name", "c_mktsegment").agg(F.grouping_id("r_name", "c_mktsegment").alias("g"), _s))
+_s = lambda: F.sum("bal").cast("double").alias("total")
+op("agg_rollup", f"SELECT r_name, n_name, {_S} {_BAL} GROUP BY ROLLUP (r_name, n_name)", lambda t: _bal(t).rollup("r_name", "n_name").agg(_s()))
+op("agg_cube", f"SELECT r_name, c_mktsegment, {_S} {_BAL} GROUP BY CUBE (r_name, c_mktsegment)", lambda t: _bal(t).cube("r_name", "c_mktsegment").agg(_s()))
+op("agg_grouping_sets", f"SELECT r_name, c_mktsegment, grouping_id(r_name, c_mktsegment)::BIGINT AS g, {_S} {_BAL} GROUP BY GROUPING SETS ((r_name), (c_mktsegment), ())", lambda t: _bal(t).groupingSets([["r_name"], ["c_mktsegment"], []], "r_name", "c_mktsegment").agg(F.grouping_id("r_name", "c_mktsegment").alias("g"), _s()))
 op("agg_pivot", "SELECT conv_id, max(text) FILTER (turn = 0) AS t0, max(text) FILTER (turn = 1) AS t1 FROM conversations GROUP BY conv_id", lambda t: t.conversations.groupBy("conv_id").pivot("turn", [0, 1]).agg(F.first("text")).select("conv_id", F.col("0").alias("t0"), F.col("1").alias("t1")))
 op("agg_percentile", "SELECT l_linestatus, quantile_cont(l_extendedprice, 0.5) AS median_price FROM lineitem GROUP BY l_linestatus", lambda t: t.lineitem.groupBy("l_linestatus").agg(F.percentile("l_extendedprice", 0.5).alias("median_price")))
 op("agg_having", "SELECT l_orderkey, count(*) AS n FROM lineitem GROUP BY l_orderkey HAVING count(*) > 5", lambda t: t.lineitem.groupBy("l_orderkey").agg(F.count("*").alias("n")).where("n > 5"))
 # windows
 _FULL = ["l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_shipdate"]
-_LW = W.partitionBy("l_orderkey").orderBy(*_FULL)
+_LW = lambda: W.partitionBy("l_orderkey").orderBy(*_FULL)
 _LO = "PARTITION BY l_orderkey ORDER BY " + ", ".join(_FULL)
-op("win_sibling_pos", f"SELECT l_orderkey, l_partkey, row_number() OVER ({_LO}) AS pos FROM lineitem", lambda t: t.lineitem.select("l_orderkey", "l_partkey", F.row_number().over(_LW).cast("long").alias("pos")))
-_PW = W.partitionBy("p_type").orderBy("p_retailprice")
+op("win_sibling_pos", f"SELECT l_orderkey, l_partkey, row_number() OVER ({_LO}) AS pos FROM lineitem", lambda t: t.lineitem.select("l_orderkey", "l_partkey", F.row_number().over(_LW()).cast("long").alias("pos")))
+_PW = lambda: W.partitionBy("p_type").orderBy("p_retailprice")
 op(
     "win_rank",
     "SELECT p_partkey, rank() OVER w AS r, dense_rank() OVER w AS d, ntile(4) OVER (PARTITION BY p_type ORDER BY p_retailprice, p_partkey) AS q, round(percent_rank() OVER w, 9) AS p FROM part WINDOW w AS (PARTITION BY p_type ORDER BY p_retailprice)",
-    lambda t: t.part.select("p_partkey", F.rank().over(_PW).cast("long").alias("r"), F.dense_rank().over(_PW).cast("long").alias("d"), F.ntile(4).over(_PW.orderBy("p_retailprice", "p_partkey")).cast("long").alias("q"), F.round(F.percent_rank().over(_PW), 9).alias("p")),
+    lambda t: t.part.select("p_partkey", F.rank().over(_PW()).cast("long").alias("r"), F.dense_rank().over(_PW()).cast("long").alias("d"), F.ntile(4).over(_PW().orderBy("p_retailprice", "p_partkey")).cast("long").alias("q"), F.round(F.percent_rank().over(_PW()), 9).alias("p")),
 )
 op("win_lag", "SELECT conv_id, turn, lag(turn) OVER w AS before, lead(role) OVER w AS after FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn)", lambda t: t.conversations.select("conv_id", "turn", F.lag("turn").over(W.partitionBy("conv_id").orderBy("turn")).alias("before"), F.lead("role").over(W.partitionBy("conv_id").orderBy("turn")).alias("after")))
-op("win_running", f"SELECT l_orderkey, l_partkey, sum(l_quantity) OVER ({_LO} ROWS UNBOUNDED PRECEDING) AS q FROM lineitem", lambda t: t.lineitem.select("l_orderkey", "l_partkey", F.sum("l_quantity").over(_LW.rowsBetween(W.unboundedPreceding, 0)).alias("q")))
+op("win_running", f"SELECT l_orderkey, l_partkey, sum(l_quantity) OVER ({_LO} ROWS UNBOUNDED PRECEDING) AS q FROM lineitem", lambda t: t.lineitem.select("l_orderkey", "l_partkey", F.sum("l_quantity").over(_LW().rowsBetween(W.unboundedPreceding, 0)).alias("q")))
 op("win_range", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 604800 PRECEDING AND CURRENT ROW) AS n FROM (SELECT event_id, user_id, date_trunc('second', ts) AS ts FROM events)", lambda t: t.events.select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy(F.unix_timestamp(F.date_trunc("second", "ts"))).rangeBetween(-604800, 0)).alias("n")))
 op("win_first_last", "SELECT DISTINCT conv_id, first_value(text) OVER w AS a, last_value(text) OVER w AS b FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)", lambda t: t.conversations.groupBy("conv_id").agg(F.min_by("text", "turn").alias("a"), F.max_by("text", "turn").alias("b")))
 # sort and top-k
