@@ -28,11 +28,11 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from docrel.llm.common import U64, large_text, mix64, ragged_gather, text_slices, utf8
+from docrel.llm.common import U64, large_text, mix64, ragged_gather, text_slices, tidy, utf8
 
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 LONG = 256
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 200_000
 _NONE = np.int32(2**31 - 1)
 
 
@@ -246,7 +246,7 @@ class Encoder:
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all rows, number of ids in each)."""
         ids, counts = [np.zeros(0, dtype=np.int32)], [np.zeros(0, dtype=np.int64)]
-        for a, b in text_slices(texts):
+        for a, b in text_slices(texts, 1 << 19):
             tokens, number = self.pieces(texts.slice(a, b - a))
             row = self.lookup(tokens)
             length = self.length[row]
@@ -274,7 +274,7 @@ def encode(docs: DataFrame, path: str | None = None, carry: tuple[str, ...] = ("
         e = Encoder(m)
         for batch in batches:
             whole = large_text(batch.column("text"))
-            for a, b in text_slices(whole, 8 << 20):
+            for a, b in text_slices(whole, 4 << 20):
                 texts, null = whole.slice(a, b - a), batch.column("text").slice(a, b - a).is_null()
                 ids, counts = e.encode(texts)
                 raw, offsets = utf8(texts)
@@ -290,6 +290,7 @@ def encode(docs: DataFrame, path: str | None = None, carry: tuple[str, ...] = ("
                             same[k] = np.array_equal(back[at[k - c] : at[k - c + 1]], raw[offsets[k] : offsets[k + 1]])
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], ends)).astype(np.int32)), pa.array(ids), mask=null if null.true_count else None)
                 yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(a, b - a) for c in carry), pa.array(counts), lists, pa.array(same)], names=[*carry, "n_tokens", "token_ids", "restored"])
+                tidy()
 
     fields = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
     return docs.select(*dict.fromkeys([*carry, "text"])).mapInArrow(work, f"{fields}, n_tokens long, token_ids array<int>, restored boolean")

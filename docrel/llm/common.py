@@ -7,6 +7,7 @@ batch or document length; no text is ever shortened.
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 from collections.abc import Iterator
 
@@ -71,6 +72,15 @@ def text_slices(column: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[in
         a = b
 
 
+def tidy() -> None:
+    """Give memory that a batch no longer needs back to the system; workers live on between stages."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
 def ragged_gather(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """Concatenated index ranges start..start+length."""
     total = int(lengths.sum())

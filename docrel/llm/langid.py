@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from docrel.llm.common import U64, large_text, mix64, text_slices, utf8
+from docrel.llm.common import U64, large_text, mix64, text_slices, tidy, utf8
 
 SLOTS_LOG2 = 20
 HASHES = 2
@@ -158,6 +158,7 @@ def keep_identified(docs: DataFrame, model: LanguageFilter, wanted: tuple[str, .
         texts = large_text(column)
         best, _, number = decide(model, texts, least_share)
         short = (number == 0) & pc.match_substring_regex(texts, r"\p{L}").to_numpy(zero_copy_only=False)
+        tidy()
         return pa.array(ok[best] | short)
 
     return docs.where(keep("text"))

@@ -28,7 +28,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from docrel.llm.common import U64, checkpointed, complete_runs, connected_components, large_text, mix64, run_bounds, text_slices, utf8
+from docrel.llm.common import U64, checkpointed, complete_runs, connected_components, large_text, mix64, run_bounds, text_slices, tidy, utf8
 
 EVALUATIONS = 96
 ROWS_PER_BAND = 4
@@ -152,6 +152,7 @@ def sign(docs: DataFrame, evaluations: int = EVALUATIONS, rows_per_band: int = R
                 ],
                 names=["doc_id", "th", "sh", "bands", "sig"],
             )
+            tidy()
 
     narrow = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), "text")
     return narrow.mapInArrow(work, "doc_id long, th long, sh long, bands array<long>, sig binary")

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from docrel.llm.common import labelled_sample, large_text, text_slices, utf8
+from docrel.llm.common import labelled_sample, large_text, text_slices, tidy, utf8
 from docrel.llm.minhash import word_hashes
 
 MAX_LABELLED = 10_000
@@ -230,6 +230,8 @@ def keep_good(docs: DataFrame, model: CoTrained | None, keep_at: float = KEEP_AT
 
     @F.arrow_udf(T.BooleanType())
     def keep(text: pa.Array, lang: pa.Array, source: pa.Array, n_chars: pa.Array) -> pa.Array:
-        return pa.array(_judge(model, text, lang, source, n_chars)[0] >= keep_at)
+        out = pa.array(_judge(model, text, lang, source, n_chars)[0] >= keep_at)
+        tidy()
+        return out
 
     return docs.where(keep("text", "lang", "source", "n_chars"))
