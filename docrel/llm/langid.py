@@ -64,9 +64,9 @@ def _slots(grams: np.ndarray) -> Iterator[np.ndarray]:
 
 def grams_of(texts: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, last row + 1, n-grams, row of each) by slices."""
-    low = pc.binary_join_element_wise(pa.scalar(" ", pa.large_string()), pc.utf8_lower(texts), pa.scalar(" ", pa.large_string()), pa.scalar("", pa.large_string()))
-    for a, b in text_slices(low):
-        raw, offsets = utf8(low.slice(a, b - a))
+    border, glue = pa.scalar(" ", pa.large_string()), pa.scalar("", pa.large_string())
+    for a, b in text_slices(texts):
+        raw, offsets = utf8(pc.binary_join_element_wise(border, pc.utf8_lower(texts.slice(a, b - a)), border, glue))
         n = len(raw) - 3
         if n <= 0:
             yield a, b, np.zeros(0, dtype=np.uint32), np.zeros(0, dtype=np.int64)
@@ -136,16 +136,24 @@ def decide(model: LanguageFilter, texts: pa.Array, least_share: float = LEAST_SH
     return best, share, number
 
 
+def _too_short(texts: pa.Array, number: np.ndarray) -> np.ndarray:
+    """Rows with letters but without one n-gram: no ground to reject them."""
+    return (number == 0) & pc.match_substring_regex(texts, r"\p{L}").to_numpy(zero_copy_only=False)
+
+
 def identify(docs: DataFrame, model: LanguageFilter, least_share: float = LEAST_SHARE) -> DataFrame:
-    """doc_id, detected, share, n_grams; a map over whole texts."""
+    """doc_id, detected, share, n_grams, keep (identified, or too short to tell); a map over whole texts."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = np.array([*model.languages, "und"], dtype=object)
         for batch in batches:
-            best, share, number = decide(model, large_text(batch.column("text")), least_share)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(names[best].tolist(), pa.string()), pa.array(np.round(share, 6)), pa.array(number)], names=["doc_id", "detected", "share", "n_grams"])
+            texts = large_text(batch.column("text"))
+            best, share, number = decide(model, texts, least_share)
+            keep = (best >= 0) | _too_short(texts, number)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(names[best].tolist(), pa.string()), pa.array(np.round(share, 6)), pa.array(number), pa.array(keep)], names=["doc_id", "detected", "share", "n_grams", "keep"])
+            tidy()
 
-    return docs.select("doc_id", "text").mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, detected string, share double, n_grams long")
+    return docs.select("doc_id", "text").mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, detected string, share double, n_grams long, keep boolean")
 
 
 def keep_identified(docs: DataFrame, model: LanguageFilter, wanted: tuple[str, ...] | None = None, least_share: float = LEAST_SHARE) -> DataFrame:
@@ -157,8 +165,8 @@ def keep_identified(docs: DataFrame, model: LanguageFilter, wanted: tuple[str, .
     def keep(column: pa.Array) -> pa.Array:
         texts = large_text(column)
         best, _, number = decide(model, texts, least_share)
-        short = (number == 0) & pc.match_substring_regex(texts, r"\p{L}").to_numpy(zero_copy_only=False)
+        out = pa.array(ok[best] | _too_short(texts, number))
         tidy()
-        return pa.array(ok[best] | short)
+        return out
 
     return docs.where(keep("text"))

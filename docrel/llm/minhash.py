@@ -83,9 +83,8 @@ def signatures(texts: pa.Array, evaluations: int = EVALUATIONS, shingle: int = S
     """(rows, matrix): signature [minima | maxima] as uint32 of every row that has a word."""
     multipliers = mix64(np.arange(1, evaluations + 1, dtype=U64) + U64(SEED)) | U64(1)
     rows, parts = [], []
-    low = pc.utf8_lower(texts)
-    for a, b in text_slices(low):
-        raw, offsets = utf8(low.slice(a, b - a))
+    for a, b in text_slices(texts):
+        raw, offsets = utf8(pc.utf8_lower(texts.slice(a, b - a)))
         words, doc = word_hashes(raw, offsets)
         if not len(words):
             continue

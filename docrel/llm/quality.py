@@ -51,7 +51,6 @@ def text_view(texts: pa.Array) -> np.ndarray:
     """Feature matrix of the text view."""
     n = len(texts)
     out = np.zeros((n, TEXT_FEATURES))
-    low = pc.utf8_lower(texts)
     for a, b in text_slices(texts):
         m = b - a
         raw, offsets = utf8(texts.slice(a, m))
@@ -60,7 +59,7 @@ def text_view(texts: pa.Array) -> np.ndarray:
         kinds = np.bincount(doc * 7 + _KIND[raw], minlength=7 * m).reshape(m, 7).astype(np.float64)
         bang = np.bincount(doc[raw == 33], minlength=m)
         pipe = np.bincount(doc[raw == 124], minlength=m)
-        loww, loff = utf8(low.slice(a, m))
+        loww, loff = utf8(pc.utf8_lower(texts.slice(a, m)))
         words, of = word_hashes(loww, loff)
         count = np.bincount(of, minlength=m).astype(np.float64)
         w = np.maximum(1, count)
