@@ -12,6 +12,7 @@ edges once and closes them locally, with no rounds at all.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 from functools import reduce
 
@@ -106,14 +107,15 @@ def _transitions(spark: SparkSession, p: Program) -> DataFrame:
 
 
 def _cte(spark: SparkSession, first: DataFrame, edges: DataFrame, p: Program, carried: list[str], depth: int) -> DataFrame:
-    first.createOrReplaceTempView("fp_first")
-    edges.createOrReplaceTempView("fp_edges")
-    _transitions(spark, p).createOrReplaceTempView("fp_moves")
+    fp_first, fp_edges, fp_moves = (f"fp_{uuid.uuid4().hex}" for _ in range(3))
+    first.createOrReplaceTempView(fp_first)
+    edges.createOrReplaceTempView(fp_edges)
+    _transitions(spark, p).createOrReplaceTempView(fp_moves)
     c = "".join(f"`{x}`, " for x in carried)
     rc = "".join(f"r.`{x}`, " for x in carried)
     return spark.sql(
-        f"WITH RECURSIVE reach MAX RECURSION LEVEL {depth} AS (SELECT {c}doc_id, id, occ, state FROM fp_first UNION ALL "
-        f"SELECT {rc}e.doc_id, e.id, m.occ2, m.state2 FROM reach r JOIN fp_moves m ON r.state = m.state AND r.occ = m.occ JOIN fp_edges e ON e.doc_id = r.doc_id AND e.parent = r.id AND e.edge = m.edge) SELECT * FROM reach"
+        f"WITH RECURSIVE reach MAX RECURSION LEVEL {depth} AS (SELECT {c}doc_id, id, occ, state FROM {fp_first} UNION ALL "
+        f"SELECT {rc}e.doc_id, e.id, m.occ2, m.state2 FROM reach r JOIN {fp_moves} m ON r.state = m.state AND r.occ = m.occ JOIN {fp_edges} e ON e.doc_id = r.doc_id AND e.parent = r.id AND e.edge = m.edge) SELECT * FROM reach"
     )
 
 
