@@ -205,6 +205,32 @@ def test_quotas():
     assert mixing.quotas({"a": 5}, {"z": 1}) == {"a": 0} and mixing.quotas({}, {"z": 1}) == {}
 
 
+def test_quotas_do_not_hang_on_the_smallest_source():
+    n = {"hot": 1_000_000, "stray": 1}
+    assert mixing.quotas(n, mixing.smoothed(n)) == n
+    n = {str(k): 500_000 for k in range(20)} | {"stray": 1}
+    assert mixing.quotas(n, mixing.smoothed(n)) == n
+    assert mixing.quotas({"a": 100, "b": 10, "c": 50}, {"a": 1, "b": 1, "c": 1}, 100) == {"a": 45, "b": 10, "c": 45}
+    assert mixing.quotas({"a": 100, "b": 10}, {"a": 1, "b": 1}, 1000) == {"a": 100, "b": 10}
+    n = {"a": 10_000, "b": 100, "c": 1}
+    q = mixing.smoothed(n, total=1000)
+    assert sum(q.values()) == 1000 and q["c"] <= 1 and q["b"] > 1000 * 100 / 10_101
+    r = random.Random(3)
+    for _ in range(300):
+        n = {str(k): r.choice([0, 1, r.randrange(1000)]) for k in range(r.randrange(1, 9))}
+        w, total = {s: r.choice([0.0, r.random()]) for s in n}, r.randrange(3000)
+        q = mixing.quotas(n, w, total)
+        assert sum(q.values()) == min(total, sum(n[s] for s in n if w[s])) and all(0 <= q[s] <= n[s] for s in n)
+
+
+def test_mix_keeps_a_hot_source_beside_one_row(spark):
+    d = spark.range(20_000).select(F.col("id").alias("doc_id"), F.concat(F.lit("t"), "id").alias("text"), F.when(F.col("id") != 7, "hot").alias("source"))
+    rows = mixing.mix(d, shard_column="s").collect()
+    assert sorted(r["doc_id"] for r in rows) == list(range(20_000)) and len({r["s"] for r in rows}) == 5
+    part = mixing.mix(d, total=500).collect()
+    assert len({r["doc_id"] for r in part}) == len(part) == 500
+
+
 def test_split_tree_is_exact_and_hypergeometric():
     b = np.array([40, 7, 0, 3])
     t = mixing.split_tree(b, 5, 1)
