@@ -6,28 +6,39 @@ join.  Redirect and canonical-link edges between different nodes are closed by
 distributed connected components.  A block rule that fits any member of a class
 blocks the class; a member with an allow rule of its own stays allowed.
 
-Edges come from ``<link rel=canonical>`` and refresh redirects in the page, and
-from a table of redirects (from_url, to_url) if one is given.
+Edges come from every ``<link rel=canonical>`` and every refresh redirect in the
+page, and from a table of redirects (from_url, to_url) if one is given.
 
 Defined cases.  A null or blank url has no class: decision 'allow' with reason
-'no url'.  Links without a host are ignored unless they start with '/', which
-means the page's own host.  Repeated rows are decided each; cycles of redirects
+'no url'.  Relative links are resolved against the page's url; links that name
+no host even so (mailto:, javascript:) are ignored.  Repeated rows are decided each; cycles of redirects
 are one class.  Only page_id, url and html are read.
 """
 
 from __future__ import annotations
 
+import re
+from urllib.parse import urljoin
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from docrel.llm.common import checkpointed, connected_components
 
 BLOCKED_HOSTS = ("spam-farm.example.org", "malware.example.com", "phish.example.net")
 ALLOWED_URLS = ("spam-farm.example.org/en/about",)
 ALLOWED_HOSTS = ()
+# first link of a page, as the SQL has it
 _CANONICAL = r"""(?i)<link\s[^>]*rel=["']?canonical["']?[^>]*href=["']([^"'>]+)"""
 _CANONICAL_2 = r"""(?i)<link\s[^>]*href=["']([^"'>]+)["'][^>]*rel=["']?canonical"""
 _REFRESH = r"""(?i)http-equiv=["']?refresh["']?[^>]*url=([^"'>\s]+)"""
+# (tag, what it must hold, its target in one of three groups)
+_LINKS = (
+    (r"(?i)<link\s[^>]*", r"""(?i)(?<![\w-])rel\s*=\s*(?:"[^"]*(?<![\w-])canonical(?![\w-])|'[^']*(?<![\w-])canonical(?![\w-])|canonical(?![\w-]))""", r"""(?i)(?<![\w-])href\s*=\s*(?:"([^"]*)|'([^']*)|([^"'\s]+))"""),
+    (r"(?i)<meta\s[^>]*", r"""(?i)(?<![\w-])http-equiv\s*=\s*["']?\s*refresh(?![\w-])""", r"""(?i)(?<![\w-])url\s*=\s*(?:"([^"]*)|'([^']*)|([^"'\s]+))"""),
+)
 _STEPS = (
     (r"^[a-zA-Z][a-zA-Z0-9+.-]*://", ""),
     (r"#.*$", ""),
@@ -50,9 +61,26 @@ def normal(url: Column) -> Column:
     return F.when(out != "", F.regexp_replace(out, r"^(?:www|m)\.", ""))
 
 
-def _target(link: Column, page: Column) -> Column:
-    host = F.regexp_extract(page, r"^[^/?]*", 0)
-    return F.when(link.rlike(r"^/[^/]"), normal(F.concat(host, link))).when(link.rlike(r"^(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?//[^/]"), normal(F.regexp_replace(link, "^//", "http://")))
+def _links(html: Column) -> Column:
+    """All canonical and refresh targets of a page as they are written."""
+    found = []
+    for tag, kind, target in _LINKS:
+        tags = F.filter(F.regexp_extract_all(html, F.lit(tag), F.lit(0)), lambda x: x.rlike(kind))
+        found.append(F.transform(tags, lambda x: F.trim(F.concat(*[F.regexp_extract(x, target, k) for k in (1, 2, 3)]))))
+    return F.array_distinct(F.concat(*found))
+
+
+@F.arrow_udf(T.StringType())
+def _resolved(page: pa.Array, link: pa.Array) -> pa.Array:
+    """Links with a host, relative ones resolved; null for others."""
+    out = []
+    for base, to in zip(page.to_pylist(), link.to_pylist()):
+        try:
+            full = urljoin("http://" + re.sub(r"^[a-zA-Z][a-zA-Z0-9+.-]*://", "", (base or "").strip()), to)
+        except ValueError:  # brackets that hold no address
+            full = ""
+        out.append(full if re.match(r"[a-zA-Z][a-zA-Z0-9+.-]*://[^/]", full) else None)
+    return pa.array(out, pa.string())
 
 
 def _fits(url: Column, hosts: tuple[str, ...], urls: tuple[str, ...]) -> Column:
@@ -68,9 +96,9 @@ def decide(pages: DataFrame, redirects: DataFrame | None = None, blocked_hosts:
 
     html is scanned once by expressions and never shuffled; only URLs move.
     """
-    n = pages.select("page_id", "url", normal(F.col("url")).alias("node"), "html").withColumn("link", F.coalesce(*[F.when(F.regexp_extract("html", p, 1) != "", F.regexp_extract("html", p, 1)) for p in (_CANONICAL, _CANONICAL_2, _REFRESH)]))
-    n = checkpointed(n.select("page_id", "url", "node", _target(F.col("link"), F.col("node")).alias("to")))
-    edges = n.select(F.col("node").alias("u"), F.col("to").alias("v"))
+    n = checkpointed(pages.select("page_id", "url", normal(F.col("url")).alias("node"), _links(F.col("html")).alias("links")))
+    linked = n.where("node IS NOT NULL").select("node", "url", F.explode("links").alias("link")).where("link <> ''")
+    edges = linked.select(F.col("node").alias("u"), normal(_resolved("url", "link")).alias("v"))
     if redirects is not None:
         edges = edges.unionByName(redirects.select(normal(F.col("from_url")).alias("u"), normal(F.col("to_url")).alias("v")))
     component = connected_components(edges)

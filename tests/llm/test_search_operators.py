@@ -198,6 +198,24 @@ def test_blocks_follow_aliases_and_allow_wins(spark):
     assert {r["page_id"] for r in urls.keep_allowed(pages, redirects=red).collect()} == {4, 5, 6, 7, 8}
 
 
+def test_every_link_of_a_page_is_an_edge(spark):
+    bad = "https://spam-farm.example.org/en/1"
+    pages = [
+        ("http://a.com/x", f'<link rel="canonical" href="http://a.com/x"><meta http-equiv="refresh" content="0; url={bad}">'),
+        ("http://b.com/x", f'<link rel="canonical" href="/y"/>\n<LINK href=\'{bad}\' rel=\'canonical\'>'),
+        ("http://c.com/x", f"<meta content=\"0; URL='{bad}'\" http-equiv=refresh>"),
+        ("http://d.com/p/q?z=1", '<link rel=canonical href=other.html>'),
+        ("http://d.com/p/other.html", '<link rel="canonical" href="../r/">'),
+        ("http://d.com/r", f'<meta http-equiv="refresh" content="9"><meta http-equiv="refresh" content="5;url={bad}?url=http://z.com/">'),
+        ("http://spam-farm.example.org/en/1?url=http://z.com/", None),
+        ("http://e.com/", f'<link rel="stylesheet" href="{bad}"><a rel="canonical" href="{bad}"><link rel="canonical" href="mailto:x@spam-farm.example.org"><link rel="canonical" href="http://[x"><meta name="refresh" content="url={bad}">'),
+        (None, f'<link rel="canonical" href="{bad}">'),
+    ]
+    got = urls.decide(spark.createDataFrame([(k, *p) for k, p in enumerate(pages)], "page_id long, url string, html string")).collect()
+    reasons = [r["reason"] for r in sorted(got)]
+    assert reasons == ["alias of a blocked url"] * 6 + ["block rule", "no rule", "no url"]
+
+
 # mixing ------------------------------------------------------------------------------------
 def test_quotas():
     assert mixing.quotas({"a": 100, "b": 10}, {"a": 1, "b": 1}) == {"a": 10, "b": 10}
