@@ -1,4 +1,5 @@
 import random
+from statistics import NormalDist
 
 import numpy as np
 import pytest
@@ -139,6 +140,26 @@ def test_recall_at_the_threshold(spark):
     assert all(truth.get(i) == truth.get(g) for i, g in got.items() if i != g)
 
 
+def test_recall_on_low_rank_vectors(spark):
+    n = 4000
+    r = np.random.default_rng(6)
+    basis = np.linalg.qr(r.normal(size=(256, 8)))[0].T
+    x, v = r.normal(size=(2, n, 8))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    v -= (v * x).sum(axis=1, keepdims=True) * x
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    out = (np.vstack([x, 0.952 * x + np.sqrt(1 - 0.952**2) * v]) @ basis).astype(np.float32)
+    units = spark.createDataFrame([(i, y.tolist()) for i, y in enumerate(out)], "unit long, embedding array<float>").repartition(4).cache()
+    books = ann.fit_codebooks(units, 8)
+    limit = ann.stop(units, books, 0.95, 0.99)
+    (c1, m1), (c2, m2) = ann.border_distances(out[:, :128], books[0]), ann.border_distances(out[:, 128:], books[1])
+    home = c1 * len(books[1]) + c2
+    low, high = (np.where(home[:n] < home[n:], *p) for p in ((np.arange(n), np.arange(n, 2 * n)), (np.arange(n, 2 * n), np.arange(n))))
+    assert (m1[low, c1[high]] + m2[low, c2[high]] <= limit).mean() >= 0.985
+    old = NormalDist().inv_cdf(1 - 0.01 / 16) ** 2 * 0.1 / 256
+    assert (m1[low, c1[high]] + m2[low, c2[high]] <= old).mean() < 0.9
+
+
 def test_traversal_equals_sorting_all_cells():
     r = np.random.default_rng(1)
     a, b = r.random((7, 9)), r.random((7, 11))
