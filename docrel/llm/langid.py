@@ -1,6 +1,7 @@
 """Language identification with language-bitmask n-gram filters.
 
-A filter is a bit-sliced Bloom filter: every slot holds one bit per language,
+A filter is a bit-sliced Bloom filter: every slot holds one bit per language, in
+as many 64-bit words as the languages need,
 so that the AND of an n-gram's slots returns all languages containing it at
 once.  A document's languages are decided by per-language popcounts over its
 n-grams, corrected for each slice's false-positive rate.
@@ -44,11 +45,11 @@ for _c in b"abcdefghijklmnopqrstuvwxyz":
 @dataclass(frozen=True)
 class LanguageFilter:
     languages: tuple[str, ...]
-    slots: np.ndarray  # uint64 masks
+    slots: np.ndarray  # uint64 masks, one row of words per slot
     false_positive: np.ndarray
 
     def masks(self, grams: np.ndarray) -> np.ndarray:
-        """Bitmask of the languages that contain each n-gram."""
+        """Bitmask, a row of words, of the languages that contain each n-gram."""
         out = None
         for at in _slots(grams):
             m = self.slots[at]
@@ -83,7 +84,7 @@ def grams_of(texts: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray
 
 
 def fit(docs: DataFrame, per_language: int = MAX_DOCS_PER_LANGUAGE) -> LanguageFilter:
-    """Filter from at most ``per_language`` documents of each declared language (the least in a hashed order), at most 64 languages.
+    """Filter from at most ``per_language`` documents of each declared language (the least in a hashed order).
 
     What reaches the driver are the sample's frequent n-grams, bounded by the sample.
     """
@@ -104,13 +105,13 @@ def fit(docs: DataFrame, per_language: int = MAX_DOCS_PER_LANGUAGE) -> LanguageF
     counted = sample.select("__l", "text").mapInArrow(count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     total = W.partitionBy("lang")
     kept = counted.withColumn("t", F.sum("n").over(total)).where((F.col("n") >= 2) & (F.col("n") >= F.col("t") * LEAST_FREQUENCY)).select("lang", "gram").toArrow()
-    names = tuple(sorted(set(kept.column("lang").to_pylist())))[:64]
-    slots = np.zeros(1 << SLOTS_LOG2, dtype=U64)
+    names = tuple(sorted(set(kept.column("lang").to_pylist())))
+    slots = np.zeros((1 << SLOTS_LOG2, max(1, -(-len(names) // 64))), dtype=U64)
     for i, name in enumerate(names):
         grams = kept.filter(pc.equal(kept.column("lang"), name)).column("gram").to_numpy()
         for at in _slots(grams):
-            slots[at] |= U64(1 << i)
-    fill = np.array([np.count_nonzero(slots & U64(1 << i)) / len(slots) for i in range(len(names))])
+            slots[at, i // 64] |= U64(1 << i % 64)
+    fill = np.array([np.count_nonzero(slots[:, i // 64] & U64(1 << i % 64)) / len(slots) for i in range(len(names))])
     return LanguageFilter(names, slots, fill**HASHES)
 
 
@@ -126,7 +127,7 @@ def decide(model: LanguageFilter, texts: pa.Array, least_share: float = LEAST_SH
         mask = model.masks(grams)
         f = np.zeros((b - a, width))
         for i in range(width):
-            hit = np.bincount(row, weights=((mask >> U64(i)) & U64(1)).astype(np.float64), minlength=b - a)
+            hit = np.bincount(row, weights=((mask[:, i // 64] >> U64(i % 64)) & U64(1)).astype(np.float64), minlength=b - a)
             fp = model.false_positive[i]
             f[:, i] = (hit / np.maximum(1, total) - fp) / max(1e-9, 1 - fp)
         top = f.argmax(axis=1)

@@ -212,3 +212,17 @@ def test_quality_of_messy_tables(messy, nothing, spark):
     assert quality.fit(messy, labels.limit(0)) is None and quality.fit(nothing, labels) is None
     assert quality.keep_good(messy, None).count() == messy.count()
     assert quality.score(nothing, m).count() == 0
+
+
+def test_more_than_64_languages(spark):
+    r = random.Random(9)
+    rows = []
+    for k in range(70):
+        words = ["".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(6)) for _ in range(12)]
+        rows += [(len(rows) + i, " ".join(r.choices(words, k=40)), f"l{k:02}") for i in range(3)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = langid.fit(docs)
+    assert len(model.languages) == 70
+    got = {x["doc_id"]: x["detected"] for x in langid.identify(docs, model).collect()}
+    assert got == {i: lang for i, _, lang in rows}
+    assert langid.keep_identified(docs, model, wanted=("l69",)).count() == 3
