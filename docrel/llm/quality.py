@@ -181,10 +181,11 @@ def co_train(text: np.ndarray, meta: np.ndarray, y: np.ndarray, pool_text: np.nd
 
 
 def fit(docs: DataFrame, labels: DataFrame, bound: int = MAX_LABELLED, pool: int = MAX_POOL) -> CoTrained | None:
-    """Model from at most ``bound`` labelled documents and ``pool`` others; their features (about 60 numbers a document) are what reaches the driver."""
+    """Model from at most ``bound`` labelled documents and ``pool`` without a label; their features (about 60 numbers a document) are what reaches the driver."""
     columns = ["text", "lang", "source", "n_chars"]
     known = labelled_sample(docs, labels, "quality", bound, columns)
-    ids = docs.where("doc_id IS NOT NULL").select("doc_id").orderBy(F.xxhash64("doc_id", F.lit("pool")), "doc_id").limit(pool).distinct()
+    named = labels.where(F.col("doc_id").isNotNull() & F.col("quality").isNotNull()).select("doc_id")
+    ids = docs.where("doc_id IS NOT NULL").select("doc_id").join(named, "doc_id", "left_anti").orderBy(F.xxhash64("doc_id", F.lit("pool")), "doc_id").limit(pool).distinct()
     free = docs.select("doc_id", *columns).join(F.broadcast(ids), "doc_id").withColumn("__label", F.lit(-1))
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -226,3 +226,12 @@ def test_more_than_64_languages(spark):
     got = {x["doc_id"]: x["detected"] for x in langid.identify(docs, model).collect()}
     assert got == {i: lang for i, _, lang in rows}
     assert langid.keep_identified(docs, model, wanted=("l69",)).count() == 3
+
+
+def test_pool_leaves_labelled_documents_out(spark, monkeypatch):
+    docs = spark.range(60).select(F.col("id").alias("doc_id"), F.concat(F.lit("some text "), "id").alias("text"), F.lit("en").alias("lang"), F.lit("a").alias("source"), F.lit(12).cast("long").alias("n_chars"))
+    labels = spark.range(40).select(F.col("id").alias("doc_id"), (F.col("id") % 2).cast("int").alias("quality"))
+    seen = []
+    monkeypatch.setattr(quality, "co_train", lambda *a: seen.append([len(x) for x in a]))
+    quality.fit(docs, labels)
+    assert seen == [[40, 40, 40, 20, 20]]
