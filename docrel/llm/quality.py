@@ -1,44 +1,50 @@
 """Quality classifier by co-training on two views of a document.
 
-View one is the text (shape and repetition features), view two its metadata
-(source, language, length).  Each view has a logistic model; in every round
-each model hands its most confident calibrated judgements on unlabelled
-documents to the other as extra labels.  At the end both views' calibrated
-log-odds are combined by a small logistic model on held-out labels, and the
-combination scores all documents.
-
-Only fitting uses samples, both bounded by parameters; scoring reads every
-document whole.  Features of a text come from whole-array byte counts.
-
-Defined cases.  Null text is treated as empty.  Null source, language or length
-are categories or zeros of their own.  With no labels, or labels of one kind
+View one is the text: its words, hashed into ``BUCKETS`` counts, and shape and
+repetition features.  View two is its metadata (source, language, length).  Each
+view has a logistic model; in every round each model hands its most confident
+calibrated judgements on unlabelled documents to the other as extra labels.  At
+the end both views' calibrated log-odds are combined by a small logistic model
+on held-out labels, and the combination scores all documents.
+
+Labels are a bounded sample, the parameter ``bound``.  The unlabelled pool is
+every document outside that sample.  Texts are read once: their features, about
+320 bytes a document, are written to the shared folder, and every round is two
+scans of them, one that ranks the judgements (each task sends its own best ones,
+narrow rows) and one that fetches the features of those chosen.
+
+Defined cases.  Null text is treated as empty.  Null source or language, and
+those with fewer than ``MIN_LABELLED`` labelled documents, are categories of
+their own; a null length counts as zero.  With no labels, or labels of one kind
 only, no model can be fitted and every document scores 1.0 and is kept.
-Repeated rows get equal scores.  Labels that contradict each other or are null
-are left out.  Filtering passes all columns through untouched.
+Repeated rows get equal scores and at most one of them is pseudo-labelled.
+Labels that contradict each other or are null are left out.  Ties in confidence
+go by a hash of the row.  Filtering passes all columns through untouched.
 """
 
 from __future__ import annotations
 
-import zlib
-from collections.abc import Iterator
-from dataclasses import dataclass
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from docrel.llm.common import labelled_sample, large_text, text_slices, tidy, utf8
+from docrel.llm.common import U64, checkpointed, labelled_sample, large_text, text_slices, tidy, utf8
 from docrel.llm.minhash import word_hashes
 
 MAX_LABELLED = 10_000
-MAX_POOL = 10_000
+MIN_LABELLED = 20
 ROUNDS = 4
 CONFIDENT = 0.97
 KEEP_AT = 0.5
-SOURCES, LANGS = 32, 8
+BUCKETS = 256
+CONTENT_RIDGE = 30.0
 
 _KIND = np.zeros(256, dtype=np.uint8)  # 0 lower or non-ASCII, 1 upper, 2 digit, 3 sentence mark, 4 other sign, 5 line end, 6 blank
 for _c in range(128):
@@ -48,9 +54,9 @@ TEXT_FEATURES = 11
 
 
 def text_view(texts: pa.Array) -> np.ndarray:
-    """Feature matrix of the text view."""
+    """Feature matrix of the text view: shape features, then the square roots of the hashed words' shares in 255 steps."""
     n = len(texts)
-    out = np.zeros((n, TEXT_FEATURES))
+    out = np.zeros((n, TEXT_FEATURES + BUCKETS), dtype=np.float32)
     for a, b in text_slices(texts):
         m = b - a
         raw, offsets = utf8(texts.slice(a, m))
@@ -84,21 +90,56 @@ def text_view(texts: pa.Array) -> np.ndarray:
         f[:, 8] = np.minimum(20, (kinds[:, 0] + kinds[:, 1]) / w)
         f[:, 9] = kinds[:, 5] / w
         f[:, 10] = count == 0
+        share = np.bincount(of * BUCKETS + (words & U64(BUCKETS - 1)).astype(np.int64), minlength=m * BUCKETS).reshape(m, BUCKETS) / w[:, None]
+        f[:, TEXT_FEATURES:] = np.rint(np.sqrt(share) * 255) / 255
     return out
 
 
-def _hashed(column: pa.Array, width: int) -> np.ndarray:
-    d = column.cast(pa.string()).dictionary_encode()
-    at = np.array([zlib.crc32(v.encode()) % (width - 1) for v in d.dictionary.to_pylist()] + [width - 1])
-    i = d.indices.fill_null(len(at) - 1).to_numpy(zero_copy_only=False)
-    return np.eye(width)[at[i]]
+@dataclass(frozen=True)
+class Slots:
+    """Categories of the metadata view; 0 stands for null, 1 for those without a slot of their own."""
 
+    sources: dict[str, int]
+    langs: dict[str, int]
+
+    @classmethod
+    def of(cls, source: list[str | None], lang: list[str | None], least: int = MIN_LABELLED) -> Slots:
+        def own(values: list[str | None]) -> dict[str, int]:
+            names, count = np.unique(np.array([v for v in values if v is not None], dtype=object), return_counts=True)
+            return {v: i + 2 for i, v in enumerate(names[count >= least])}
+
+        return cls(own(source), own(lang))
+
+    @staticmethod
+    def index(column: pa.Array, slots: dict[str, int]) -> np.ndarray:
+        d = column.cast(pa.string()).dictionary_encode()
+        at = np.array([slots.get(v, 1) for v in d.dictionary.to_pylist()] + [0], dtype=np.int32)
+        return at[d.indices.fill_null(len(at) - 1).to_numpy(zero_copy_only=False)]
+
+    def codes(self, lang: pa.Array, source: pa.Array, n_chars: pa.Array) -> np.ndarray:
+        """(rows, 3): source slot, language slot, length."""
+        chars = np.nan_to_num(n_chars.cast(pa.float64()).fill_null(0).to_numpy(zero_copy_only=False))
+        return np.stack([self.index(source, self.sources), self.index(lang, self.langs), np.maximum(0, chars)], axis=1).astype(np.float32)
+
+    def view(self, codes: np.ndarray) -> np.ndarray:
+        """Feature matrix of the metadata view."""
+        size = np.log1p(codes[:, 2:3].astype(np.float64))
+        return np.hstack([np.eye(len(self.sources) + 2)[codes[:, 0].astype(int)], np.eye(len(self.langs) + 2)[codes[:, 1].astype(int)], size, size**2 / 10])
 
-def meta_view(lang: pa.Array, source: pa.Array, n_chars: pa.Array) -> np.ndarray:
-    """Feature matrix of the metadata view."""
-    chars = np.nan_to_num(n_chars.cast(pa.float64()).fill_null(0).to_numpy(zero_copy_only=False))
-    size = np.log1p(np.maximum(0, chars))[:, None]
-    return np.hstack([_hashed(source, SOURCES), _hashed(lang, LANGS), size, size**2 / 10])
+
+def _pack(text: np.ndarray, codes: np.ndarray) -> list[bytes]:
+    """One byte string a row: shape features and codes as 4-byte floats, then a byte per bucket."""
+    numbers = np.hstack([text[:, :TEXT_FEATURES], codes]).astype(np.float32)
+    whole = np.hstack([numbers.view(np.uint8), np.rint(text[:, TEXT_FEATURES:] * 255).astype(np.uint8)])
+    flat, width = whole.tobytes(), whole.shape[1]
+    return [flat[k : k + width] for k in range(0, len(flat), width)]
+
+
+def _unpack(column: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """(text view, codes)."""
+    whole = np.frombuffer(b"".join(column), dtype=np.uint8).reshape(len(column), -1)
+    numbers = np.ascontiguousarray(whole[:, : 4 * (TEXT_FEATURES + 3)]).view(np.float32)
+    return np.hstack([numbers[:, :TEXT_FEATURES], whole[:, 4 * (TEXT_FEATURES + 3) :].astype(np.float32) / np.float32(255)]), numbers[:, TEXT_FEATURES:]
 
 
 @dataclass
@@ -108,13 +149,13 @@ class Logistic:
     weight: np.ndarray
 
     @classmethod
-    def fit(cls, x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 30) -> Logistic:
+    def fit(cls, x: np.ndarray, y: np.ndarray, ridge: float | np.ndarray = 1.0, rounds: int = 30) -> Logistic:
         """Ridge logistic regression by Newton steps on standardised features."""
+        x = x.astype(np.float64)
         mean, scale = x.mean(axis=0), x.std(axis=0)
         scale[scale < 1e-9] = 1.0
         z = np.hstack([(x - mean) / scale, np.ones((len(x), 1))])
-        w, penalty = np.zeros(z.shape[1]), np.full(z.shape[1], ridge)
-        penalty[-1] = 1e-6
+        w, penalty = np.zeros(z.shape[1]), np.append(np.broadcast_to(np.asarray(ridge, dtype=np.float64), x.shape[1]), 1e-6)
         for _ in range(rounds):
             p = 1 / (1 + np.exp(-np.clip(z @ w, -30, 30)))
             step = np.linalg.solve((z * (p * (1 - p))[:, None]).T @ z + np.diag(penalty + 1e-9), z.T @ (y - p) - penalty * w)
@@ -138,6 +179,7 @@ class CoTrained:
     text_platt: Logistic
     meta_platt: Logistic
     combine: Logistic
+    slots: Slots = field(default_factory=lambda: Slots({}, {}))
 
     def parts(self, text: np.ndarray, meta: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Calibrated log-odds of both views."""
@@ -148,7 +190,38 @@ class CoTrained:
         return _chance(self.combine.logit(np.stack([a, b], axis=1))), _chance(a), _chance(b)
 
 
-def co_train(text: np.ndarray, meta: np.ndarray, y: np.ndarray, pool_text: np.ndarray, pool_meta: np.ndarray, rounds: int = ROUNDS, confident: float = CONFIDENT) -> CoTrained | None:
+Models = list[tuple[Logistic, Logistic]]  # each view's model and its calibration
+Chosen = tuple[np.ndarray, np.ndarray, np.ndarray]  # text features, metadata features and kinds of pseudo-labelled documents, without doubles
+Pool = Callable[[Models, int, float], list[tuple[list, Chosen]]]  # by judging view: keys and rows of at most so many documents a kind
+
+
+def _best(models: Models, views: tuple[np.ndarray, np.ndarray], tie: np.ndarray, room: int, confident: float) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """(view, kind, rows, their log-odds for the kind) of the ``room`` most confident rows, ties by ``tie``."""
+    for v, (model, platt) in enumerate(models):
+        z = platt.logit(model.logit(views[v])[:, None])
+        for kind, c in ((1, z), (0, -z)):
+            at = np.flatnonzero(_chance(c) >= confident)
+            at = at[np.lexsort((tie[at], -c[at]))[:room]]
+            yield v, kind, at, c[at]
+
+
+def array_pool(text: np.ndarray, meta: np.ndarray) -> Pool:
+    """A pool held in memory."""
+
+    def choose(models: Models, room: int, confident: float) -> list[tuple[list, Chosen]]:
+        out: list[list[tuple[np.ndarray, int]]] = [[], []]
+        for v, kind, at, _ in _best(models, (text, meta), np.arange(len(text)), room, confident):
+            out[v].append((at, kind))
+        return [((i := np.concatenate([a for a, _ in o])).tolist(), (text[i], meta[i], np.concatenate([np.full(len(a), k, dtype=np.float64) for a, k in o]))) for o in out]
+
+    return choose
+
+
+def _text_ridge(width: int) -> np.ndarray:
+    return np.where(np.arange(width) < TEXT_FEATURES, 1.0, CONTENT_RIDGE)
+
+
+def co_train(text: np.ndarray, meta: np.ndarray, y: np.ndarray, pool: Pool | None = None, rounds: int = ROUNDS, confident: float = CONFIDENT) -> CoTrained | None:
     """Both views' models; None when the labels are of one kind only."""
     y = y.astype(np.float64)
     held = np.arange(len(y)) % 4 == 3
@@ -156,59 +229,127 @@ def co_train(text: np.ndarray, meta: np.ndarray, y: np.ndarray, pool_text: np.nd
         held = np.zeros(len(y), dtype=bool)
         if len(set(y)) < 2:
             return None
-    views, pools = (text, meta), (pool_text, pool_meta)
-    extra: list[dict[int, float]] = [{}, {}]  # pseudo-labels for each view, by pool row
+    views, ridge = (text, meta), (_text_ridge(text.shape[1]), 1.0)
+    extra: list[dict] = [{}, {}]  # pseudo-labels for each view: key → (row of features, kind)
     check = held if held.any() else ~held
+    room = max(20, len(y) // (8 * max(1, rounds)))
+    models: Models = []
     for k in range(rounds + 1):
-        models, platts = [], []
+        models = []
         for v in (0, 1):
-            rows = np.fromiter(extra[v], dtype=np.int64, count=len(extra[v]))
-            x = np.vstack([views[v][~held], pools[v][rows]])
-            t = np.concatenate([y[~held], np.fromiter(extra[v].values(), dtype=np.float64, count=len(rows))])
-            models.append(Logistic.fit(x, t))
-            platts.append(Logistic.fit(models[v].logit(views[v][check])[:, None], y[check]))
-        if k == rounds or not len(pool_text):
+            x = np.vstack([views[v][~held], *(row[None] for row, _ in extra[v].values())])
+            t = np.concatenate([y[~held], np.array([kind for _, kind in extra[v].values()], dtype=np.float64)])
+            model = Logistic.fit(x, t, ridge[v])
+            models.append((model, Logistic.fit(model.logit(views[v][check])[:, None], y[check])))
+        if k == rounds or pool is None:
             break
+        for v, (keys, (a, b, kinds)) in enumerate(pool(models, room, confident)):
+            extra[1 - v].update({key: (row, kind) for key, row, kind in zip(keys, (b if v == 0 else a), kinds)})
+    parts = [platt.logit(model.logit(views[v][check])[:, None]) for v, (model, platt) in enumerate(models)]
+    (a, a_platt), (b, b_platt) = models
+    return CoTrained(a, b, a_platt, b_platt, Logistic.fit(np.stack(parts, axis=1), y[check]))
+
+
+def featurise(docs: DataFrame, slots: Slots) -> DataFrame:
+    """doc_id, h (hash of the row's read columns), x (packed features): one map over the whole texts."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            x = _pack(text_view(large_text(b.column("text"))), slots.codes(*(b.column(c) for c in ("lang", "source", "n_chars"))))
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("h"), pa.array(x, pa.binary())], names=["doc_id", "h", "x"])
+            tidy()
+
+    read = ["text", "lang", "source", "n_chars"]
+    return docs.select("doc_id", F.xxhash64("doc_id", *read).alias("h"), *read).mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, h long, x binary")
+
+
+def table_pool(features: DataFrame, slots: Slots, sampled: np.ndarray) -> Pool:
+    """All rows of ``features`` but those of the sampled ids (sorted)."""
+    spark = features.sparkSession
+
+    def choose(models: Models, room: int, confident: float) -> list[tuple[list, Chosen]]:
+        shared = spark.sparkContext.broadcast((models, sampled))
+
+        def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            models, sampled = shared.value
+            held: dict[tuple[int, int], list[tuple[np.ndarray, np.ndarray]]] = {(v, kind): [] for v in (0, 1) for kind in (0, 1)}
+            for b in batches:
+                text, codes = _unpack(b.column("x").to_pylist()) if b.num_rows else (np.zeros((0, TEXT_FEATURES + BUCKETS)), np.zeros((0, 3)))
+                ids = b.column("doc_id").cast(pa.int64())
+                free = ids.is_null().to_numpy(zero_copy_only=False) | ~np.isin(ids.fill_null(0).to_numpy(), sampled)
+                h, rows = np.unique(b.column("h").to_numpy()[free], return_index=True)  # repeated rows count once
+                rows = np.flatnonzero(free)[rows]
+                for v, kind, at, c in _best(models, (text[rows], slots.view(codes[rows])), h, room, confident):
+                    held[v, kind].append((h[at], c))
+                    hs, cs = (np.concatenate(p) for p in zip(*held[v, kind]))
+                    hs, first = np.unique(hs, return_index=True)
+                    cs = cs[first]
+                    top = np.lexsort((hs, -cs))[:room]
+                    held[v, kind] = [(hs[top], cs[top])]
+            for (v, kind), parts in held.items():
+                for hs, cs in parts:
+                    yield pa.RecordBatch.from_pydict({"v": pa.array(np.full(len(hs), v, np.int32)), "kind": pa.array(np.full(len(hs), kind, np.int32)), "h": pa.array(hs), "c": pa.array(cs)})
+
+        every = features.select("doc_id", "h", "x").mapInArrow(best, "v int, kind int, h long, c double").distinct()
+        rank = F.row_number().over(W.partitionBy("v", "kind").orderBy(F.desc("c"), "h"))
+        picked = every.withColumn("r", rank).where(F.col("r") <= room).select("v", "kind", "h").collect()
+        rows: dict[int, bytes] = {}
+        if picked:
+            wanted = spark.createDataFrame([(h,) for h in {r["h"] for r in picked}], "h long")
+            rows = {r["h"]: bytes(r["x"]) for r in features.join(F.broadcast(wanted), "h").select("h", "x").distinct().collect()}
+        out = []
         for v in (0, 1):
-            p = _chance(platts[v].logit(models[v].logit(pools[v])[:, None]))
-            for kind, c in ((1.0, p), (0.0, 1 - p)):
-                room = max(20, len(y) // (8 * rounds))
-                best = np.argsort(-c, kind="stable")[:room]
-                extra[1 - v].update({int(i): kind for i in best[c[best] >= confident]})
-    a = platts[0].logit(models[0].logit(text[check])[:, None])
-    b = platts[1].logit(models[1].logit(meta[check])[:, None])
-    return CoTrained(*models, *platts, Logistic.fit(np.stack([a, b], axis=1), y[check]))
-
-
-def fit(docs: DataFrame, labels: DataFrame, bound: int = MAX_LABELLED, pool: int = MAX_POOL) -> CoTrained | None:
-    """Model from at most ``bound`` labelled documents and ``pool`` without a label; their features (about 60 numbers a document) are what reaches the driver."""
+            mine = sorted((r["h"], r["kind"]) for r in picked if r["v"] == v)
+            text, codes = _unpack([rows[h] for h, _ in mine]) if mine else (np.zeros((0, TEXT_FEATURES + BUCKETS)), np.zeros((0, 3)))
+            out.append(([h for h, _ in mine], (text, slots.view(codes), np.array([k for _, k in mine], dtype=np.float64))))
+        shared.unpersist()
+        return out
+
+    return choose
+
+
+def train(docs: DataFrame, labels: DataFrame, bound: int = MAX_LABELLED, rounds: int = ROUNDS) -> tuple[CoTrained | None, DataFrame | None]:
+    """(model, features of all documents) from at most ``bound`` labelled documents and all others as the pool; packed features of the sample are what reaches the driver."""
     columns = ["text", "lang", "source", "n_chars"]
-    known = labelled_sample(docs, labels, "quality", bound, columns)
-    named = labels.where(F.col("doc_id").isNotNull() & F.col("quality").isNotNull()).select("doc_id")
-    ids = docs.where("doc_id IS NOT NULL").select("doc_id").join(named, "doc_id", "left_anti").orderBy(F.xxhash64("doc_id", F.lit("pool")), "doc_id").limit(pool).distinct()
-    free = docs.select("doc_id", *columns).join(F.broadcast(ids), "doc_id").withColumn("__label", F.lit(-1))
+    known = labelled_sample(docs, labels, "quality", bound, columns).withColumn("doc_id", F.col("doc_id").cast("long"))
+    plain = Slots({}, {})
 
-    def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def sample(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            t, m = text_view(large_text(b.column("text"))), meta_view(*(b.column(c) for c in ("lang", "source", "n_chars")))
-            yield pa.RecordBatch.from_pydict({"id": b.column("doc_id").cast(pa.int64()), "y": b.column("__label").cast(pa.int32()), "t": pa.array(t.tolist(), pa.list_(pa.float64())), "m": pa.array(m.tolist(), pa.list_(pa.float64()))})
+            x = _pack(text_view(large_text(b.column("text"))), plain.codes(*(b.column(c) for c in ("lang", "source", "n_chars"))))
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("h"), b.column("__label"), b.column("lang"), b.column("source"), b.column("n_chars"), pa.array(x, pa.binary())], names=["id", "h", "y", "lang", "source", "n_chars", "x"])
+
+    rows = known.select("doc_id", F.xxhash64("doc_id", *columns).alias("h"), F.col("__label").cast("int").alias("__label"), *(F.col(c).cast(t).alias(c) for c, t in (("text", "string"), ("lang", "string"), ("source", "string"), ("n_chars", "double")))).mapInArrow(sample, "id long, h long, y int, lang string, source string, n_chars double, x binary").toArrow()
+    if not rows.num_rows or pc.count_distinct(rows.column("y")).as_py() < 2:
+        return None, None
+    rows = rows.take(pa.array(np.argsort(rows.column("h").to_numpy(), kind="stable"))).combine_chunks()
+    slots = Slots.of(rows.column("source").to_pylist(), rows.column("lang").to_pylist())
+    text, _ = _unpack(rows.column("x").to_pylist())
+    meta = slots.view(slots.codes(*(rows.column(c).combine_chunks() for c in ("lang", "source", "n_chars"))))
+    features = checkpointed(featurise(docs, slots))
+    model = co_train(text, meta, rows.column("y").to_numpy() > 0, table_pool(features, slots, np.unique(rows.column("id").to_numpy())), rounds)
+    if model is not None:
+        model.slots = slots
+    return model, features
 
-    rows = known.unionByName(free).mapInArrow(features, "id long, y int, t array<double>, m array<double>").toArrow()
-    if not rows.num_rows:
-        return None
-    y, ids_ = rows.column("y").to_numpy(), rows.column("id").to_numpy()
-    t = np.array(rows.column("t").to_pylist())
-    m = np.array(rows.column("m").to_pylist())
-    order = np.lexsort((t.sum(axis=1), ids_ * np.int64(0x9E3779B1) % 1_000_003))
-    y, t, m = y[order], t[order], m[order]
-    return co_train(t[y >= 0], m[y >= 0], (y[y >= 0] > 0), t[y < 0], m[y < 0])
+
+def fit(docs: DataFrame, labels: DataFrame, bound: int = MAX_LABELLED, rounds: int = ROUNDS) -> CoTrained | None:
+    return train(docs, labels, bound, rounds)[0]
 
 
 def _judge(model: CoTrained | None, text: pa.Array, lang: pa.Array, source: pa.Array, n_chars: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     if model is None:
         one = np.ones(len(text))
         return one, one, one
-    return model.chance(text_view(large_text(text)), meta_view(lang, source, n_chars))
+    return model.chance(text_view(large_text(text)), model.slots.view(model.slots.codes(lang, source, n_chars)))
+
+
+_SCORES = "text_view double, meta_view double, quality double, keep boolean"
+
+
+def _scored(b: pa.RecordBatch, judged: tuple[np.ndarray, np.ndarray, np.ndarray], keep_at: float) -> pa.RecordBatch:
+    both, t, m = judged
+    return pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array(np.round(x, 6)) for x in (t, m, both)), pa.array(both >= keep_at)], names=["doc_id", "text_view", "meta_view", "quality", "keep"])
 
 
 def score(docs: DataFrame, model: CoTrained | None, keep_at: float = KEEP_AT) -> DataFrame:
@@ -216,10 +357,25 @@ def score(docs: DataFrame, model: CoTrained | None, keep_at: float = KEEP_AT) ->
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            both, t, m = _judge(model, *(b.column(c) for c in ("text", "lang", "source", "n_chars")))
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array(np.round(x, 6)) for x in (t, m, both)), pa.array(both >= keep_at)], names=["doc_id", "text_view", "meta_view", "quality", "keep"])
+            yield _scored(b, _judge(model, *(b.column(c) for c in ("text", "lang", "source", "n_chars"))), keep_at)
+            tidy()
+
+    return docs.select("doc_id", "text", "lang", "source", "n_chars").mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, {_SCORES}")
+
+
+def train_and_score(docs: DataFrame, labels: DataFrame, bound: int = MAX_LABELLED, keep_at: float = KEEP_AT) -> DataFrame:
+    """``score`` with a model trained on the same table; the texts are read once, scores come from the features that training wrote."""
+    model, features = train(docs, labels, bound)
+    if model is None:
+        return score(docs, None, keep_at)
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                text, codes = _unpack(b.column("x").to_pylist())
+                yield _scored(b, model.chance(text, model.slots.view(codes)), keep_at)
 
-    return docs.select("doc_id", "text", "lang", "source", "n_chars").mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, text_view double, meta_view double, quality double, keep boolean")
+    return features.mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, {_SCORES}")
 
 
 def keep_good(docs: DataFrame, model: CoTrained | None, keep_at: float = KEEP_AT) -> DataFrame:

@@ -44,8 +44,7 @@ def op7_bpe_encode_decode(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_quality_cotraining(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = _t(spark, sf_dir, "documents")
-    return quality.score(docs, quality.fit(docs, _t(spark, sf_dir, "labels")))
+    return quality.train_and_score(_t(spark, sf_dir, "documents"), _t(spark, sf_dir, "labels"))
 
 
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

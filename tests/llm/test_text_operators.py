@@ -1,4 +1,5 @@
 import base64
+import math
 import random
 
 import numpy as np
@@ -189,11 +190,11 @@ def test_co_training_uses_both_views():
     y = r.random(n) < 0.5
     t = r.normal(size=(n, 3)) + 2.2 * y[:, None]
     m = r.normal(size=(n, 2)) + 1.8 * y[:, None]
-    model = quality.co_train(t[:80], m[:80], y[:80], t[80:2000], m[80:2000])
+    model = quality.co_train(t[:80], m[:80], y[:80], quality.array_pool(t[80:2000], m[80:2000]))
     both, a, b = model.chance(t[2000:], m[2000:])
     acc = lambda p: ((p >= 0.5) == y[2000:]).mean()
     assert acc(both) > 0.95 and acc(both) >= max(acc(a), acc(b)) - 0.01
-    assert quality.co_train(t[:80], m[:80], np.ones(80), t[80:], m[80:]) is None
+    assert quality.co_train(t[:80], m[:80], np.ones(80), quality.array_pool(t[80:], m[80:])) is None
 
 
 def test_quality_held_out(spark, sf):
@@ -228,10 +229,90 @@ def test_more_than_64_languages(spark):
     assert langid.keep_identified(docs, model, wanted=("l69",)).count() == 3
 
 
-def test_pool_leaves_labelled_documents_out(spark, monkeypatch):
-    docs = spark.range(60).select(F.col("id").alias("doc_id"), F.concat(F.lit("some text "), "id").alias("text"), F.lit("en").alias("lang"), F.lit("a").alias("source"), F.lit(12).cast("long").alias("n_chars"))
-    labels = spark.range(40).select(F.col("id").alias("doc_id"), (F.col("id") % 2).cast("int").alias("quality"))
-    seen = []
-    monkeypatch.setattr(quality, "co_train", lambda *a: seen.append([len(x) for x in a]))
-    quality.fit(docs, labels)
-    assert seen == [[40, 40, 40, 20, 20]]
+def test_pool_is_every_document_outside_the_sample(spark):
+    docs = spark.range(60).select(F.col("id").alias("doc_id"), F.concat(F.lit("some text "), F.col("id") % 55).alias("text"), F.lit("en").alias("lang"), F.lit("a").alias("source"), F.lit(12).cast("long").alias("n_chars"))
+    docs = docs.unionByName(docs.where("doc_id > 50")).unionByName(docs.limit(1).withColumn("doc_id", F.lit(None).cast("long")))
+    features = quality.featurise(docs, quality.Slots({}, {})).cache()
+    sure = lambda width: quality.Logistic(np.zeros(width), np.ones(width), np.append(np.zeros(width), 9.0))
+    one = [(sure(quality.TEXT_FEATURES + quality.BUCKETS), sure(1)), (sure(6), sure(1))]
+    (keys, (text, meta, kinds)), (again, _) = quality.table_pool(features, quality.Slots({}, {}), np.arange(40))(one, 1000, 0.9)
+    assert len(keys) == len(set(keys)) == 21 and sorted(keys) == sorted(again) and set(kinds) == {1.0} and text.shape == (21, quality.TEXT_FEATURES + quality.BUCKETS) and len(meta) == 21
+
+
+def plain_logistic(x, y, ridge):
+    """Ridge logistic regression by plain Newton steps, without the library."""
+    x = np.asarray(x, dtype=float)
+    mean, sd = x.mean(0), x.std(0)
+    sd[sd < 1e-9] = 1
+    z = np.c_[(x - mean) / sd, np.ones(len(x))]
+    w, pen = np.zeros(z.shape[1]), np.append(np.ones(x.shape[1]) * ridge, 1e-6)
+    for _ in range(30):
+        p = 1 / (1 + np.exp(-np.clip(z @ w, -30, 30)))
+        step = np.linalg.solve(z.T @ np.diag(p * (1 - p)) @ z + np.diag(pen + 1e-9), z.T @ (y - p) - pen * w)
+        w += step
+        if np.abs(step).max() < 1e-6:
+            break
+    return lambda v: np.clip(np.c_[(np.asarray(v, dtype=float) - mean) / sd, np.ones(len(v))] @ w, -30, 30)
+
+
+def plain_features(text):
+    import re
+
+    raw, low = text.encode(), text.lower()
+    words = re.findall(r"[a-z0-9_\x80-\U0010ffff]+", low)
+    upper = sum(65 <= c <= 90 for c in raw)
+    letters = upper + sum(97 <= c <= 122 or c >= 128 for c in raw)
+    marks = sum(chr(c) in ".,;:'\"-?()" for c in raw)
+    other = sum(c < 128 and not chr(c).isalnum() and not chr(c).isspace() and chr(c) not in ".,;:'\"-?()" for c in raw)
+    n, w = max(1, len(raw)), max(1, len(words))
+    shape = [upper / max(1, letters), sum(48 <= c <= 57 for c in raw) / n, marks / w, min(2, other / w), min(2, raw.count(b"!") / w), min(2, raw.count(b"|") / w), sum(a == b for a, b in zip(words, words[1:])) / w, len(set(words)) / w, min(20, letters / w), raw.count(b"\n") / w, float(not words)]
+    from docrel.llm.minhash import word_hashes
+
+    counts = np.zeros(quality.BUCKETS)
+    for x in words:
+        counts[int(word_hashes(np.frombuffer(x.encode(), dtype=np.uint8), np.array([0, len(x.encode())]))[0][0]) % quality.BUCKETS] += 1
+    return np.float32(shape).tolist() + (np.rint(np.sqrt(counts / w) * 255) / 255).tolist()
+
+
+def plain_co_training(docs, labels, rounds):
+    """(chances of all documents) by rounds over Python lists: every document outside the labelled ones is in the pool."""
+    docs = sorted(docs, key=lambda r: r["h"])
+    known = [r for r in docs if labels.get(r["doc_id"]) is not None]
+    y = np.array([labels[r["doc_id"]] for r in known], dtype=float)
+    count = lambda c: {v for v in {r[c] for r in known} if v is not None and sum(r[c] == v for r in known) >= quality.MIN_LABELLED}
+    slots = {c: sorted(count(c)) for c in ("source", "lang")}
+    hot = lambda v, names: [float(v is None), float(v is not None and v not in names), *(float(v == n) for n in names)]
+    size = lambda n: math.log1p(np.float32(max(0, n or 0)))
+    meta = lambda r: [*hot(r["source"], slots["source"]), *hot(r["lang"], slots["lang"]), size(r["n_chars"]), size(r["n_chars"]) ** 2 / 10]
+    views = {r["h"]: (plain_features(r["text"] or ""), meta(r)) for r in docs}
+    pool = [r["h"] for r in docs if labels.get(r["doc_id"]) is None]
+    ridge = (np.array([1.0] * quality.TEXT_FEATURES + [quality.CONTENT_RIDGE] * quality.BUCKETS), 1.0)
+    train, check = [i for i in range(len(y)) if i % 4 < 3], [i for i in range(len(y)) if i % 4 == 3]
+    extra, room = [{}, {}], max(20, len(y) // (8 * rounds))
+    for k in range(rounds + 1):
+        models = []
+        for v in (0, 1):
+            m = plain_logistic([views[known[i]["h"]][v] for i in train] + [views[h][v] for h in extra[v]], np.array([*y[train], *extra[v].values()]), ridge[v])
+            p = plain_logistic(m([views[known[i]["h"]][v] for i in check])[:, None], y[check], 1.0)
+            models.append(lambda rows, v=v, m=m, p=p: p(m([views[h][v] for h in rows])[:, None]))
+        if k == rounds:
+            break
+        for v in (0, 1):
+            z = dict(zip(pool, models[v](pool)))
+            for kind, sign in ((1.0, 1), (0.0, -1)):
+                sure = sorted((h for h in pool if 1 / (1 + math.exp(-sign * z[h])) >= quality.CONFIDENT), key=lambda h: (-sign * z[h], h))[:room]
+                extra[1 - v].update(dict.fromkeys(sure, kind))
+    both = plain_logistic(np.c_[models[0]([known[i]["h"] for i in check]), models[1]([known[i]["h"] for i in check])], y[check], 1.0)
+    every = [r["h"] for r in docs]
+    return {r["doc_id"]: float(1 / (1 + np.exp(-x))) for r, x in zip(docs, both(np.c_[models[0](every), models[1](every)]))}
+
+
+def test_scores_equal_plain_co_training(spark, sf):
+    d, labels = (spark.read.parquet(f"{sf.replace('0.001', '0.01')}/{t}.parquet") for t in ("documents", "labels"))
+    d = d.where("n_chars < 1500")
+    rows = [r.asDict() for r in d.select("doc_id", "text", "lang", "source", "n_chars", F.xxhash64("doc_id", "text", "lang", "source", "n_chars").alias("h")).collect()]
+    known = {r["doc_id"]: r["quality"] for r in labels.collect()}
+    want = plain_co_training(rows, known, quality.ROUNDS)
+    got = {r["doc_id"]: r["quality"] for r in quality.train_and_score(d, labels).collect()}
+    assert got.keys() == want.keys() and max(abs(got[k] - want[k]) for k in want) < 1e-3
+    assert sum(v < 0.5 for v in want.values()) > 20
