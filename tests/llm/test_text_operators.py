@@ -1,6 +1,7 @@
 import base64
 import math
 import random
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -17,7 +18,8 @@ from docrel.llm import bpe, langid, quality, token_counts, toxicity
     "text, n",
     [
         ("you are an idiot", 1), ("1d10t!", 1), ("ІDІOT", 1), ("mоrоn", 1), ("st*pid", 0), ("$tupid m0r0n", 2), ("stuuuupid", 1),
-        ("a clown fish swims", 0), ("the trash can and trash", 1), ("idiotic", 0), ("preidiot", 0), ("", 0), ("THE!! SCUM!! IS!!", 1), ("ｓｔｕｐｉｄ", 1), ("l0ser|loser", 0), ("loser, loser", 2),
+        ("a clown fish swims", 0), ("the trash can and trash", 1), ("idiotic", 0), ("preidiot", 0), ("𝐈𝐃𝐈𝐎𝐓", 1), ("i\u0323diot", 1), ("id\u00adiot", 1), ("i\u200bdiot", 1), ("trash  can", 0), ("trash\n\tcan", 0), ("trash  can  trash", 1),
+        ("МОRОN", 1), ("ééédiot", 0), ("жжж moron", 1), ("", 0), ("THE!! SCUM!! IS!!", 1), ("ｓｔｕｐｉｄ", 1), ("l0ser|loser", 0), ("loser, loser", 2),
     ],
 )
 def test_hits(text, n):
@@ -27,9 +29,9 @@ def test_hits(text, n):
 def brute_hits(weights, exceptions, folded):
     spans = []
     for e in exceptions:
-        f, at = toxicity.fold(e), -1
-        while (at := folded.find(f, at + 1)) >= 0:
-            spans.append((at, at + len(f)))
+        words = toxicity.fold(e).split()
+        for m in re.finditer(r"(?=(" + r"\s+".join(map(re.escape, words)) + r"))", folded):
+            spans.append((m.start(), m.start() + len(m[1])))
     edge = lambda i: i < 0 or i >= len(folded) or not folded[i].isalnum()
     spans = [s for s in spans if edge(s[0] - 1) and edge(s[1])]
     n = 0
@@ -48,6 +50,19 @@ def test_hits_equal_brute_force(parts):
     assert toxicity.hits(toxicity.build_automaton(toxicity.BASE_WEIGHTS), f)[0] == brute_hits(toxicity.BASE_WEIGHTS, toxicity.EXCEPTIONS, f)
 
 
+def test_scores_equal_brute_force(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").unionByName(spark.createDataFrame([(-1, "idiot " * 3 + "fine " * 7), (-2, " trash  can \n moron"), (-3, None), (-4, "")], "doc_id long, text string"))
+    want = {}
+    for r in docs.collect():
+        f, total = toxicity.fold(r["text"] or ""), 0.0
+        for w in sorted({toxicity.fold(x) for x in toxicity.BASE_WEIGHTS}):
+            total += brute_hits([w], toxicity.EXCEPTIONS, f) * max(x for k, x in toxicity.BASE_WEIGHTS.items() if toxicity.fold(k) == w)
+        n = len((r["text"] or "").split())
+        want[r["doc_id"]] = (n, round(100 * total / max(1, n), 4), 100 * total / max(1, n) >= toxicity.THRESHOLD)
+    got = {r["doc_id"]: (r["n_words"], round(r["toxicity"], 4), r["toxic"]) for r in toxicity.score(docs).collect()}
+    assert got == want and got[-1] == (10, 30.0, True) and got[-2][1] == round(100 / 3, 4)
+
+
 def test_toxicity_of_messy_tables(messy, nothing):
     got = toxicity.score(messy).collect()
     assert len(got) == messy.count() and not any(r["toxic"] for r in got)
@@ -256,8 +271,6 @@ def plain_logistic(x, y, ridge):
 
 
 def plain_features(text):
-    import re
-
     raw, low = text.encode(), text.lower()
     words = re.findall(r"[a-z0-9_\x80-\U0010ffff]+", low)
     upper = sum(65 <= c <= 90 for c in raw)
