@@ -9,31 +9,37 @@ blocks the class; a member with an allow rule of its own stays allowed.
 Edges come from every ``<link rel=canonical>`` and every refresh redirect in the
 page, and from a table of redirects (from_url, to_url) if one is given.
 
+Rules are tables (kind 'block' or 'allow', scope 'host' or 'url', value), so a
+list of millions of hosts is data and no part of the plan: every host is cut into
+its domain suffixes and joined by equality.  A host rule holds for the host and
+all below it; a url rule for one normalised URL.
+
 Defined cases.  A null or blank url has no class: decision 'allow' with reason
-'no url'.  Relative links are resolved against the page's url; links that name
-no host even so (mailto:, javascript:) are ignored.  Repeated rows are decided each; cycles of redirects
-are one class.  Only page_id, url and html are read.
+'no url'.  Relative links are resolved against the page's url and character
+references in them are read; links that name no host even so (mailto:,
+javascript:) are ignored.  Null html has no links.  Repeated rows are decided
+each; repeated or null rules count once or not at all; cycles of redirects are
+one class.  An empty table gives an empty result.  Only page_id, url and html
+are read, so other columns may have any names.
 """
 
 from __future__ import annotations
 
 import re
+from html import unescape
 from urllib.parse import urljoin
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from docrel.llm.common import checkpointed, connected_components
 
-BLOCKED_HOSTS = ("spam-farm.example.org", "malware.example.com", "phish.example.net")
+BLOCKED_HOSTS = ("malware.example.com", "phish.example.net", *(f"{site}.example.{end}" for site in ("adult-x", "casino-win", "cheap-pills", "free-bets", "spam-farm") for end in ("com", "net", "org")))
 ALLOWED_URLS = ("spam-farm.example.org/en/about",)
 ALLOWED_HOSTS = ()
-# first link of a page, as the SQL has it
-_CANONICAL = r"""(?i)<link\s[^>]*rel=["']?canonical["']?[^>]*href=["']([^"'>]+)"""
-_CANONICAL_2 = r"""(?i)<link\s[^>]*href=["']([^"'>]+)["'][^>]*rel=["']?canonical"""
-_REFRESH = r"""(?i)http-equiv=["']?refresh["']?[^>]*url=([^"'>\s]+)"""
+RULES = "kind string, scope string, value string"
 # (tag, what it must hold, its target in one of three groups)
 _LINKS = (
     (r"(?i)<link\s[^>]*", r"""(?i)(?<![\w-])rel\s*=\s*(?:"[^"]*(?<![\w-])canonical(?![\w-])|'[^']*(?<![\w-])canonical(?![\w-])|canonical(?![\w-]))""", r"""(?i)(?<![\w-])href\s*=\s*(?:"([^"]*)|'([^']*)|([^"'\s]+))"""),
@@ -76,22 +82,34 @@ def _resolved(page: pa.Array, link: pa.Array) -> pa.Array:
     out = []
     for base, to in zip(page.to_pylist(), link.to_pylist()):
         try:
-            full = urljoin("http://" + re.sub(r"^[a-zA-Z][a-zA-Z0-9+.-]*://", "", (base or "").strip()), to)
+            full = urljoin("http://" + re.sub(r"^[a-zA-Z][a-zA-Z0-9+.-]*://", "", (base or "").strip()), unescape(to).strip())
         except ValueError:  # brackets that hold no address
             full = ""
         out.append(full if re.match(r"[a-zA-Z][a-zA-Z0-9+.-]*://[^/]", full) else None)
     return pa.array(out, pa.string())
 
 
-def _fits(url: Column, hosts: tuple[str, ...], urls: tuple[str, ...]) -> Column:
-    host = F.regexp_extract(url, r"^[^/?]*", 0)
-    out = url.isin(*urls) if urls else F.lit(False)
-    for h in hosts:
-        out = out | (host == h) | host.endswith("." + h)
-    return F.coalesce(out, F.lit(False))
+def rule_table(spark: SparkSession, blocked_hosts: tuple[str, ...] = BLOCKED_HOSTS, blocked_urls: tuple[str, ...] = (), allowed_hosts: tuple[str, ...] = ALLOWED_HOSTS, allowed_urls: tuple[str, ...] = ALLOWED_URLS) -> DataFrame:
+    """Rules from short lists."""
+    rows = [("block", "host", h) for h in blocked_hosts] + [("block", "url", u) for u in blocked_urls] + [("allow", "host", h) for h in allowed_hosts] + [("allow", "url", u) for u in allowed_urls]
+    return spark.createDataFrame(rows, RULES)
+
+
+def matched(nodes: DataFrame, rules: DataFrame) -> DataFrame:
+    """(node, blocked, allowed) of the distinct ``node`` values that some rule fits.
+
+    One row per domain suffix of a node, joined by equality; whether the rules
+    are broadcast is left to their size.
+    """
+    value = F.when(F.col("scope") == "url", normal(F.col("value"))).otherwise(F.lower(F.trim("value")))
+    known = rules.where("kind IN ('block', 'allow') AND scope IN ('host', 'url')").select("kind", "scope", value.alias("value")).where("value IS NOT NULL AND value <> ''").groupBy("scope", "value").agg(F.max(F.col("kind") == "block").alias("b"), F.max(F.col("kind") == "allow").alias("a"))
+    host = F.split(F.regexp_extract("node", r"^[^/?]*", 0), r"\.")
+    suffixes = F.transform(F.sequence(F.lit(1), F.size(host)), lambda i: F.struct(F.lit("host").alias("scope"), F.array_join(F.slice(host, i, F.size(host)), ".").alias("value")))
+    keys = nodes.select("node").where("node IS NOT NULL").distinct().select("node", F.explode(F.concat(suffixes, F.array(F.struct(F.lit("url").alias("scope"), F.col("node").alias("value"))))).alias("k")).select("node", "k.*")
+    return keys.join(known, ["scope", "value"]).groupBy("node").agg(F.max("b").alias("blocked"), F.max("a").alias("allowed"))
 
 
-def decide(pages: DataFrame, redirects: DataFrame | None = None, blocked_hosts: tuple[str, ...] = BLOCKED_HOSTS, blocked_urls: tuple[str, ...] = (), allowed_hosts: tuple[str, ...] = ALLOWED_HOSTS, allowed_urls: tuple[str, ...] = ALLOWED_URLS) -> DataFrame:
+def decide(pages: DataFrame, redirects: DataFrame | None = None, rules: DataFrame | None = None) -> DataFrame:
     """page_id, url, url_class (least normalised URL of the class), decision, reason.
 
     html is scanned once by expressions and never shuffled; only URLs move.
@@ -102,14 +120,14 @@ def decide(pages: DataFrame, redirects: DataFrame | None = None, blocked_hosts:
     if redirects is not None:
         edges = edges.unionByName(redirects.select(normal(F.col("from_url")).alias("u"), normal(F.col("to_url")).alias("v")))
     component = connected_components(edges)
-    blocked = component.where(_fits(F.col("node"), blocked_hosts, blocked_urls)).select(F.col("component").alias("b")).distinct()
-    classed = n.join(component, "node", "left").join(blocked, F.col("component") == F.col("b"), "left")
-    allow, own = _fits(F.col("node"), allowed_hosts, allowed_urls), _fits(F.col("node"), blocked_hosts, blocked_urls)
-    reason = F.when(F.col("node").isNull(), "no url").when(allow, "allow rule").when(own, "block rule").when(F.col("b").isNotNull(), "alias of a blocked url").otherwise("no rule")
+    fits = matched(n.select("node").unionByName(component.select("node")), rule_table(pages.sparkSession) if rules is None else rules)
+    bad = component.join(fits.where("blocked").select("node"), "node", "left_semi").select(F.col("component").alias("b")).distinct()
+    classed = n.join(component, "node", "left").join(fits, "node", "left").join(bad, F.col("component") == F.col("b"), "left")
+    reason = F.when(F.col("node").isNull(), "no url").when(F.col("allowed"), "allow rule").when(F.col("blocked"), "block rule").when(F.col("b").isNotNull(), "alias of a blocked url").otherwise("no rule")
     return classed.select("page_id", "url", F.coalesce("component", "node").alias("url_class"), F.when(reason.isin("block rule", "alias of a blocked url"), "block").otherwise("allow").alias("decision"), reason.alias("reason"))
 
 
-def keep_allowed(pages: DataFrame, **rules) -> DataFrame:
+def keep_allowed(pages: DataFrame, redirects: DataFrame | None = None, rules: DataFrame | None = None) -> DataFrame:
     """Rows of ``pages`` whose url is allowed; all columns untouched."""
-    bad = decide(pages, **rules).where("decision = 'block'").select(F.col("url").alias("__u")).distinct()
-    return pages.join(bad, pages["url"] == bad["__u"], "left_anti")
+    bad = decide(pages, redirects, rules).where("decision = 'block'").select(F.col("url").alias("u")).distinct()
+    return pages.join(bad, pages["url"] == bad["u"], "left_anti")

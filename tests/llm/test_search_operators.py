@@ -217,6 +217,33 @@ def test_blocks_follow_aliases_and_allow_wins(spark):
     assert classes[1] == classes[2] == classes[3] == "a.com/x" and classes[5] == classes[6]
     assert urls.decide(pages.limit(0)).count() == 0
     assert {r["page_id"] for r in urls.keep_allowed(pages, redirects=red).collect()} == {4, 5, 6, 7, 8}
+    bare = pages.withColumn("html", F.lit(None).cast("string"))
+    assert {r["reason"] for r in urls.decide(bare).collect()} == {"allow rule", "block rule", "no rule", "no url"}
+    rules = spark.createDataFrame([("block", "host", "COM "), ("block", "host", "com"), ("allow", "url", "http://www.c.com/x/"), (None, "host", "e.com"), ("block", None, "e.com"), ("block", "host", None), ("allow", "host", "b.com")], urls.RULES)
+    got = {r["page_id"]: r["reason"] for r in urls.decide(pages, red, rules).collect()}
+    assert got[1] == got[5] == got[8] == "block rule" and got[2] == got[3] == "allow rule" and got[9] == "no rule"
+    assert {r["reason"] for r in urls.decide(pages, red, rules.limit(0)).collect()} == {"no rule", "no url"}
+
+
+def test_random_links_equal_brute_force(spark):
+    r = random.Random(11)
+    sites = [f"{a}{k}.example.{e}" for a in ("a", "b", "c") for k in range(9) for e in ("com", "org")] + ["spam-farm.example.com", "x.casino-win.example.org", "malware.example.com"]
+    node = lambda: f"{r.choice(sites)}/{r.choice('pqrs')}"
+    dress = lambda n: r.choice(["http://", "https://www.", "HTTP://m."]) + n + r.choice(["", "/", "#top", "?utm_source=x", "?ref=1&fbclid=2"])
+    pages, edges = [], []
+    for i in range(160):
+        mine, html = node(), ""
+        for _ in range(r.choice([0, 0, 0, 1, 2])):
+            to = node()
+            edges.append((mine, to))
+            html += r.choice(['<link rel="canonical" href="{}">', "<link href='{}' rel='canonical'/>", '<meta http-equiv="refresh" content="3; url={}">']).format(dress(to).replace("&", "&amp;"))
+        pages.append((i, dress(mine), html or None, mine))
+    near = components([e for e in edges if e[0] != e[1]])
+    blocked = lambda n: any((h := n.split("/")[0]) == b or h.endswith("." + b) for b in urls.BLOCKED_HOSTS)
+    bad = {c for n, c in near.items() if blocked(n)}
+    want = {i: (near.get(n, n), "block rule" if blocked(n) else "alias of a blocked url" if near.get(n) in bad else "no rule") for i, _, _, n in pages}
+    got = {x["page_id"]: (x["url_class"], x["reason"]) for x in urls.decide(spark.createDataFrame([p[:3] for p in pages], "page_id long, url string, html string")).collect()}
+    assert got == want and {"block rule", "alias of a blocked url", "no rule"} == {w[1] for w in want.values()}
 
 
 def test_every_link_of_a_page_is_an_edge(spark):
