@@ -18,6 +18,14 @@ def op1_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann.duplicate_groups(_t(spark, sf_dir, "embeddings"))
 
 
+def embedding_planted_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Near-dedup of all embeddings beside two derived copies of each (one longer, one turned by about 5 degrees), since the given vectors are all apart."""
+    e = _t(spark, sf_dir, "embeddings").select("vec_id", "embedding")
+    turned = F.transform("embedding", lambda x, i: (x * (1 + 0.1 * ((i % 3) - 1).cast("double"))).cast("float"))
+    longer = F.transform("embedding", lambda x: x * F.lit(2).cast("float"))
+    return ann.duplicate_groups(e.select(F.expr("vec_id * 3"), "embedding").toDF("vec_id", "embedding").unionByName(e.select(F.expr("vec_id * 3 + 1").alias("vec_id"), longer.alias("embedding"))).unionByName(e.select(F.expr("vec_id * 3 + 2").alias("vec_id"), turned.alias("embedding"))))
+
+
 def op2_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.decide(_t(spark, sf_dir, "pages"))
 
@@ -78,12 +86,21 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     return corpus_pipeline.run(spark, sf_dir)
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_embedding_near_dedup, op2_url_filter, url_mirror_redirects, op3_mix_sources, op4_media_fingerprints, op5_toxicity, op6_language_id, op7_bpe_encode_decode, op8_quality_cotraining, op9_token_counts, op10_minhash_near_dedup, pipeline)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_embedding_near_dedup, embedding_planted_copies, op2_url_filter, url_mirror_redirects, op3_mix_sources, op4_media_fingerprints, op5_toxicity, op6_language_id, op7_bpe_encode_decode, op8_quality_cotraining, op9_token_counts, op10_minhash_near_dedup, pipeline)}
 
 _UNIT = """
-  ok AS (SELECT vec_id, CASE WHEN len(embedding) = (SELECT mode(len(embedding)) FROM embeddings) AND list_sum(list_transform(embedding, lambda x: x::DOUBLE * x)) > 0 THEN embedding END AS e FROM embeddings),
+  ok AS (SELECT vec_id, CASE WHEN len(embedding) = (SELECT mode(len(embedding)) FROM vectors) AND list_sum(list_transform(embedding, lambda x: x::DOUBLE * x)) > 0 THEN embedding END AS e FROM vectors),
   near AS (SELECT a.vec_id AS u, b.vec_id AS v FROM ok a JOIN ok b ON a.vec_id <> b.vec_id AND list_cosine_similarity(a.e, b.e) >= 0.95)"""
 
+
+def _op1_sql(vectors: str) -> str:
+    return f"""
+WITH RECURSIVE vectors AS ({vectors}), {_UNIT.strip()},
+  reach AS (SELECT u AS start, v AS x FROM near UNION SELECT r.start, n.v FROM reach r JOIN near n ON r.x = n.u)
+SELECT o.vec_id, least(o.vec_id, coalesce(min(r.x), o.vec_id)) AS group_id, o.vec_id = least(o.vec_id, coalesce(min(r.x), o.vec_id)) AS kept
+FROM ok o LEFT JOIN reach r ON r.start = o.vec_id GROUP BY o.vec_id"""
+
+
 # written by hand, not from the operator's patterns: its own way of cutting a URL
 _SITES = "('adult-x', 'casino-win', 'cheap-pills', 'free-bets', 'spam-farm')"
 
@@ -117,11 +134,8 @@ SELECT page_id, url, url_class, CASE WHEN reason IN ('block rule', 'alias of a b
 
 
 ORACLES: dict[str, str] = {
-    "op1_embedding_near_dedup": f"""
-WITH RECURSIVE {_UNIT.strip()},
-  reach AS (SELECT u AS start, v AS x FROM near UNION SELECT r.start, n.v FROM reach r JOIN near n ON r.x = n.u)
-SELECT o.vec_id, least(o.vec_id, coalesce(min(r.x), o.vec_id)) AS group_id, o.vec_id = least(o.vec_id, coalesce(min(r.x), o.vec_id)) AS kept
-FROM ok o LEFT JOIN reach r ON r.start = o.vec_id GROUP BY o.vec_id""",
+    "op1_embedding_near_dedup": _op1_sql("SELECT vec_id, embedding FROM embeddings"),
+    "embedding_planted_copies": _op1_sql("SELECT vec_id * 3 AS vec_id, embedding FROM embeddings UNION ALL SELECT vec_id * 3 + 1, list_transform(embedding, lambda x: x * 2::FLOAT) FROM embeddings UNION ALL SELECT vec_id * 3 + 2, list_transform(embedding, lambda x, i: (x * (1 + 0.1 * ((i - 1) % 3 - 1)::DOUBLE))::FLOAT) FROM embeddings"),
     # absolute canonical links in double quotes; the given tables hold none of any kind, tests/llm has the rest
     "op2_url_filter": _op2_sql(
         f"SELECT n.node AS u, g.node AS v FROM n JOIN ({_node_sql(_LINKED, 'target', 'id')}) g ON n.page_id = g.id",

@@ -178,6 +178,21 @@ def test_embeddings_of_messy_tables(spark):
     assert [g for g in got if g[0] in (1, 2)] == [(1, 1, True), (1, 1, True), (2, 1, False)]
     assert all(g[1] == g[0] and g[2] for g in got if g[0] in (3, 4, 5, 6, 7, 8)) and (None, 1, False) in got
     assert ann.duplicate_groups(vectors(spark, [])).count() == 0
+    clash = vectors(spark, rows).selectExpr("*", "'x' AS unit", "1 AS home", "'y' AS cell", "0 AS node", "2 AS component", "3 AS g", "4 AS d", "5 AS n")
+    assert sorted(map(tuple, ann.duplicate_groups(clash).collect()), key=str) == got
+
+
+def test_codebooks_are_means_of_their_vectors(spark):
+    r = np.random.default_rng(8)
+    x = r.normal(size=(600, 6)).astype(np.float32)
+    units = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "unit long, embedding array<float>").repartition(5).cache()
+    start, once = ann.fit_codebooks(units, 7, 0), ann.fit_codebooks(units, 7, 1)
+    x = x / np.linalg.norm(x, axis=1, keepdims=True)
+    for h in (0, 1):
+        part = x[:, 3 * h : 3 * h + 3]
+        near = ((part[:, None] - start[h][None]) ** 2).sum(axis=2).argmin(axis=1)
+        want = np.unique(np.array([part[near == k].mean(axis=0) for k in range(7)]), axis=0)
+        assert np.allclose(once[h], want, atol=1e-4)
 
 
 # urls --------------------------------------------------------------------------------------
