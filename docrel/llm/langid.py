@@ -86,11 +86,15 @@ def grams_of(texts: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray
 def fit(docs: DataFrame, per_language: int = MAX_DOCS_PER_LANGUAGE) -> LanguageFilter:
     """Filter from at most ``per_language`` documents of each declared language (the least in a hashed order).
 
-    What reaches the driver are the sample's frequent n-grams, bounded by the sample.
+    Ties in the order go by doc_id; repeated rows count once.  What reaches the driver are the sample's frequent n-grams, bounded by the sample.
     """
     from pyspark.sql import Window as W
 
-    ids = docs.where("lang IS NOT NULL AND text IS NOT NULL AND doc_id IS NOT NULL").select("doc_id", "lang").withColumn("__r", F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("doc_id", F.lit("lang")), "doc_id"))).where(F.col("__r") <= per_language).select("doc_id", F.col("lang").alias("__l")).distinct()
+    named = docs.where("lang IS NOT NULL AND text IS NOT NULL AND doc_id IS NOT NULL").select("doc_id", "lang", F.shiftrightunsigned(F.xxhash64(F.lit("lang"), "doc_id"), 1).alias("__h"))
+    sizes = F.broadcast(named.groupBy("lang").agg(F.count("*").alias("__n")))  # one row a language
+    # rows below a hash bound that twice the sample is expected to pass, so no language is gathered whole
+    few = named.join(sizes, "lang").where(F.col("__h") <= F.lit(2.0**63) * 2 * (per_language + 20) / F.col("__n"))
+    ids = few.withColumn("__r", F.row_number().over(W.partitionBy("lang").orderBy("__h", "doc_id"))).where(F.col("__r") <= per_language).select("doc_id", F.col("lang").alias("__l")).distinct()
     sample = docs.select("doc_id", "text", "lang").join(F.broadcast(ids), "doc_id").where("lang = __l")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

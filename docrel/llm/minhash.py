@@ -9,7 +9,10 @@ How a bucket is resolved without a cap: buckets with the same members are
 merged first, then a search from one member to the next compares each reached
 member with all members not yet reached.  That finds exactly the connected
 parts of the bucket's verified-pair graph, costs one comparison per member
-when all are alike, and emits one edge per member.
+when all are alike, and emits one edge per member.  A bucket beyond ``BLOCK``
+members (copies of one signature count once) is cut into blocks by hash and
+every pair of blocks is searched in a cell of its own: the same connected parts,
+but no task holds more than two blocks and many tasks share the work.
 
 Defined cases.  Null, empty and wordless texts have no shingle: they belong to
 no group and stay.  Texts of one or two words are one shingle.  Repeated rows
@@ -35,6 +38,7 @@ ROWS_PER_BAND = 4
 SHINGLE_WORDS = 3
 THRESHOLD = 0.5
 SEED = 20240607
+BLOCK = 20_000
 
 _BASE = U64(0x9E3779B97F4A7C15 | 1)
 _BASE_INVERSE = U64(pow(int(_BASE), -1, 1 << 64))
@@ -170,7 +174,15 @@ def _shared_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
             name = mix64(np.add.reduceat(mix64(sh.view(U64)), at[:-1]) + size.astype(U64)).view(np.int64)
         many = np.repeat(size > 1, size)
         if many.any():
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(name, size)[many]), pa.array(sh[many])], names=["bucket", "sh"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(name, size)[many]), pa.array(sh[many]), pa.array(np.repeat(size, size)[many])], names=["bucket", "sh", "n"])
+
+
+def _cells(members: DataFrame, block: int) -> DataFrame:
+    """(cell, sh): a bucket is one cell, or a cell for every pair of its blocks."""
+    blocks = F.ceil(F.col("n") / block)
+    mine = F.pmod(F.xxhash64("sh"), blocks)
+    pairs = F.transform(F.sequence(F.lit(0).cast("long"), blocks - 1), lambda k: F.xxhash64("bucket", F.least(k, mine), F.greatest(k, mine)))
+    return members.select("sh", F.explode(F.when(blocks > 1, pairs).otherwise(F.array("bucket"))).alias("cell"))
 
 
 def bucket_edges(ids: np.ndarray, sig: np.ndarray, threshold: float) -> list[tuple[int, int]]:
@@ -193,8 +205,8 @@ def bucket_edges(ids: np.ndarray, sig: np.ndarray, threshold: float) -> list[tup
 
 def _verify(threshold: float):
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in complete_runs(batches, "bucket"):
-            at, ids = run_bounds(t.column("bucket").to_numpy()), t.column("sh").to_numpy()
+        for t in complete_runs(batches, "cell"):
+            at, ids = run_bounds(t.column("cell").to_numpy()), t.column("sh").to_numpy()
             raw = t.column("sig").combine_chunks().cast(pa.large_binary())
             raw = raw.chunk(0) if isinstance(raw, pa.ChunkedArray) else raw
             data, offs = utf8(raw)
@@ -209,7 +221,7 @@ def _verify(threshold: float):
     return work
 
 
-def grouped(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+def grouped(docs: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
     """doc_id, th, keep_id, keep_th, n for every row whose group has two rows or more; the row to keep has (keep_id, keep_th).
 
     Shuffles: band keys once (16 bytes each), signatures of documents that share
@@ -218,10 +230,10 @@ def grouped(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     signed = checkpointed(sign(docs))
     keys = signed.select(F.explode("bands").alias("k"), "sh")
     parts = docs.sparkSession.conf.get("spark.sql.shuffle.partitions")
-    members = keys.repartition(int(parts), "k").sortWithinPartitions("k", "sh").mapInArrow(_shared_buckets, "bucket long, sh long").distinct()
+    members = keys.repartition(int(parts), "k").sortWithinPartitions("k", "sh").mapInArrow(_shared_buckets, "bucket long, sh long, n long").distinct()
     members = checkpointed(members)
     wanted = signed.select("sh", "sig").join(members.select("sh").distinct(), "sh", "left_semi").groupBy("sh").agg(F.first("sig").alias("sig"))
-    edges = members.join(wanted, "sh").repartition(int(parts), "bucket").sortWithinPartitions("bucket", "sh").mapInArrow(_verify(threshold), "u long, v long")
+    edges = _cells(members, block).join(wanted, "sh").repartition(int(parts), "cell").sortWithinPartitions("cell", "sh").mapInArrow(_verify(threshold), "u long, v long")
     component = connected_components(edges)
     rows = signed.select("doc_id", "th", "sh").join(component.withColumnRenamed("node", "sh"), "sh", "left").select("doc_id", "th", F.coalesce("component", "sh").alias("g"))
     best = rows.groupBy("g").agg(F.count("*").alias("n"), F.min(F.struct(F.col("doc_id").isNull().alias("x"), "doc_id", "th")).alias("b")).where("n > 1")
@@ -248,13 +260,13 @@ def drop_near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataF
     g = grouped(docs, threshold)
     stays = F.col("doc_id").eqNullSafe(F.col("keep_id")) & F.col("th").eqNullSafe(F.col("keep_th"))
     fate = checkpointed(g.groupBy("doc_id", "th").agg(F.max(stays).alias("stays"), F.count("*").alias("c")).where("NOT stays OR c > 1"))
-    gone = fate.where("NOT stays").select(F.col("doc_id").alias("__d"), F.col("th").alias("__t"))
-    repeats = fate.where("stays").select(F.col("doc_id").alias("__d"), F.col("th").alias("__t"))
-    same = F.col("doc_id").cast("long").eqNullSafe(F.col("__d")) & (F.xxhash64("text") == F.col("__t"))
-    left = docs.join(gone, same, "left_anti")
-    once = left.join(repeats, same, "left_anti")
+    # one column of the rows as they are and two of our own: no name can clash
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("doc_id").cast("long").alias("d"), F.xxhash64("text").alias("t"))
+    gone = fate.where("NOT stays").select(F.col("doc_id").alias("d2"), F.col("th").alias("t2"))
+    repeats = fate.where("stays").select(F.col("doc_id").alias("d2"), F.col("th").alias("t2"))
+    same = F.col("d").eqNullSafe(F.col("d2")) & (F.col("t") == F.col("t2"))
+    left = rows.join(gone, same, "left_anti")
     if repeats.isEmpty():
-        return once
-    columns = docs.columns
-    twice = left.join(repeats, same, "left_semi").groupBy("doc_id", F.xxhash64("text").alias("__t")).agg(F.first(F.struct(*[F.col(c) for c in columns])).alias("__row")).select("__row.*")
-    return once.unionByName(twice)
+        return left.select("row.*")
+    once = left.join(repeats, same, "left_anti").select("row.*")
+    return once.unionByName(left.join(repeats, same, "left_semi").groupBy("d", "t").agg(F.first("row").alias("row")).select("row.*"))

@@ -109,6 +109,20 @@ def test_dedup_of_messy_tables(messy, nothing):
     assert minhash.drop_near_duplicates(nothing).count() == 0 and minhash.near_duplicates(nothing).count() == 0
 
 
+def test_blocks_of_a_bucket_give_the_same_groups(spark):
+    docs = spark.createDataFrame(planted(4), "doc_id long, text string").unionByName(spark.range(1000, 1400).select(F.col("id").alias("doc_id"), F.concat(F.lit("one passage that very many documents share word for word and number "), F.col("id")).alias("text")))
+    parts = lambda d: components([(r["doc_id"], r["keep_id"]) for r in d.collect()])
+    whole = parts(minhash.grouped(docs))
+    assert parts(minhash.grouped(docs, block=7)) == whole and sum(v == 1000 for v in whole.values()) == 400
+
+
+def test_dedup_of_clashing_and_dotted_names(spark):
+    rows = [(1, "a b c d e", "x", 1), (1, "a b c d e", "x", 1), (2, "a b c d e", "y", 2), (3, "other words stand here now", None, None)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, `__d` string, `a.b` int").withColumns({c: F.lit(5) for c in ("__t", "th", "d", "t", "d2", "t2", "row", "keep_id", "stays", "sh", "bucket", "cell")})
+    got = minhash.drop_near_duplicates(d)
+    assert got.columns == d.columns and sorted(tuple(r)[:4] for r in got.collect()) == [(1, "a b c d e", "x", 1), (3, "other words stand here now", None, None)]
+
+
 def test_thousands_of_copies_make_one_group(spark):
     docs = spark.range(3000).select(F.col("id").alias("doc_id"), F.concat(F.lit("some passage that is copied very often with a changing tail of words here " * 3), F.col("id") % 50).alias("text"))
     assert minhash.drop_near_duplicates(docs).count() == 1

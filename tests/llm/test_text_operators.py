@@ -230,6 +230,26 @@ def test_quality_of_messy_tables(messy, nothing, spark):
     assert quality.score(nothing, m).count() == 0
 
 
+def test_sample_of_a_large_language_is_the_least_in_hashed_order(spark, monkeypatch):
+    docs = spark.range(6000).select(F.col("id").alias("doc_id"), F.when(F.col("id") < 5800, "xx").otherwise("yy").alias("lang"))
+    docs = docs.withColumn("text", F.concat(F.lit("z"), F.translate(F.format_string("%05d", "doc_id"), "0123456789", "abcdefghij")))
+    model = langid.fit(docs, per_language=300)
+    assert model.languages == ("xx", "yy")
+    order = {k: [r["doc_id"] for r in docs.where(f"lang = '{k}'").orderBy(F.shiftrightunsigned(F.xxhash64(F.lit("lang"), "doc_id"), 1)).limit(300).collect()] for k in ("xx", "yy")}
+    word = lambda i: "z" + "".join("abcdefghij"[int(c)] for c in f"{i:05d}")
+    for bit, (name, ids) in enumerate(order.items()):
+        grams = {}
+        for i in ids:
+            for g in (f" {word(i)} "[k : k + 4] for k in range(5)):
+                grams[g] = grams.get(g, 0) + 1
+        total = sum(grams.values())
+        often = [g for g, n in grams.items() if n >= 2 and n >= total * langid.LEAST_FREQUENCY]
+        codes = np.array([sum(ord(c) << 8 * k for k, c in enumerate(g)) for g in often], dtype=np.uint32)
+        assert ((model.masks(codes)[:, 0] >> np.uint64(bit)) & np.uint64(1)).all() and len(often) > 20
+        rare = np.array([sum(ord(c) << 8 * k for k, c in enumerate(g)) for g, n in grams.items() if n == 1], dtype=np.uint32)
+        assert ((model.masks(rare)[:, 0] >> np.uint64(bit)) & np.uint64(1)).mean() < 0.05
+
+
 def test_more_than_64_languages(spark):
     r = random.Random(9)
     rows = []
