@@ -78,38 +78,78 @@ def nest(outer: DataFrame, inner: DataFrame, on: list[str], order: list[str], it
     return outer.join(blocks, on, "left").withColumn(name, F.coalesce(F.col(name), F.lit(""))).withColumn("block_id", F.xxhash64(*on))
 
 
-def rebuild(store: Store, docs: list[str] | None = None) -> DataFrame:
-    """(doc_id, xml) of whole documents from their relations: one shuffle by document, then a bottom-up pass per document.
-
-    Positions give the order of relation rows among their siblings; inlined
-    children take the remaining places in declaration order.
-    """
+def _node_rows(store: Store, only: DataFrame | None = None) -> DataFrame:
+    """Rows of all relations in one form (doc_id, id, rel, parent, code, pos, row_root, vals), of the documents in ``only``."""
     m = store.mapping
     rows = []
     for i, (name, r) in enumerate(m.relations.items()):
-        f = store.frame(name)
+        f = store.rows(name)
+        if only is not None:
+            f = f.join(only, "doc_id", "left_semi")
         values = [c for c, _ in r.columns if c not in ("parent", "code", "pos", "row_root")]
         vals = F.map_filter(F.map_from_arrays(F.array(*[F.lit(v) for v in values]), F.array(*[F.col(f"`{v}`").cast("string") for v in values])), lambda k, v: v.isNotNull()) if values else F.lit(None).cast("map<string,string>")
         pick = lambda c, t: F.col(c).cast(t) if c in f.columns else F.lit(None).cast(t)  # noqa: B023, E731
         rows.append(f.select("doc_id", "id", F.lit(i).alias("rel"), pick("parent", "long").alias("parent"), pick("code", "int").alias("code"), pick("pos", "int").alias("pos"), F.col("row_root"), vals.alias("vals")))
-    every = reduce(DataFrame.unionByName, rows)
+    return reduce(DataFrame.unionByName, rows)
+
+
+def elements_xml(store: Store, wanted: DataFrame, whole: bool = True) -> DataFrame:
+    """(doc_id, id, occ, xml) of the elements in ``wanted``, of any kind, recursive ones included; with ``whole`` inside their own tag, else the content only.
+
+    Only the wanted documents' rows move; a document's elements are built in one pass.
+    """
+    m = store.mapping
+    ask = wanted.select("doc_id", "id", F.lit(-1).alias("rel"), F.lit(None).cast("long").alias("parent"), F.col("occ").cast("int").alias("code"), F.lit(None).cast("int").alias("pos"), F.lit(0).alias("row_root"), F.lit(None).cast("map<string,string>").alias("vals"))
+    every = _node_rows(store, wanted.select("doc_id").distinct()).unionByName(ask)
     parts = int(every.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         b = _Rebuilder(m)
-        doc, held, docs_, xmls = None, [], [], []
-        for batch in batches:
-            for row in batch.to_pylist():
-                if row["doc_id"] != doc and held:
-                    docs_.append(doc), xmls.append(b.document(held))
-                    held = []
-                doc = row["doc_id"]
-                held.append(row)
-            if docs_:
-                yield pa.RecordBatch.from_arrays([pa.array(docs_, pa.int64()), pa.array(xmls, pa.string())], names=["doc_id", "xml"])
-                docs_, xmls = [], []
-        if held:
-            yield pa.RecordBatch.from_arrays([pa.array([doc], pa.int64()), pa.array([b.document(held)], pa.string())], names=["doc_id", "xml"])
+        for doc, rows in _documents(batches):
+            asked = [(r["id"], r["code"]) for r in rows if r["rel"] < 0]
+            rows = [r for r in rows if r["rel"] >= 0]
+            _, kids = b.tree(rows)
+            by_id = {r["id"]: r for r in rows}
+            xml = [b.element(occ, by_id[id_], kids, whole) for id_, occ in asked]
+            yield pa.RecordBatch.from_arrays([pa.array([doc] * len(asked), pa.int64()), pa.array([a for a, _ in asked], pa.int64()), pa.array([o for _, o in asked], pa.int32()), pa.array(xml, pa.string())], names=["doc_id", "id", "occ", "xml"])
+
+    return every.repartition(parts, "doc_id").sortWithinPartitions("doc_id", "rel", "id").mapInArrow(work, "doc_id long, id long, occ int, xml string")
+
+
+def _documents(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[dict]]]:
+    """Rows of one document after the other, from batches sorted by document."""
+    doc, held = None, []
+    for batch in batches:
+        for row in batch.to_pylist():
+            if held and row["doc_id"] != doc:
+                yield doc, held
+                held = []
+            doc = row["doc_id"]
+            held.append(row)
+    if held:
+        yield doc, held
+
+
+def rebuild(store: Store) -> DataFrame:
+    """(doc_id, xml) of whole documents from their relations: one shuffle by document, then a bottom-up pass per document.
+
+    Positions give the order of relation rows among their siblings; inlined
+    children take the remaining places in declaration order.
+    """
+    m = store.mapping
+    every = _node_rows(store)
+    parts = int(every.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        b = _Rebuilder(m)
+        docs, xmls = [], []
+        for doc, rows in _documents(batches):
+            docs.append(doc)
+            xmls.append(b.document(rows))
+            if len(docs) == 1_000:
+                yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(xmls, pa.string())], names=["doc_id", "xml"])
+                docs, xmls = [], []
+        yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(xmls, pa.string())], names=["doc_id", "xml"])
 
     return every.repartition(parts, "doc_id").sortWithinPartitions("doc_id", "id").mapInArrow(work, "doc_id long, xml string")
 
@@ -120,11 +160,11 @@ class _Rebuilder:
         self.rel = list(m.relations)
         self.by_code = {}
         for e in m.edges.values():
-            if e.join:
+            if e.join or e.nest:
                 self.by_code[m.occurrences[e.target].relation, e.code] = e
 
-    def document(self, rows: list[dict]) -> str:
-        m = self.m
+    def tree(self, rows: list[dict]) -> tuple[dict | None, dict]:
+        """(row that the document starts in, rows by parent row and occurrence)."""
         kids: dict[tuple[int, int], list[tuple[int, dict]]] = {}
         top = None
         for r in rows:
@@ -134,10 +174,15 @@ class _Rebuilder:
                 continue
             e = self.by_code[self.rel[r["rel"]], r["code"]]
             kids.setdefault((r["parent"], e.source), []).append((r["pos"] or 0, r))
+        return top, kids
+
+    def document(self, rows: list[dict]) -> str:
+        m = self.m
+        top, kids = self.tree(rows)
         relation = m.relations[self.rel[top["rel"]]]
         return self.element(relation.occurrences[top["row_root"]], top, kids)
 
-    def element(self, occ: int, row: dict, kids: dict) -> str:
+    def element(self, occ: int, row: dict, kids: dict, whole: bool = True) -> str:
         out: list[str] = []
         work: list = [("open", occ, row)]
         m = self.m
@@ -156,7 +201,7 @@ class _Rebuilder:
                 out.append(values[text] if el.kind in ("any", "mixed") else escape(values[text]))
             placed = sorted(kids.get((row["id"], occ), []), key=lambda x: (x[0], x[1]["id"]))
             fixed = {p: r for p, r in placed}
-            inline = [e for e in m.out_edges(occ) if not e.join and self.present(e.target, row)]
+            inline = [e for e in m.out_edges(occ) if not e.join and not e.nest and self.present(e.target, row)]
             todo: list = []
             at = 0
             inline_at = iter(inline)
@@ -172,7 +217,7 @@ class _Rebuilder:
                 todo.append(("open", m.relations[self.rel[r["rel"]]].own, r))
             work.append(("text", f"</{o.element}>"))
             work += reversed(todo)
-        return "".join(out)
+        return "".join(out if whole else out[1:-1])
 
     def present(self, occ: int, row: dict) -> bool:
         m, values = self.m, row["vals"]
@@ -180,4 +225,4 @@ class _Rebuilder:
             return f in values
         if t := m.text_column(occ):
             return t in values
-        return any(self.present(e.target, row) for e in m.out_edges(occ) if not e.join) or any(m.attribute_column(occ, a.name) in values for a in m.dtd.elements[m.occurrences[occ].element].attributes) or m.occurrences[occ].card == "one"
+        return any(self.present(e.target, row) for e in m.out_edges(occ) if not e.join and not e.nest) or any(m.attribute_column(occ, a.name) in values for a in m.dtd.elements[m.occurrences[occ].element].attributes) or m.occurrences[occ].card == "one"

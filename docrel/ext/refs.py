@@ -17,7 +17,7 @@ def id_registry(store: Store) -> DataFrame:
         for a in m.dtd.elements[o.element].attributes:
             if a.kind == "ID":
                 c = m.attribute_column(o.id, a.name)
-                parts.append(store.frame(o.relation).where(F.col(f"`{c}`").isNotNull()).select("doc_id", F.col(f"`{c}`").alias("ref"), F.lit(o.relation).alias("relation"), F.lit(o.id).alias("occ"), "id"))
+                parts.append(store.rows(o.relation).where(F.col(f"`{c}`").isNotNull()).select("doc_id", F.col(f"`{c}`").alias("ref"), F.lit(o.relation).alias("relation"), F.lit(o.id).alias("occ"), "id"))
     return reduce(DataFrame.unionByName, parts)
 
 
@@ -36,7 +36,7 @@ def follow(store: Store, refs: DataFrame, column: str, strategy: str = "registry
         for a in m.dtd.elements[o.element].attributes:
             if a.kind == "ID":
                 c = m.attribute_column(o.id, a.name)
-                right = store.frame(o.relation).where(F.col(f"`{c}`").isNotNull()).select(*scope, F.col(f"`{c}`").alias("ref"), F.lit(o.relation).alias("relation"), F.lit(o.id).alias("occ"), F.col("id").alias("target_id"))
+                right = store.rows(o.relation).where(F.col(f"`{c}`").isNotNull()).select(*scope, F.col(f"`{c}`").alias("ref"), F.lit(o.relation).alias("relation"), F.lit(o.id).alias("occ"), F.col("id").alias("target_id"))
                 parts.append(left.join(right, keys))
     return reduce(DataFrame.unionByName, parts)
 

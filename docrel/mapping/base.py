@@ -31,6 +31,7 @@ class Edge:
     join: bool
     card: str
     code: int = 0
+    nest: bool = False  # the child is an element of an array column of the row
 
 
 @dataclass
@@ -41,6 +42,7 @@ class Relation:
     has_parent: bool = False
     occurrences: list[int] = field(default_factory=list)
     columns: list[tuple[str, str]] = field(default_factory=list)  # (name, Spark type) beyond doc_id, id
+    nested: bool = False  # its rows are elements of an array in another relation's rows
 
 
 @dataclass
@@ -60,6 +62,20 @@ class Mapping:
     def out_edges(self, occ: int) -> list[Edge]:
         return [e for c in self.dtd.elements[self.occurrences[occ].element].children if (e := self.edges.get((occ, c)))]
 
+    def hosts(self, occ: int) -> list[Edge]:
+        """Array edges from a stored relation down to the relation of an occurrence; empty when it is stored itself."""
+        out: list[Edge] = []
+        relation = self.occurrences[occ].relation
+        while self.relations[relation].nested:
+            e = next(e for e in self.edges.values() if e.nest and self.occurrences[e.target].relation == relation)
+            out.append(e)
+            relation = self.occurrences[e.source].relation
+        return out[::-1]
+
+    def nest_column(self, e: Edge) -> str:
+        """Array column of the edge's parent relation."""
+        return "__".join((*self.occurrences[e.source].path, f"set_{e.label}"))
+
     # column names -----------------------------------------------------------
     def text_column(self, occ: int) -> str | None:
         o = self.occurrences[occ]
@@ -127,9 +143,9 @@ class Builder:
             self.m.relations[relation].occurrences.append(o.id)
         return o.id
 
-    def edge(self, source: int, target: int, join: bool, card: str) -> None:
+    def edge(self, source: int, target: int, join: bool, card: str, nest: bool = False) -> None:
         label = self.m.occurrences[target].element
-        self.m.edges[source, label] = Edge(source, label, target, join, card)
+        self.m.edges[source, label] = Edge(source, label, target, join, card, nest=nest)
 
     def finish(self, home: dict[str, int]) -> Mapping:
         m = self.m

@@ -40,14 +40,14 @@ def storage(store: Store) -> DataFrame:
 
 
 def storage_bytes(store: Store) -> dict[str, int]:
-    """Relation → bytes on disk, from the catalog's statistics."""
-    import re
-
+    """Relation → bytes of its files."""
     spark, out = next(iter(store.frames.values())).sparkSession, {}
-    for name, table in store.tables.items():
-        spark.sql(f"ANALYZE TABLE `{table}` COMPUTE STATISTICS NOSCAN")
-        text = next((r["data_type"] for r in spark.sql(f"DESCRIBE EXTENDED `{table}`").collect() if r["col_name"] == "Statistics"), "0 bytes")
-        out[name] = int(re.match(r"\d+", text)[0])
+    for name, frame in store.frames.items():
+        out[name] = 0
+        for f in frame.inputFiles():
+            p = spark._jvm.org.apache.hadoop.fs.Path(f)
+            if f"/rel={list(store.mapping.relations).index(name)}/" in f or "/rel=" not in f:
+                out[name] += p.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(p).getLen()
     return out
 
 
@@ -59,7 +59,7 @@ def replication(store: Store, element: str, attribute: str) -> DataFrame:
     parts = []
     for o in m.starts(element):
         c = m.attribute_column(o, attribute)
-        parts.append(store.frame(m.occurrences[o].relation).where(F.col(f"`{c}`").isNotNull()).select(F.lit(m.occurrences[o].relation).alias("host"), F.col(f"`{c}`").alias("v")))
+        parts.append(store.rows(m.occurrences[o].relation).where(F.col(f"`{c}`").isNotNull()).select(F.lit(m.occurrences[o].relation).alias("host"), F.col(f"`{c}`").alias("v")))
     every = reduce(DataFrame.unionByName, parts)
     return every.agg(F.count("*").alias("copies"), F.countDistinct("v").alias("distinct_ids"), F.countDistinct("host").alias("hosts")).select(F.lit(m.method).alias("mapping"), "copies", "distinct_ids", "hosts")
 

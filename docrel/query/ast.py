@@ -1,16 +1,24 @@
 """Path queries as data: range variables, outputs and value tests.
 
 A step is a child label, a tuple of alternative labels, '@name' for an
-attribute, or '#' for any label.  A root variable's first step is where it
-starts; a leading '*' in the text forms means "wherever that element occurs",
-which is what a start occurrence already is.
+attribute, '#' for any label, or a ``Regular`` path with closures.  A root
+variable's first step is where it starts; a leading '*' in the text forms means
+"wherever that element occurs", which is what a start occurrence already is.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-Step = str | tuple[str, ...]
+
+@dataclass(frozen=True)
+class Regular:
+    """A path expression with '*', '+', '?' or nested alternatives; the only step of its variable."""
+
+    text: str
+
+
+Step = str | tuple[str, ...] | Regular
 
 
 @dataclass(frozen=True)
@@ -19,6 +27,7 @@ class Var:
     parent: str | None
     steps: tuple[Step, ...]
     tag: str | None = None  # output column for the label the variable was bound to
+    exists: bool = False  # only asked for existence: it multiplies no rows
 
 
 @dataclass(frozen=True)
@@ -27,13 +36,14 @@ class Output:
     var: str
     steps: tuple[Step, ...] = ()
     tag: str | None = None  # output column for the label of the last step
+    whole: bool = True  # an element without text of its own is given with its tag, or as its content only
 
 
 @dataclass(frozen=True)
 class Test:
     var: str
     steps: tuple[Step, ...]
-    op: str  # =, <>, <, <=, >, >=, like, in, exists
+    op: str  # =, <>, <, <=, >, >=, like, in, exists, same (as another output)
     value: object = None
 
 
@@ -45,6 +55,14 @@ class PathQuery:
     template: str | None = None
     source: str | None = None
 
+    @property
+    def regular(self) -> bool:
+        return any(isinstance(s, Regular) for v in self.vars for s in v.steps)
+
+    def columns(self) -> list[str]:
+        """Names of the result's columns."""
+        return list(dict.fromkeys([*(v.tag for v in self.vars if v.tag), *(c for o in self.outputs for c in (o.name, o.tag) if c)]))
+
 
 class path:  # noqa: N801 - reads as a word in queries
     """Builder: path('offer').child('vendor').get('legalname', 'ident', 'legalname').where(...)."""
@@ -57,6 +75,10 @@ class path:  # noqa: N801 - reads as a word in queries
         self.query.vars.append(Var(f"v{len(self.query.vars)}", last, steps, tag))
         return self
 
+    def along(self, regular: str, tag: str | None = None) -> path:
+        """A child variable at the end of a regular path."""
+        return self.child(Regular(regular), tag=tag)
+
     def get(self, name: str, *steps: Step, var: int = -1, tag: str | None = None) -> path:
         self.query.outputs.append(Output(name, self.query.vars[var].name, steps, tag))
         return self

@@ -7,7 +7,8 @@ most once from a start, so bag union terminates and gives no duplicates.
 
 Modes: 'cte' is a recursive common table expression; 'loop' is a semi-naive
 driver loop that checkpoints every round; 'per_document' gathers a document's
-edges once and closes them locally, with no rounds at all.
+edges once and closes them locally, with no rounds at all, and hands documents
+of more than ``MOST_NODES`` nodes to the loop.
 """
 
 from __future__ import annotations
@@ -25,15 +26,16 @@ from docrel.mapping.base import Mapping
 from docrel.query.regular import Automaton, automaton
 
 MODES = ("cte", "loop", "per_document")
+MOST_NODES = 5_000_000  # of a document that one task closes
 
 
 class Program:
     """Transition tables of a regular path under a mapping, from given start occurrences."""
 
-    def __init__(self, m: Mapping, regular: str, starts: list[int]):
+    def __init__(self, m: Mapping, regular: str | Automaton, starts: list[int]):
         self.m = m
         self.edge_ids = {(e.source, e.label): i for i, e in enumerate(x for x in m.edges.values() if x.join)}
-        a = automaton(regular, list(m.dtd.elements))
+        a = regular if isinstance(regular, Automaton) else automaton(regular, list(m.dtd.elements))
         self.transitions: list[tuple[int, int, int, int, int]] = []  # state, occ, edge id, next state, next occ
         self.accepts: list[tuple[int, int, int]] = []  # state, occ, accepted occ in the same row
         self.edges: set[tuple[int, str]] = set()
@@ -78,7 +80,7 @@ def edge_rows(store: Store, program: Program) -> DataFrame | None:
     return reduce(DataFrame.unionByName, parts) if parts else None
 
 
-def closure(store: Store, regular: str, starts: DataFrame, start_occs: list[int], mode: str = "cte", max_depth: int = 400) -> DataFrame:
+def closure(store: Store, regular: str | Automaton, starts: DataFrame, start_occs: list[int], mode: str = "per_document", max_depth: int = 10_000) -> DataFrame:
     """(start columns, doc_id, id, occ) of everything the regular path reaches.
 
     ``starts`` has doc_id, id, occ and any further columns to carry along.
@@ -97,7 +99,7 @@ def closure(store: Store, regular: str, starts: DataFrame, start_occs: list[int]
     elif mode == "loop":
         reached = _loop(spark, first, edges, p, carried)
     else:
-        reached = _per_document(first, edges, p, carried)
+        reached = _by_size(store, first, edges, p, carried)
     accepts = F.broadcast(spark.createDataFrame(p.accepts, "state int, occ int, hit int"))
     return reached.join(accepts, ["state", "occ"]).select(*carried, "doc_id", "id", F.col("hit").alias("occ"))
 
@@ -107,6 +109,7 @@ def _transitions(spark: SparkSession, p: Program) -> DataFrame:
 
 
 def _cte(spark: SparkSession, first: DataFrame, edges: DataFrame, p: Program, carried: list[str], depth: int) -> DataFrame:
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "-1")  # the session's default stops at a million rows
     fp_first, fp_edges, fp_moves = (f"fp_{uuid.uuid4().hex}" for _ in range(3))
     first.createOrReplaceTempView(fp_first)
     edges.createOrReplaceTempView(fp_edges)
@@ -131,6 +134,14 @@ def _loop(spark: SparkSession, first: DataFrame, edges: DataFrame, p: Program, c
     return reduce(DataFrame.unionByName, levels)
 
 
+def _by_size(store: Store, first: DataFrame, edges: DataFrame, p: Program, carried: list[str]) -> DataFrame:
+    if store.most_nodes() <= MOST_NODES:
+        return _per_document(first, edges, p, carried)
+    large = store.documents_above(MOST_NODES)
+    small = _per_document(first.join(large, "doc_id", "left_anti"), edges.join(large, "doc_id", "left_anti"), p, carried)
+    return small.unionByName(_loop(first.sparkSession, first.join(large, "doc_id", "left_semi"), edges, p, carried))
+
+
 def _per_document(first: DataFrame, edges: DataFrame, p: Program, carried: list[str]) -> DataFrame:
     moves: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
     for state, occ, edge, s2, o2 in p.transitions:
@@ -142,12 +153,11 @@ def _per_document(first: DataFrame, edges: DataFrame, p: Program, carried: list[
         for parent, edge, child in zip(theirs["parent"], theirs["edge"], theirs["id"]):
             kids.setdefault((parent, edge), []).append(child)
         out = []
-        for row in mine.itertuples(index=False):
-            values = row._asdict() if not any(f.startswith("_") for f in row._fields) else dict(zip(mine.columns, row))
-            todo = [(values["id"], values["occ"], values["state"])]
+        for doc, id_, occ, state, *rest in zip(*(mine[c] for c in ("doc_id", "id", "occ", "state", *carried))):
+            todo = [(id_, occ, state)]
             while todo:
                 at = todo.pop()
-                out.append([*(values[c] for c in carried), values["doc_id"], *at])
+                out.append([*rest, doc, *at])
                 for edge, s2, o2 in moves.get((at[2], at[1]), ()):
                     todo += [(k, o2, s2) for k in kids.get((at[0], edge), ())]
         return pd.DataFrame(out, columns=[*carried, "doc_id", "id", "occ", "state"])[[f.name for f in schema.fields]]
@@ -156,34 +166,54 @@ def _per_document(first: DataFrame, edges: DataFrame, p: Program, carried: list[
     return first.groupBy("doc_id").cogroup(wanted.groupBy("doc_id")).applyInPandas(close, schema)
 
 
-def values_of(store: Store, reached: DataFrame, occs: list[int], leaf: tuple[str, ...] = (), attribute: str | None = None, name: str = "value") -> DataFrame:
-    """Adds the text (or an attribute) below each reached occurrence; ``leaf`` labels are followed by the mapping, joins included."""
-    from docrel.query.resolve import SimplePlan, _Walk
+def values_of(store: Store, reached: DataFrame, occs: list[int], leaf: tuple[str, ...] = (), attribute: str | None = None, name: str = "value", keep: bool = False) -> DataFrame:
+    """Adds the text (or an attribute) below each reached occurrence; ``leaf`` labels are followed by the mapping, joins and arrays included.  With ``keep`` the row keys stay."""
+    from docrel.query.emit import to_df
+    from docrel.query.resolve import Expr, PathError, SimplePlan, _Walk
 
     m, parts = store.mapping, []
-    carried = [c for c in reached.columns if c not in ("doc_id", "id", "occ")]
+    keys = ["doc_id", "id", "occ"]
+    carried = [c for c in reached.columns if c not in keys]
+    shown = [*carried, *(keys if keep else keys[:1])]
     for occ in occs:
-        plan = SimplePlan({"t0": m.occurrences[occ].relation})
-        w, here = _Walk(m, plan), (occ, "t0")
+        plan = SimplePlan()
+        w = _Walk(m, plan)
+        here = w.start(occ)
+        w.require(here)
         try:
             for label in leaf:
-                here = w.follow(here, label)
+                here = w.follow(here, label, True)
         except KeyError:
             continue
+        if attribute and all(a.name != attribute for a in m.dtd.elements[m.occurrences[here[0]].element].attributes):
+            continue
         column = m.attribute_column(here[0], attribute) if attribute else m.text_column(here[0])
-        df = reached.where(F.col("occ") == occ).alias("r").join(store.frame(plan.scans["t0"]).alias("t0"), F.expr("r.doc_id = t0.doc_id AND r.id = t0.id"))
-        if m.occurrences[occ].path:
-            df = df.where("t0." + m.presence(occ))
-        for parent, child, code in plan.joins:
-            df = df.join(store.frame(plan.scans[child]).alias(child), F.expr(f"{child}.doc_id = {parent}.doc_id AND {child}.parent = {parent}.id AND {child}.code = {code}"))
-        parts.append(df.select(*[F.col(f"r.{c}") for c in carried], F.col("r.doc_id").alias("doc_id"), F.col(f"{here[1]}.`{column}`").alias(name)))
+        if column is None:
+            raise PathError(f"{m.occurrences[here[0]].element} has no text")
+        plan.outputs = {"__d": Expr.of("t0", "t0.doc_id"), "__i": Expr.of("t0", "t0.id"), "__v": Expr.of(here[1], f"{here[1]}.`{column}`")}
+        got = reached.where(F.col("occ") == occ).join(to_df(plan, store), F.expr("doc_id = __d AND id = __i"))
+        parts.append(got.select(*[F.col(f"`{c}`") for c in shown], F.col("__v").cast("string").alias(name)))
     spark = reached.sparkSession
     if not parts:
-        return spark.createDataFrame([], ", ".join([*(f"`{c}` {reached.schema[c].dataType.simpleString()}" for c in carried), "doc_id long", f"`{name}` string"]))
+        return spark.createDataFrame([], ", ".join([*(f"`{c}` {reached.schema[c].dataType.simpleString()}" for c in shown), f"`{name}` string"]))
     return reduce(DataFrame.unionByName, parts)
 
 
-def run_regular(store: Store, starts: DataFrame, start_occs: list[int], regular: str, leaf: tuple[str, ...] = (), attribute: str | None = None, mode: str = "cte", max_depth: int = 400) -> DataFrame:
+def present(store: Store, reached: DataFrame, occs: list[int]) -> DataFrame:
+    """Rows whose occurrence is really there: one inlined in a reached row may be absent."""
+    m, parts = store.mapping, []
+    own = [o for o in occs if not m.occurrences[o].path and not m.hosts(o)]
+    if own or not occs:
+        parts.append(reached.where(F.col("occ").isin(own)))
+    for o in set(occs) - set(own):
+        trail = m.hosts(o)
+        frame = store.frame(m.occurrences[trail[0].source if trail else o].relation)
+        there = frame.where(f"size(`{m.nest_column(trail[0])}`) > 0") if trail else frame.where(m.presence(o))
+        parts.append(reached.where(F.col("occ") == o).join(there.select("doc_id", "id"), ["doc_id", "id"], "left_semi"))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def run_regular(store: Store, starts: DataFrame, start_occs: list[int], regular: str, leaf: tuple[str, ...] = (), attribute: str | None = None, mode: str = "per_document", max_depth: int = 10_000) -> DataFrame:
     """Start rows → value at the end of a regular path; a path that fits nowhere runs no job."""
     p = Program(store.mapping, regular, start_occs)
     reached = closure(store, regular, starts, start_occs, mode, max_depth)
@@ -192,23 +222,14 @@ def run_regular(store: Store, starts: DataFrame, start_occs: list[int], regular:
 
 def label_tests(store: Store, start: str, leaf: tuple[str, ...], value: str | None) -> tuple[DataFrame, list[int]]:
     """Start rows (doc_id, id, occ) of an element whose leaf has a value."""
-    from docrel.query.resolve import SimplePlan, _Walk, literal
-
-    m, parts, occs = store.mapping, [], store.mapping.starts(start)
-    for occ in occs:
-        plan = SimplePlan({"t0": m.occurrences[occ].relation})
-        w, here = _Walk(m, plan), (occ, "t0")
-        for label in leaf:
-            here = w.follow(here, label)
-        df = store.frame(plan.scans["t0"]).alias("t0").where("t0." + m.presence(occ))
-        test = f"{here[1]}.`{m.text_column(here[0])}` = {literal(value)}" if value is not None else None
-        for parent, child, code in plan.joins:
-            right = store.frame(plan.scans[child]).alias(child)
-            df = df.join(right.where(test) if test and child == here[1] else right, F.expr(f"{child}.doc_id = {parent}.doc_id AND {child}.parent = {parent}.id AND {child}.code = {code}"), "left_semi" if child == here[1] and len(plan.joins) == 1 else "inner")
-        if test and here[1] == "t0":
-            df = df.where(test)
-        parts.append(df.select(F.col("t0.doc_id").alias("doc_id"), F.col("t0.id").alias("id"), F.lit(occ).alias("occ")))
-    return reduce(DataFrame.unionByName, parts), occs
+    from docrel.query.ast import path
+    from docrel.query.emit import prune_semi, to_df
+    from docrel.query.resolve import resolve
+
+    q = path(start).where(*leaf, value=value).query if value is not None else path(start).query
+    plans = [prune_semi(p) for p in resolve(q, store.mapping, identify=("v0",))]
+    rows = reduce(DataFrame.unionByName, [to_df(p, store) for p in plans])
+    return rows.toDF(*[{"__doc": "doc_id", "__id_v0": "id", "__occ_v0": "occ"}[c] for c in rows.columns]), [p.bound["v0"][1] for p in plans]
 
 
 def native_values(docs: DataFrame, start: str, test: tuple[tuple[str, ...], str] | None, regular: str, leaf: tuple[str, ...] = (), attribute: str | None = None, alphabet: list[str] | None = None) -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from docrel.load.shred import relation_frame, shred
+from docrel.load.shred import rejected, relation_frame, shred
 from docrel.mapping.base import Mapping
 
 
@@ -18,11 +18,13 @@ def ingest(docs: DataFrame, mapping: Mapping, folder: str, checkpoint: str, once
     """Shred arriving (doc_id, xml) and fan out to the relation tables.
 
     A batch writes to folders named by its id and overwrites them on replay, so
-    retries leave no doubles; keys are deterministic.
+    retries leave no doubles; keys are deterministic.  Documents that do not fit
+    go to the folder ``rejected`` with their errors.
     """
 
     def fan_out(batch: DataFrame, batch_id: int) -> None:
         tagged = shred(batch, mapping).persist()
+        rejected(tagged).write.mode("overwrite").parquet(f"{folder}/rejected/batch={batch_id}")
         for i, name in enumerate(mapping.relations):
             relation_frame(tagged, mapping, name).write.mode("overwrite").parquet(f"{folder}/{i}/batch={batch_id}")
         tagged.unpersist()
@@ -35,6 +37,11 @@ def ingested(spark: SparkSession, mapping: Mapping, folder: str, relation: str)
     return spark.read.parquet(f"{folder}/{list(mapping.relations).index(relation)}").drop("batch")
 
 
+def rejects(spark: SparkSession, folder: str) -> DataFrame:
+    """doc_id, error of the documents that were set aside."""
+    return spark.read.parquet(f"{folder}/rejected").drop("batch")
+
+
 def _marked(df: DataFrame, late: str) -> DataFrame:
     """Watermark on ts; streams need an instant where files hold a timestamp without zone."""
     if df.isStreaming and dict(df.dtypes)["ts"] == "timestamp_ntz":
@@ -80,8 +87,8 @@ def follow_ups(views: DataFrame, purchases: DataFrame, within: str = "1 hour", l
 ASSEMBLED = "conv_id long, turns int, xml string"
 
 
-def assemble(turns: DataFrame, length: str = "n_turns") -> DataFrame:
-    """Conversation documents from turns that arrive in any order, complete when ``length`` turns are there; what is held after the watermark passes is dropped."""
+def assemble(turns: DataFrame, length: str = "n_turns", wait_s: int = 24 * 3600) -> DataFrame:
+    """Conversation documents from turns that arrive in any order, complete when ``length`` turns are there; a conversation to which nothing came for ``wait_s`` seconds is dropped with its state."""
     from docrel.load.shred import escape
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -101,8 +108,9 @@ def assemble(turns: DataFrame, length: str = "n_turns") -> DataFrame:
                 state.remove()
         else:
             state.update((list(held), list(held.values())))
+            state.setTimeoutDuration(wait_s * 1000)
 
-    return turns.groupBy("conv_id").applyInPandasWithState(step, ASSEMBLED, "k array<int>, v array<string>", "append", GroupStateTimeout.NoTimeout)
+    return turns.groupBy("conv_id").applyInPandasWithState(step, ASSEMBLED, "k array<int>, v array<string>", "append", GroupStateTimeout.ProcessingTimeTimeout)
 
 
 class LatestTurn(StatefulProcessor):
