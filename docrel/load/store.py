@@ -113,18 +113,17 @@ def load(docs: DataFrame, mapping: Mapping, buckets: int | None = None) -> Store
 def with_arrays(tagged: DataFrame, mapping: Mapping, relation: str) -> DataFrame:
     """A relation's rows with its sets as arrays in document order: each set is one aggregation by the rows' own buckets."""
     out = relation_frame(tagged, mapping, relation)
-    for e in mapping.edges.values():
-        if e.nest and mapping.occurrences[e.source].relation == relation:
-            child = with_arrays(tagged, mapping, mapping.occurrences[e.target].relation)
-            inner = [c for c in child.columns if c not in ("doc_id", "parent", "code")]
-            item = F.struct(F.col("id"), *[F.col(f"`{c}`") for c in inner if c != "id"])
-            sets = child.groupBy("doc_id", F.col("parent").alias("id")).agg(F.array_sort(F.collect_list(item)).alias(mapping.nest_column(e)))
-            out = out.join(sets, ["doc_id", "id"], "left")
+    for e in mapping.sets_of(relation):
+        child = with_arrays(tagged, mapping, mapping.occurrences[e.target].relation)
+        inner = [c for c in child.columns if c not in ("doc_id", "parent", "code")]
+        item = F.struct(F.col("id"), *[F.col(f"`{c}`") for c in inner if c != "id"])
+        sets = child.groupBy("doc_id", F.col("parent").alias("id")).agg(F.sort_array(F.collect_list(item)).alias(mapping.nest_column(e)))
+        out = out.join(sets, ["doc_id", "id"], "left")
     return out
 
 
 def _store(tagged: DataFrame, mapping: Mapping, name: str, folder: str | None) -> Store:
-    frames = {r: relation_frame(tagged, mapping, r) if not any(e.nest and mapping.occurrences[e.source].relation == r for e in mapping.edges.values()) else with_arrays(tagged, mapping, r) for r, rel in mapping.relations.items() if not rel.nested}
+    frames = {r: with_arrays(tagged, mapping, r) for r, rel in mapping.relations.items() if not rel.nested}
     tables = {}
     for i, (r, f) in enumerate(frames.items()):
         tables[r] = f"{name}_{i}"

@@ -119,6 +119,10 @@ class Mapping:
         o = self.occurrences[occ]
         return self.relations[o.relation].occurrences.index(occ)
 
+    def sets_of(self, relation: str) -> list[Edge]:
+        """Array columns of a relation."""
+        return [e for e in self.edges.values() if e.nest and self.occurrences[e.source].relation == relation]
+
     def describe(self) -> dict[str, list[str]]:
         """Relation → names of its columns, without document and position columns."""
         return {r.name: [c for c, _ in r.columns if c != "pos"] for r in self.relations.values()}

@@ -40,23 +40,23 @@ def _t(spark: SparkSession, d: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{d}/{name}.parquet")
 
 
-_OFFERS = "SELECT p_partkey * 10 + 1 AS doc_id, p_name || '#' || p_partkey AS offername FROM part WHERE p_partkey % 2 = 0"
+_OFFERS = "SELECT p_partkey * 10 + 1 AS doc_id, p_name || '#' || p_partkey AS offername FROM part"
 
 
-@query("scan_xml_rowtag", "SELECT p_name || '#' || p_partkey AS offername FROM part WHERE p_partkey % 2 = 0")
+@query("scan_xml_rowtag", "SELECT p_name || '#' || p_partkey AS offername FROM part")
 def scan_xml_rowtag(spark, d):
     f = _folder(spark)
-    formats.write_document_files(fam.twin_docs(spark, d).where("root = 'offer'"), f, "offers")
-    return formats.read_xml_rows(spark, f"{f}/*/", "offer", "offername string")
+    formats.write_document_files(fam.twin_docs(spark, d), f)
+    return formats.read_xml_rows(spark, f, "offer", "offername string")
 
 
 @query("scan_text_docs", "SELECT count(DISTINCT conv_id) AS docs, count(*) AS messages FROM conversations")
 def scan_text_docs(spark, d):
-    """One file per document, written by partition folders and read whole."""
+    """One document per line of text files."""
     f = _folder(spark)
-    fam.thread_docs(spark, d).select("doc_id", "xml").write.partitionBy("doc_id").text(f)
-    docs = spark.read.text(f"{f}/*/", wholetext=True)
-    return docs.agg(F.count("*").alias("docs"), F.sum(F.regexp_count("value", F.lit("<message>"))).alias("messages"))
+    formats.write_document_files(fam.thread_docs(spark, d), f)
+    docs = formats.read_document_lines(spark, f)
+    return docs.agg(F.count("*").alias("docs"), F.sum(F.regexp_count("xml", F.lit("<message>"))).alias("messages"))
 
 
 @query("scan_json_csv_orc", "SELECT fmt, n_nationkey, n_name, n_regionkey FROM nation, (VALUES ('json'), ('csv'), ('orc')) v(fmt)")
@@ -70,12 +70,12 @@ def scan_json_csv_orc(spark, d):
     return out
 
 
-@query("scan_docs_source", "SELECT p_partkey * 10 + 1 AS doc_id FROM part WHERE p_partkey % 2 = 0 AND p_partkey < 50")
+@query("scan_docs_source", "SELECT p_partkey * 10 + 1 AS doc_id FROM part")
 def scan_docs_source(spark, d):
     f = _folder(spark)
     fam.twin_docs(spark, d).where("root = 'offer'").select("doc_id", "xml").write.parquet(f)
     spark.dataSource.register(formats.DocumentSource)
-    return spark.read.format("docrel_docs").option("hi", 499).load(f.removeprefix("file:")).where("doc_id < 500").select("doc_id")
+    return spark.read.format("docrel_docs").load(f).select("doc_id")
 
 
 @query("sink_xml_roundtrip", "SELECT r_regionkey, r_name FROM region")
@@ -97,10 +97,10 @@ def sink_bucketed(spark, d):
 
 
 query("project_prune", f"WITH o AS ({_OFFERS}) SELECT offername FROM o")(lambda spark, d: fam.store(spark, d, "twin", "hybrid").frame("offer").select("offername"))
-query("filter_inlined", "SELECT p_partkey * 10 + 1 AS doc_id FROM part, (SELECT count(*) AS k FROM supplier) WHERE p_partkey % 2 = 0 AND p_partkey % k = 4")(lambda spark, d: fam.store(spark, d, "twin", "hybrid").frame("offer").where("vendor__ident__legalname = 'Supplier#000000004'").select("doc_id"))
-query("filter_null_absent", "SELECT count(*) FILTER (p_partkey % k % 3 = 0) AS absent, 0::BIGINT AS empty FROM part, (SELECT count(*) AS k FROM supplier) WHERE p_partkey % 2 = 0")(lambda spark, d: fam.store(spark, d, "twin", "hybrid").frame("offer").agg(F.count_if(F.col("vendor__ident__alias").isNull()).alias("absent"), F.count_if(F.col("vendor__ident__alias") == "").alias("empty")))
+query("filter_inlined", "SELECT p_partkey * 10 + 1 AS doc_id FROM part, (SELECT count(*) AS k FROM supplier) WHERE p_partkey % k = 4")(lambda spark, d: fam.store(spark, d, "twin", "hybrid").frame("offer").where("vendor__ident__legalname = 'Supplier#000000004'").select("doc_id"))
+query("filter_null_absent", "SELECT count(*) FILTER (p_partkey % k % 3 = 0) AS absent, 0::BIGINT AS empty FROM part, (SELECT count(*) AS k FROM supplier)")(lambda spark, d: fam.store(spark, d, "twin", "hybrid").frame("offer").agg(F.count_if(F.col("vendor__ident__alias").isNull()).alias("absent"), F.count_if(F.col("vendor__ident__alias") == "").alias("empty")))
 query("project_nested", "SELECT 'o' || o_orderkey AS order_id, strftime(o_orderdate, '%Y-%m-%d') AS d FROM orders")(lambda spark, d: load_nested(fam.commerce_docs(spark, d), fam.simple_dtd("commerce"), "customer").select(F.explode(F.transform("order", lambda o: F.struct(o["_id"].alias("order_id"), o["date"].alias("d")))).alias("x")).select("x.*"))
-query("join_code_filtered", "SELECT p_partkey * 10 + 1 AS doc_id FROM part WHERE p_partkey % 2 = 0")(lambda spark, d: (lambda s: s.frame("offer").alias("o").join(s.frame("vendor").alias("v"), F.expr("v.doc_id = o.doc_id AND v.parent = o.id AND v.code = 0")).select("o.doc_id"))(fam.store(spark, d, "twin", "shared")))
+query("join_code_filtered", "SELECT p_partkey * 10 + 1 AS doc_id FROM part")(lambda spark, d: (lambda s: s.frame("offer").alias("o").join(s.frame("vendor").alias("v"), F.expr("v.doc_id = o.doc_id AND v.parent = o.id AND v.code = 0")).select("o.doc_id"))(fam.store(spark, d, "twin", "shared")))
 
 
 @query("udtf_nodes", "SELECT 'message' AS label, count(*) AS n FROM conversations UNION ALL SELECT 'reply', count(*) - count(DISTINCT conv_id) FROM conversations")

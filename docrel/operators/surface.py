@@ -54,20 +54,20 @@ op("join_anti", "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM l
 op("join_cross_mvd", "SELECT n_nationkey, c_custkey, s_suppkey FROM nation JOIN customer ON c_nationkey = n_nationkey JOIN supplier ON s_nationkey = n_nationkey", lambda t: t.nation.join(t.customer, F.expr("c_nationkey = n_nationkey")).join(t.supplier, F.expr("s_nationkey = n_nationkey")).select("n_nationkey", "c_custkey", "s_suppkey"))
 op(
     "join_theta",
-    "SELECT p_partkey FROM part JOIN (SELECT p_type AS ty, avg(p_retailprice) AS m FROM part GROUP BY p_type) a ON p_type = ty AND p_retailprice < 0.9 * m",
-    lambda t: t.part.join(F.broadcast(t.part.groupBy(F.col("p_type").alias("ty")).agg(F.avg("p_retailprice").alias("m"))), (F.col("p_type") == F.col("ty")) & (F.col("p_retailprice") < 0.9 * F.col("m"))).select("p_partkey"),
+    "SELECT p_partkey FROM part JOIN (SELECT p_type AS ty, avg(p_retailprice) AS m FROM part GROUP BY p_type) a ON p_type = ty AND p_retailprice < m",
+    lambda t: t.part.join(F.broadcast(t.part.groupBy(F.col("p_type").alias("ty")).agg(F.avg("p_retailprice").alias("m"))), (F.col("p_type") == F.col("ty")) & (F.col("p_retailprice") < F.col("m"))).select("p_partkey"),
 )
 
 
 def _range(t: Tables) -> DataFrame:
     """Range join on day buckets: each span is exploded to the days it touches, so the join is an equi-join plus a residual test."""
     e = t.events
-    span = e.where("user_id < 5").groupBy("user_id", F.to_date("ts").alias("d")).agg(F.min("ts").alias("a"), F.max("ts").alias("b")).withColumn("day", F.explode(F.sequence(F.to_date("a"), F.to_date("b"))))
+    span = e.groupBy("user_id", F.to_date("ts").alias("d")).agg(F.min("ts").alias("a"), F.max("ts").alias("b")).withColumn("day", F.explode(F.sequence(F.to_date("a"), F.to_date("b"))))
     hit = e.select("event_id", "ts", F.col("user_id").alias("other"), F.to_date("ts").alias("day")).join(span, "day").where("ts BETWEEN a AND b AND other <> user_id")
     return hit.select("event_id", "user_id")
 
 
-op("join_range", "SELECT event_id, s.user_id FROM (SELECT user_id, ts::DATE AS d, min(ts) AS a, max(ts) AS b FROM events WHERE user_id < 5 GROUP BY user_id, ts::DATE) s JOIN events e ON e.ts BETWEEN a AND b AND e.user_id <> s.user_id", _range)
+op("join_range", "SELECT event_id, s.user_id FROM (SELECT user_id, ts::DATE AS d, min(ts) AS a, max(ts) AS b FROM events GROUP BY user_id, ts::DATE) s JOIN events e ON e.ts BETWEEN a AND b AND e.user_id <> s.user_id", _range)
 
 
 def _asof(t: Tables) -> DataFrame:
@@ -98,7 +98,11 @@ _s = lambda: F.sum("bal").cast("double").alias("total")
 op("agg_rollup", f"SELECT r_name, n_name, {_S} {_BAL} GROUP BY ROLLUP (r_name, n_name)", lambda t: _bal(t).rollup("r_name", "n_name").agg(_s()))
 op("agg_cube", f"SELECT r_name, c_mktsegment, {_S} {_BAL} GROUP BY CUBE (r_name, c_mktsegment)", lambda t: _bal(t).cube("r_name", "c_mktsegment").agg(_s()))
 op("agg_grouping_sets", f"SELECT r_name, c_mktsegment, grouping_id(r_name, c_mktsegment)::BIGINT AS g, {_S} {_BAL} GROUP BY GROUPING SETS ((r_name), (c_mktsegment), ())", lambda t: _bal(t).groupingSets([["r_name"], ["c_mktsegment"], []], "r_name", "c_mktsegment").agg(F.grouping_id("r_name", "c_mktsegment").alias("g"), _s()))
-op("agg_pivot", "SELECT conv_id, max(text) FILTER (turn = 0) AS t0, max(text) FILTER (turn = 1) AS t1 FROM conversations GROUP BY conv_id", lambda t: t.conversations.groupBy("conv_id").pivot("turn", [0, 1]).agg(F.first("text")).select("conv_id", F.col("0").alias("t0"), F.col("1").alias("t1")))
+op(
+    "agg_pivot",
+    "SELECT conv_id, " + ", ".join(f"max(text) FILTER (turn = {k}) AS t{k}" for k in range(8)) + " FROM conversations GROUP BY conv_id",
+    lambda t: t.conversations.groupBy("conv_id").pivot("turn", list(range(8))).agg(F.max("text")).select("conv_id", *[F.col(str(k)).alias(f"t{k}") for k in range(8)]),
+)
 op("agg_percentile", "SELECT l_linestatus, quantile_cont(l_extendedprice, 0.5) AS median_price FROM lineitem GROUP BY l_linestatus", lambda t: t.lineitem.groupBy("l_linestatus").agg(F.percentile("l_extendedprice", 0.5).alias("median_price")))
 op("agg_having", "SELECT l_orderkey, count(*) AS n FROM lineitem GROUP BY l_orderkey HAVING count(*) > 5", lambda t: t.lineitem.groupBy("l_orderkey").agg(F.count("*").alias("n")).where("n > 5"))
 # windows
@@ -121,10 +125,10 @@ op("topk_global", "SELECT p_partkey, p_retailprice FROM part ORDER BY p_retailpr
 op("topk_group", "SELECT o_custkey, o_orderkey FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders) WHERE r <= 2", lambda t: t.orders.withColumn("r", F.row_number().over(W.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey"))).where("r <= 2").select("o_custkey", "o_orderkey"))
 op("sort_document_order", "SELECT conv_id, turn FROM conversations ORDER BY conv_id, turn", lambda t: t.conversations.select("conv_id", "turn").orderBy("conv_id", "turn"))
 # set operations
-_S1 = "SELECT p_partkey % 100 AS s FROM part WHERE p_partkey % 2 = 0"
-_S2 = "SELECT l_suppkey AS s FROM lineitem WHERE l_linenumber = 1"
-_s1 = lambda t: t.part.where("p_partkey % 2 = 0").selectExpr("p_partkey % 100 AS s")
-_s2 = lambda t: t.lineitem.where("l_linenumber = 1").selectExpr("l_suppkey AS s")
+_S1 = "SELECT p_size::BIGINT AS s FROM part"
+_S2 = "SELECT l_suppkey AS s FROM lineitem"
+_s1 = lambda t: t.part.selectExpr("cast(p_size AS bigint) AS s")
+_s2 = lambda t: t.lineitem.selectExpr("l_suppkey AS s")
 op("set_union_all", f"{_S1} UNION ALL {_S2}", lambda t: _s1(t).unionByName(_s2(t)))
 op("set_union", f"{_S1} UNION {_S2}", lambda t: _s1(t).unionByName(_s2(t)).distinct())
 op("set_intersect", f"{_S1} INTERSECT {_S2}", lambda t: _s1(t).intersect(_s2(t)))
@@ -156,7 +160,7 @@ def sql(name: str, spark_text: str, duck: str | None = None) -> None:
 
 sql("subq_scalar", "SELECT o_orderkey FROM orders o WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.5 FROM orders i WHERE i.o_custkey = o.o_custkey)")
 sql("subq_exists", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderstatus = 'P')")
-sql("subq_in", "SELECT s_suppkey FROM supplier WHERE s_suppkey NOT IN (SELECT l_suppkey FROM lineitem WHERE l_quantity > 49)")
+sql("subq_in", "SELECT s_suppkey FROM supplier WHERE s_suppkey NOT IN (SELECT l_suppkey FROM lineitem GROUP BY l_suppkey HAVING count(*) * (SELECT count(*) FROM supplier) > (SELECT count(*) FROM lineitem))")
 sql("subq_lateral", "SELECT c_custkey, top FROM customer, LATERAL (SELECT max(o_totalprice) AS top FROM orders WHERE o_custkey = c_custkey) x")
 sql("cte_plain", "WITH n AS (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey) SELECT a.n, count(*) AS customers FROM n a GROUP BY a.n")
 sql(

@@ -19,10 +19,17 @@ def read_documents(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.text(path, wholetext=True).select(F.xxhash64(F.input_file_name()).alias("doc_id"), F.col("value").alias("xml"))
 
 
-def write_document_files(docs: DataFrame, path: str, root: str, files: int = 8) -> None:
-    """XML files of many documents each, under one root element per file."""
-    whole = docs.groupBy(F.pmod(F.xxhash64("doc_id"), F.lit(files)).alias("part")).agg(F.concat(F.lit(f"<{root}>"), F.array_join(F.collect_list("xml"), ""), F.lit(f"</{root}>")).alias("xml"))
-    whole.write.partitionBy("part").text(path)
+def read_document_lines(spark: SparkSession, path: str) -> DataFrame:
+    """One document per line: (doc_id, xml); the id is a hash of the text, so equal lines are one document."""
+    return spark.read.text(path).select(F.xxhash64("value").alias("doc_id"), F.col("value").alias("xml"))
+
+
+def write_document_files(docs: DataFrame, path: str) -> None:
+    """Text files of one document per line, written by the tasks that hold them; line ends inside a text become character references, which readers turn back.
+
+    The built-in XML reader finds the documents by their row tag.
+    """
+    docs.select(F.replace(F.replace("xml", F.lit("\r"), F.lit("&#13;")), F.lit("\n"), F.lit("&#10;")).alias("value")).write.text(path)
 
 
 def write_xml(df: DataFrame, path: str, root: str, row: str) -> None:
@@ -51,18 +58,18 @@ class _Reader(DataSourceReader):
                 self.hi = min(self.hi, f.value - 1)
             yield f  # bounds only skip row groups; Spark still filters rows
 
-    def _files(self) -> list[str]:
-        import glob
-        import os
+    def _files(self) -> list:
+        """Fragments of the path, on any file system that pyarrow knows by the URI."""
+        import pyarrow.dataset as ds
+        from pyarrow import fs
 
-        return sorted(glob.glob(os.path.join(self.path, "*.parquet"))) if os.path.isdir(self.path) else [self.path]
+        where, path = fs.FileSystem.from_uri(self.path) if "://" in self.path or self.path.startswith("file:") else (fs.LocalFileSystem(), self.path)
+        return sorted(ds.dataset(path, filesystem=where, format="parquet").get_fragments(), key=lambda x: x.path)
 
     def partitions(self) -> list[InputPartition]:
-        import pyarrow.parquet as pq
-
         out = []
         for i, f in enumerate(self._files()):
-            meta = pq.ParquetFile(f).metadata
+            meta = f.metadata
             at = meta.schema.names.index("doc_id")
             for g in range(meta.num_row_groups):
                 s = meta.row_group(g).column(at).statistics
@@ -71,10 +78,9 @@ class _Reader(DataSourceReader):
         return out or [_Range(-1, 0)]
 
     def read(self, partition: _Range):
-        import pyarrow.parquet as pq
-
         if partition.lo >= 0:
-            yield from pq.ParquetFile(self._files()[partition.lo]).read_row_group(partition.hi, columns=["doc_id", "xml"]).to_batches()
+            whole = self._files()[partition.lo]
+            yield from whole.subset(row_group_ids=[partition.hi]).to_table(columns=["doc_id", "xml"]).to_batches()
 
 
 class _PushingReader(_Reader):

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from docrel.dtd.parser import parse_dtd
 from docrel.dtd.simplify import simplify
 from docrel.load.store import Store, cached, load
-from docrel.mapping.plans import PLANNERS
+from docrel.mapping.plans import EXTENDED
 from docrel.workloads.corpus import FAMILIES
 
 DOC = "doc_id long, root string, xml string"
@@ -58,7 +58,7 @@ def twin_docs(spark: SparkSession, sf_dir: str, shape: str = "tree") -> DataFram
     n = t["supplier"].agg(F.count("*").alias("n_sup"))
     part = t["part"].crossJoin(n)
     name = f"concat({escaped('p_name')}, '#', p_partkey)"
-    offers = part.where("p_partkey % 2 = 0").join(v, F.expr("p_partkey % n_sup = s")).select(F.expr("p_partkey * 10 + 1").alias("doc_id"), F.lit("offer").alias("root"), F.expr(f"concat('<offer><offername>', {name}, '</offername>', vendor, '</offer>')").alias("xml"))
+    offers = part.join(v, F.expr("p_partkey % n_sup = s")).select(F.expr("p_partkey * 10 + 1").alias("doc_id"), F.lit("offer").alias("root"), F.expr(f"concat('<offer><offername>', {name}, '</offername>', vendor, '</offer>')").alias("xml"))
     order = "l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax, l_shipdate"
     lines = t["lineitem"].join(v, F.expr("l_suppkey = s")).groupBy("l_orderkey").agg(F.expr(f"array_sort(collect_list(struct({order}, vendor, s)))").alias("l"))
     lines = lines.select("l_orderkey", F.expr("array_min(transform(l, x -> x.s))").alias("low"), F.expr("array_join(transform(l, x -> x.vendor), '')").alias("vs"))
@@ -67,8 +67,8 @@ def twin_docs(spark: SparkSession, sf_dir: str, shape: str = "tree") -> DataFram
     assemblies = nodes.groupBy("block").agg(F.array_sort(F.collect_list("node")).alias("nodes")).select(F.expr("block * 10 + 3").alias("doc_id"), F.lit("assembly").alias("root"), _assembly_xml(shape)("nodes").alias("xml"))
     if shape == "chain":
         return assemblies
-    vend = v.where("s % 10 = 0").select(F.expr("s * 10 + 4").alias("doc_id"), F.lit("vendor").alias("root"), F.col("vendor").alias("xml"))
-    ident = v.where("s % 10 = 1").select(F.expr("s * 10 + 5").alias("doc_id"), F.lit("ident").alias("root"), F.col("ident").alias("xml"))
+    vend = v.select(F.expr("s * 10 + 4").alias("doc_id"), F.lit("vendor").alias("root"), F.col("vendor").alias("xml"))
+    ident = v.select(F.expr("s * 10 + 5").alias("doc_id"), F.lit("ident").alias("root"), F.col("ident").alias("xml"))
     label = t["region"].select(F.expr("cast(r_regionkey as long) * 10 + 6").alias("doc_id"), F.lit("label").alias("root"), F.expr(f"concat('<label>', {escaped('r_name')}, '</label>')").alias("xml"))
     shop = t["region"].join(part, F.expr("r_regionkey = p_partkey")).join(v, F.expr("(7 * p_partkey + 3) % n_sup = s")).select(F.expr("cast(r_regionkey as long) * 10 + 7").alias("doc_id"), F.lit("workshop").alias("root"), F.expr(f"concat('<workshop code=\"R', r_regionkey, '\"><assembly><label>', {name}, '</label>', vendor, '<workshop code=\"', {escaped('p_brand')}, '\"></workshop></assembly></workshop>')").alias("xml"))
     return reduce(DataFrame.unionByName, [offers, tenders, assemblies, vend, ident, label, shop])
@@ -141,4 +141,4 @@ def simple_dtd(family: str):
 
 def store(spark: SparkSession, sf_dir: str, family: str, method: str) -> Store:
     """Relations of a family under a mapping, loaded once per application."""
-    return cached(spark, (sf_dir, family, method), lambda: load(MAKERS[family](spark, sf_dir), PLANNERS[method](simple_dtd(family))))
+    return cached(spark, (sf_dir, family, method), lambda: load(MAKERS[family](spark, sf_dir), EXTENDED[method](simple_dtd(family))))

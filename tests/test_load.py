@@ -6,7 +6,7 @@ from docrel.dtd.simplify import simplify
 from docrel.load.shred import conforms, relation_frame, rejected, shred, shred_nodes
 from docrel.load.store import load, load_lazily
 from docrel.mapping.nested import load_nested
-from docrel.mapping.plans import PLANNERS
+from docrel.mapping.plans import EXTENDED, PLANNERS
 from docrel.workloads import families as fam
 from docrel.workloads.corpus import TWIN
 
@@ -32,6 +32,9 @@ BAD = {
     "unclosed": "<label>x",
     "unknown element": "<nothing/>",
     "not allowed": "<offer><label>x</label></offer>",
+    "child lacking": '<offer><offername>x</offername></offer>',
+    "attribute lacking": '<workshop></workshop>',
+    "single child twice": f"<offer><offername>x</offername>{VENDOR.format('s1', '')}{VENDOR.format('s2', '')}</offer>",
     "twice": "<ident><legalname>a</legalname><legalname>b</legalname></ident>",
     "unknown attribute": '<label z="1">x</label>',
     "text": "<ident>hello</ident>",
@@ -57,19 +60,19 @@ def test_repeated_ids_and_null_documents(spark):
         shred(docs(spark, BAD["not allowed"]), m, bad="raise").collect()
 
 
-@pytest.mark.parametrize("method", ["fragmented", "shared", "hybrid"])
+@pytest.mark.parametrize("method", ["fragmented", "shared", "hybrid", "nested"])
 def test_deep_and_wide_documents(spark, method):
     chain = "<assembly><label>a</label>" + VENDOR.format("s1", "") + '<workshop code="c">'
     deep = chain * 300 + "</workshop></assembly>" * 300
     wide = "<tender><label>t</label>" + VENDOR.format("s1", "<alias>x</alias>") * 3000 + "<contactvendor></contactvendor></tender>"
     d = docs(spark, deep, wide)
-    s = load_lazily(d, PLANNERS[method](TW))
+    s = load_lazily(d, EXTENDED[method](TW))
     assert s.frame("assembly").count() == 300
     again = {r["doc_id"]: r["xml"] for r in rebuild(s).collect()}
     assert again == {0: deep, 1: wide}
 
 
-@pytest.mark.parametrize("method", ["fragmented", "basic", "shared", "hybrid"])
+@pytest.mark.parametrize("method", ["fragmented", "basic", "shared", "hybrid", "nested"])
 def test_twin_documents_come_back(spark, sf, method):
     d = fam.twin_docs(spark, sf)
     s = fam.store(spark, sf, "twin", method)
@@ -77,9 +80,10 @@ def test_twin_documents_come_back(spark, sf, method):
     assert d.select("doc_id", "xml").exceptAll(rebuild(s)).isEmpty()
 
 
+@pytest.mark.parametrize("method", ["hybrid", "nested"])
 @pytest.mark.parametrize("family", ["commerce", "thread", "session", "nations", "docs", "pages", "vectors"])
-def test_families_come_back(spark, sf, family):
-    s = fam.store(spark, sf, family, "hybrid")
+def test_families_come_back(spark, sf, family, method):
+    s = fam.store(spark, sf, family, method)
     assert s.bad.isEmpty()
     assert fam.MAKERS[family](spark, sf).select("doc_id", "xml").exceptAll(rebuild(s)).isEmpty()
 

@@ -4,7 +4,7 @@ import pytest
 
 from docrel.dtd.parser import parse_dtd
 from docrel.dtd.simplify import simplify
-from docrel.mapping.plans import PLANNERS
+from docrel.mapping.plans import EXTENDED, PLANNERS
 from docrel.query import fixpoint
 from docrel.query.ast import path
 from docrel.query.emit import plan_counts, run
@@ -15,7 +15,7 @@ from docrel.workloads import families as fam
 from docrel.workloads.corpus import TWIN, synthetic
 
 TW = simplify(parse_dtd(TWIN))
-METHODS = ["fragmented", "basic", "shared", "hybrid"]
+METHODS = ["fragmented", "basic", "shared", "hybrid", "nested"]
 
 
 def rows(df):
@@ -54,15 +54,15 @@ def test_all_mappings_and_back_ends_agree(spark, sf, name, rewrite):
 def test_plan_counts():
     v = path("vendor").get("l", "ident", "legalname").query
     o = path("offer").child("vendor").get("a", "ident", "alias").get("l", "ident", "legalname").query
-    assert {m: plan_counts(v, PLANNERS[m](TW))[0] for m in METHODS} == {"fragmented": 1, "basic": 5, "shared": 1, "hybrid": 3}
+    assert {m: plan_counts(v, EXTENDED[m](TW))[0] for m in METHODS} == {"fragmented": 1, "basic": 5, "shared": 1, "hybrid": 3, "nested": 4}
     assert {m: plan_counts(o, PLANNERS[m](TW))[1] for m in ("basic", "shared", "hybrid")} == {"basic": 0, "shared": 1, "hybrid": 0}
-    assert all(plan_counts(v, PLANNERS[m](TW), anchored="document")[0] == 1 for m in METHODS)
+    assert all(plan_counts(v, EXTENDED[m](TW), anchored="document")[0] == 1 for m in METHODS)
 
 
 def test_anchored_excludes_nested_instances(spark, sf):
     q = path("vendor").get("l", "ident", "legalname").query
     n = {len(rows(run(q, fam.store(spark, sf, "twin", m), anchored="document"))) for m in METHODS}
-    assert n == {1}
+    assert n == {10}
 
 
 def test_no_match_runs_no_job(spark, sf):
