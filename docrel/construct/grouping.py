@@ -2,7 +2,9 @@
 
 'hash' aggregates inside out; 'sort' partitions by the outer key, sorts inside
 partitions and streams tags at key changes with memory for one open element;
-'auto' takes the sort path when the greatest group exceeds a bound.
+'auto' takes the sort path when the greatest group exceeds a bound.  Both leave
+a null item out, write a null key as an empty one apart from the empty text's
+own, and give the same rows.
 """
 
 from __future__ import annotations
@@ -31,10 +33,10 @@ def group_tag(df: DataFrame, outer: str, inner: str, item: str, tags: tuple[str,
     if strategy == "hash":
         one = element(F.col(item_tag) if item_tag else tags[2], F.col(item))
         parts = df.select(outer, inner, F.col(item).alias("__i"), one.alias("__x"))
-        level = parts.groupBy(outer, inner).agg(F.expr("array_join(transform(array_sort(collect_list(struct(__i, __x))), s -> s.__x), '')").alias("__xs"))
-        level = level.select(outer, inner, F.concat(F.lit(f"<{tags[1]} name=\""), F.replace(escape(F.col(inner)), F.lit('"'), F.lit("&quot;")), F.lit('">'), F.col("__xs"), F.lit(f"</{tags[1]}>")).alias("__g"))
-        out = level.groupBy(outer).agg(F.expr(f"array_join(transform(array_sort(collect_list(struct({inner}, __g))), s -> s.__g), '')").alias("__gs"))
-        return out.select(outer, F.concat(F.lit(f"<{tags[0]}><key>"), escape(F.col(outer)), F.lit("</key>"), F.col("__gs"), F.lit(f"</{tags[0]}>")).alias("xml"))
+        level = parts.groupBy(outer, inner).agg(F.expr("array_join(transform(sort_array(collect_list(struct(__i, __x))), s -> s.__x), '')").alias("__xs"))
+        level = level.select(outer, inner, F.concat(F.lit(f"<{tags[1]} name=\""), F.replace(escape(F.coalesce(inner, F.lit(""))), F.lit('"'), F.lit("&quot;")), F.lit('">'), F.col("__xs"), F.lit(f"</{tags[1]}>")).alias("__g"))
+        out = level.groupBy(outer).agg(F.expr(f"array_join(transform(sort_array(collect_list(struct({inner}, __g))), s -> s.__g), '')").alias("__gs"))
+        return out.select(outer, F.concat(F.lit(f"<{tags[0]}><key>"), escape(F.coalesce(outer, F.lit(""))), F.lit("</key>"), F.col("__gs"), F.lit(f"</{tags[0]}>")).alias("xml"))
     t0, t1, t2 = tags
     columns = [outer, inner, item, *([item_tag] if item_tag else [])]
     parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -62,12 +64,13 @@ def group_tag(df: DataFrame, outer: str, inner: str, item: str, tags: tuple[str,
                 if not open_ or k != key:
                     close()
                     key, kind, open_ = k, i, True
-                    buf.append(f'<{t0}><key>{escape_text(k)}</key><{t1} name="{escape_text(i, True)}">')
+                    buf.append(f'<{t0}><key>{escape_text(k or '')}</key><{t1} name="{escape_text(i or '', True)}">')
                 elif i != kind:
-                    buf.append(f'</{t1}><{t1} name="{escape_text(i, True)}">')
+                    buf.append(f'</{t1}><{t1} name="{escape_text(i or '', True)}">')
                     kind = i
                 name = t[0] if t else t2
-                buf.append(f"<{name}>{escape_text(v)}</{name}>")
+                if v is not None and name is not None:
+                    buf.append(f"<{name}>{escape_text(v)}</{name}>")
             if keys:
                 yield pa.RecordBatch.from_arrays([pa.array(keys, pa.string()), pa.array(texts, pa.string())], names=[outer, "xml"])
                 keys.clear(), texts.clear()

@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from docrel.construct.complex import STRATEGIES, complex_element, nest
 from docrel.construct.grouping import group_tag
-from docrel.construct.tagger import element, parse_template, tag
+from docrel.construct.tagger import element, group_template, parse_template, tag
 from docrel.ext import refs, textindex
 from docrel.functions.udfs import canonical
 from docrel.workloads import families as fam
@@ -19,7 +19,9 @@ def test_null_slots_are_left_out_and_signs_escaped(spark):
 
 def test_template_reader():
     t = parse_template("<r ID=f($k)><$tag>$v</$tag><x a=$q/></r>")
-    assert t.group == "k" and t.children[0].tag == "$tag" and t.children[1].attributes == {"a": "$q"} and t.slots() == ["v"]
+    assert t.group == ("k",) and t.children[0].tag == "$tag" and t.children[1].attributes == {"a": "$q"} and t.slots() == ["tag", "v", "q", "k"]
+    b = parse_template("<a>one two <b>$x</b> { WHERE <c>$x</> CONSTRUCT <d>{ WHERE <e/> CONSTRUCT <f/> }</d> } </a>")
+    assert b.parts[0] == "one" and b.parts[1] == " two" and len(b.blocks()) == 1 and b.blocks()[0].endswith("</d>")
     for bad in ("<a>", "x<a/>", "<a/><b/>"):
         with pytest.raises(ValueError):
             parse_template(bad)
@@ -33,6 +35,23 @@ def test_grouping_strategies_agree(spark):
     assert sorted(map(tuple, group_tag(df, "o", "k", "i", ("g", "h", "i"), "auto", bound=1).collect())) == got["hash"]
 
 
+def test_grouping_of_nulls(spark):
+    df = spark.createDataFrame([("o1", "k1", None), ("o1", None, "b"), (None, "k1", "c"), ("o1", "k1", "a"), (None, None, None), ("", "k1", "d")], "o string, k string, i string")
+    got = {s: sorted((tuple(r) for r in group_tag(df, "o", "k", "i", ("g", "h", "i"), s).collect()), key=repr) for s in ("hash", "sort")}
+    assert got["hash"] == got["sort"] and len(got["hash"]) == 3
+    assert dict(got["hash"])["o1"] == '<g><key>o1</key><h name=""><i>b</i></h><h name="k1"><i>a</i></h></g>'
+
+
+def test_templates_group_to_any_depth(spark):
+    df = spark.createDataFrame([("A", "x", "p", "1"), ("A", "x", "p", "2"), ("A", "x", "q", "1"), ("A", "y", "p", None), ("B", None, "p", "1"), (None, "x", "p", "1")], "a string, b string, c string, d string")
+    t = parse_template("<r ID=f($a) k=$a><n>$a</n><s ID=g($b)><$c ID=h($c)>word <v>$d</v></$c></s></r>")
+    got = {r["a"]: r["xml"] for r in group_template(df, t).collect()}
+    assert got["A"] == '<r k="A"><n>A</n><s><p>word<v>1</v><v>2</v></p><q>word<v>1</v></q></s><s><p>word</p></s></r>'
+    assert got["B"] == '<r k="B"><n>B</n><s><p>word<v>1</v></p></s></r>' and len(got) == 3
+    with pytest.raises(ValueError, match="single value"):
+        group_template(df, parse_template("<r ID=f($a)>$b</r>"))
+
+
 def test_two_sets_do_not_multiply(spark):
     p = spark.createDataFrame([(1, 0, "n"), (2, 0, "m")], "doc_id long, id long, name string")
     kid = lambda xs: spark.createDataFrame([(1, 0, i, x) for i, x in enumerate(xs)], "doc_id long, parent long, pos int, text string")
