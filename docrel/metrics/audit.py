@@ -21,6 +21,7 @@ def audit(df: DataFrame) -> dict[str, int]:
     logical, physical = q.optimizedPlan().toString(), q.executedPlan().toString()
     return {
         "joins": len(re.findall(r"^\W*Join\b", logical, flags=re.M)),
+        "scans": len(re.findall(r"\bFileScan\b", physical)),
         "exchanges": len(re.findall(r"\bExchange (?:hash|range|Round|Single)", physical)),
         "broadcasts": len(re.findall(r"BroadcastExchange", physical)),
         "python": len(re.findall(r"MapInArrow|ArrowEvalPython|MapInPandas|FlatMapGroupsIn", physical)),

@@ -46,7 +46,7 @@ _OFFERS = "SELECT p_partkey * 10 + 1 AS doc_id, p_name || '#' || p_partkey AS of
 @query("scan_xml_rowtag", "SELECT p_name || '#' || p_partkey AS offername FROM part")
 def scan_xml_rowtag(spark, d):
     f = _folder(spark)
-    formats.write_document_files(fam.twin_docs(spark, d), f)
+    formats.write_document_files(fam.twin_docs(spark, d), f, "documents")
     return formats.read_xml_rows(spark, f, "offer", "offername string")
 
 

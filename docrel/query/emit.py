@@ -18,7 +18,7 @@ from docrel.load.store import Store
 from docrel.mapping.base import Mapping
 from docrel.query.ast import PathQuery, Regular
 from docrel.query.regular import route_automata
-from docrel.query.resolve import Expr, NotFinite, PathError, SimplePlan, resolve
+from docrel.query.resolve import Expr, NotFinite, PathError, SimplePlan, compare, resolve
 
 
 def drop_parent_scans(plan: SimplePlan, mapping: Mapping) -> SimplePlan:
@@ -256,7 +256,7 @@ def _marked(df: DataFrame, plan: SimplePlan, store: Store, columns: list[str], m
         df = df.join(xml, ["__doc", name], "left").withColumn(name, F.col("__xml")).drop("__xml")
     if markup:
         tags = {c for c, x in plan.outputs.items() if not x.aliases}
-        df = df.select(*[escape(F.col(c).cast("string")).alias(c) if c in columns and c not in plan.elements and c not in tags else F.col(c) for c in df.columns])
+        df = df.select(*[escape(F.col(c).cast("string")).alias(c) if c in columns and not c.startswith("__") and c not in plan.elements and c not in tags else F.col(c) for c in df.columns])
     return df.select(*columns)
 
 
@@ -335,7 +335,7 @@ def _recursive(query: PathQuery, store: Store, anchored: str | None, mode: str,
                 if t.op == "exists" and not t.steps:
                     continue
                 ok = values(reached, v.name, t.steps, "__t", None)
-                ok = ok.where("__t IS NOT NULL" if t.op == "exists" else fp.compare("__t", t.op, t.value))
+                ok = ok.where("__t IS NOT NULL" if t.op == "exists" else compare("__t", t.op, t.value))
                 key = ["__doc", f"__id_{v.name}", f"__occ_{v.name}"]
                 reached = reached.join(ok.select(*key).distinct(), key, "left_semi")
         if v.exists or not any(o.var == v.name for o in query.outputs):

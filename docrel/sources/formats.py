@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, GreaterThanOrEqual, InputPartition, LessThan
@@ -24,12 +25,22 @@ def read_document_lines(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.text(path).select(F.xxhash64("value").alias("doc_id"), F.col("value").alias("xml"))
 
 
-def write_document_files(docs: DataFrame, path: str) -> None:
+def write_document_files(docs: DataFrame, path: str, root: str | None = None) -> None:
     """Text files of one document per line, written by the tasks that hold them; line ends inside a text become character references, which readers turn back.
 
-    The built-in XML reader finds the documents by their row tag.
+    With ``root`` every file is one XML file: its documents stand inside that element.
     """
-    docs.select(F.replace(F.replace("xml", F.lit("\r"), F.lit("&#13;")), F.lit("\n"), F.lit("&#10;")).alias("value")).write.text(path)
+    lines = docs.select(F.replace(F.replace("xml", F.lit("\r"), F.lit("&#13;")), F.lit("\n"), F.lit("&#10;")).alias("value"))
+    if root:
+        # a task writes one file: first and last line are its own
+        def enclosed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            line = lambda x: pa.RecordBatch.from_arrays([pa.array([x], pa.string())], names=["value"])
+            yield line(f"<{root}>")
+            yield from batches
+            yield line(f"</{root}>")
+
+        lines = lines.mapInArrow(enclosed, "value string")
+    lines.write.option("maxRecordsPerFile", 0).text(path)
 
 
 def write_xml(df: DataFrame, path: str, root: str, row: str) -> None:
