@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from docrel.dtd.model import SimpleDtd
 from docrel.load.store import Store
-from docrel.mapping.plans import PLANNERS
+from docrel.mapping.plans import NODE_BUDGET, PLANNERS
 from docrel.metrics.joincost import cost
 from docrel.query.ast import PathQuery
 from docrel.query.resolve import resolve
@@ -65,7 +65,7 @@ def replication(store: Store, element: str, attribute: str) -> DataFrame:
     return every.agg(F.count("*").alias("copies"), F.countDistinct("v").alias("distinct_ids"), F.countDistinct("host").alias("hosts")).select(F.lit(m.method).alias("mapping"), "copies", "distinct_ids", "hosts")
 
 
-def advise(dtd: SimpleDtd, workload: list[tuple[PathQuery, float]] | None = None, budget: int = 100_000) -> list[tuple[str, float]]:
+def advise(dtd: SimpleDtd, workload: list[tuple[PathQuery, float]] | None = None, budget: int = NODE_BUDGET) -> list[tuple[str, float]]:
     """Mappings by weighted total joins of a workload, or of paths of length 3 without one; least first."""
     out = []
     for name, plan in PLANNERS.items():
