@@ -92,6 +92,8 @@ def load(docs: DataFrame, mapping: Mapping, buckets: int | None = None) -> Store
     spark = docs.sparkSession
     # joins are on (doc_id, key): buckets on doc_id alone may serve them
     spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
+    # a union of bucketed relations must not claim their buckets: grouped maps over it would meet unequal numbers of partitions
+    spark.conf.set("spark.sql.unionOutputPartitioning", "false")
     name = uuid.uuid4().hex
     folder = f"{shared_folder(spark)}/relations-{name}"
     n = buckets or max(1, min(20_000, int(spark.conf.get("spark.sql.shuffle.partitions"))))
