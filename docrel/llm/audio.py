@@ -10,7 +10,8 @@ Defined cases.  Null bytes give status 'null', bytes that are no PCM WAV file
 'unreadable', a file without samples 'empty', all with empty arrays; silence
 and clips shorter than one frame are padded and give 'ok' with what peaks they
 have.  Channels are averaged.  Equal peaks in a neighbourhood all count.  Any
-further columns are ignored.
+further columns are ignored, whatever their names.  Repeated rows are fingerprinted each;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -18,6 +19,7 @@ from __future__ import annotations
 import io
 import wave
 from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -64,7 +66,12 @@ def spectrogram(x: np.ndarray, frame: int = FRAME, hop: int = HOP) -> np.ndarray
     if len(x) < frame:
         x = np.pad(x, (0, frame - len(x)))
     w = np.lib.stride_tricks.sliding_window_view(x, frame)[::hop]
-    return np.abs(np.fft.rfft(w * np.hanning(frame).astype(np.float32), axis=1)).astype(np.float32)
+    return np.abs(np.fft.rfft(w * _hann(frame), axis=1)).astype(np.float32)
+
+
+@cache
+def _hann(frame: int) -> np.ndarray:
+    return np.hanning(frame).astype(np.float32)
 
 
 def peaks(s: np.ndarray, floor: float = FLOOR) -> tuple[np.ndarray, np.ndarray]:
@@ -72,14 +79,21 @@ def peaks(s: np.ndarray, floor: float = FLOOR) -> tuple[np.ndarray, np.ndarray]:
     top = float(s.max(initial=0))
     if top <= 1e-6:
         return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
-    m = s
-    for axis, r in ((0, NEAR_FRAMES), (1, NEAR_BINS)):
-        pad = [(0, 0), (0, 0)]
-        pad[axis] = (r, r)
-        m = np.lib.stride_tricks.sliding_window_view(np.pad(m, pad), 2 * r + 1, axis=axis).max(axis=-1)
+    m = _window_max(_window_max(s, NEAR_FRAMES).T, NEAR_BINS).T
     return np.nonzero((s >= m) & (s > floor * top))
 
 
+def _window_max(s: np.ndarray, r: int) -> np.ndarray:
+    """Greatest value within ``r`` rows; spans double until they cover the window."""
+    n, width, have = len(s), 2 * r + 1, 1
+    m = np.zeros((n + 2 * r, s.shape[1]), dtype=s.dtype)
+    m[r : r + n] = s
+    while 2 * have <= width:
+        m = np.maximum(m[:-have], m[have:])
+        have *= 2
+    return np.maximum(m[:n], m[width - have : width - have + n])
+
+
 def landmarks(t: np.ndarray, f: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(frame of the first peak, code) of the pairs, in time order."""
     times, codes = [], []

@@ -1,19 +1,23 @@
 """Byte-level BPE encoding and decoding with whole-array merges.
 
-Pre-tokens that a worker has not met are put into padded matrices by length.
-In every round each row merges its leftmost pair of least rank; ranks come
-from a hashed table of id pairs; merged rows are compacted by one column and
-rows without a mergeable pair leave.  Results are kept in a worker cache, so
-each distinct pre-token is merged about once per worker.  Pre-tokens above
-``LONG`` bytes, where one merge a round would be quadratic, take the same
-merge order from a heap.
+Texts are first cut where a pre-token surely begins, before a space that a
+non-blank follows; equal pieces of a slice are found by Arrow's dictionary, so
+the pre-token pattern runs once per distinct piece.  Pre-tokens that a worker
+has not met are put into padded matrices by length.  In every round each row
+merges its leftmost pair of least rank; ranks come from a hashed table of id
+pairs; merged rows are compacted by one column and rows without a mergeable pair
+leave.  Results are kept in caches of pieces (by two 64-bit hashes, in arrays)
+and of pre-tokens, so each distinct one is merged about once per task.  Pre-tokens above ``LONG`` bytes,
+where one merge a round would be quadratic, take the same merge order from a
+heap; test_long_and_repetitive_pre_tokens has both beside a reference.
 
 The vocabulary file's path is a parameter; the file is read on the driver and
 never copied into the repository.
 
 Defined cases.  A null text encodes to null with 0 tokens, an empty one to an
 empty list.  Text that looks like a special token is ordinary text.  Repeated
-rows are encoded each.  Only doc_id and text are read.
+rows are encoded each.  An empty table gives an empty result.  Only doc_id and
+text are read, so other columns may have any names.
 """
 
 from __future__ import annotations
@@ -22,17 +26,23 @@ import base64
 import heapq
 from collections.abc import Iterator
 from dataclasses import dataclass
-from itertools import repeat
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
 from docrel.llm.common import U64, large_text, mix64, ragged_gather, text_slices, tidy, utf8
 
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 LONG = 256
-CACHE_ENTRIES = 200_000
+PIECE = 64  # longer pieces are not kept
+CACHE_ENTRIES = 100_000
+CACHE_PIECES = 500_000  # of about 60 bytes each, in arrays
+SLICE = 1 << 20
+# a byte that starts a non-blank sign: ASCII signs, and lead bytes under which no blank stands
+_SOLID = np.array([33 <= i <= 126 or (i >= 0xC3 and i not in (0xE1, 0xE2, 0xE3)) for i in range(256)])
 _NONE = np.int32(2**31 - 1)
 
 
@@ -173,23 +183,136 @@ def merge_long(m: Merges, token: bytes) -> np.ndarray:
     return np.array([x for x, ok in zip(ids, alive) if ok], dtype=np.int32)
 
 
+_LETTER = np.array([chr(i).isalpha() and i < 128 for i in range(256)])
+
+
+def pieces(texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """(distinct pieces, their number at every place, places in each text) of a large_string array.
+
+    A pre-token begins before every space that a non-blank sign follows, whatever
+    stands before it, so the pattern may be applied to the pieces one by one.
+    """
+    raw, offsets = utf8(texts)
+    if not len(raw):
+        return pa.array([], pa.large_string()), np.zeros(0, dtype=np.int64), np.zeros(len(texts), dtype=np.int64)
+    begin = np.zeros(len(raw), dtype=bool)
+    begin[:-1] = (raw[:-1] == 32) & _SOLID[raw[1:]]
+    edges = offsets[1:-1]
+    begin[edges[edges < len(raw)] - 1] = False  # a space at a text's end has nothing after it
+    begin[offsets[:-1][np.diff(offsets) > 0]] = True
+    at = np.flatnonzero(begin)
+    number = np.diff(np.searchsorted(at, offsets))
+    whole = pa.Array.from_buffers(pa.large_string(), len(at), [None, pa.py_buffer(np.append(at, len(raw)).astype(np.int64)), pa.py_buffer(np.ascontiguousarray(raw))])
+    d = whole.dictionary_encode()
+    return d.dictionary, d.indices.to_numpy().astype(np.int64), number
+
+
+class _Kept:
+    """Growing arrays: for every kept key its ids' place, their number and one more number."""
+
+    def __init__(self) -> None:
+        self.size = 0
+        self.start, self.length, self.more = np.zeros(1024, dtype=np.int64), np.zeros(1024, dtype=np.int32), np.zeros(1024, dtype=np.int32)
+        self.flat, self.used = np.zeros(4096, dtype=np.int32), 0
+
+    def append(self, length: np.ndarray, ids: np.ndarray, more: np.ndarray | int = 0) -> int:
+        """First row of new keys, whose ids follow each other."""
+        base, n, used = self.size, self.size + len(length), self.used + len(ids)
+        if n > len(self.start):
+            self.start, self.length, self.more = (np.resize(x, 2 * n) for x in (self.start, self.length, self.more))
+        if used > len(self.flat):
+            self.flat = np.resize(self.flat, 2 * used)
+        self.start[base:n], self.length[base:n], self.more[base:n] = self.used + np.cumsum(length) - length, length, more
+        self.flat[self.used : used] = ids
+        self.size, self.used = n, used
+        return base
+
+
+class _Tokens(_Kept):
+    """Pre-tokens by their text."""
+
+    def __init__(self) -> None:
+        super().__init__()
+        self.index: dict[str, int] = {}
+
+
+class _Pieces(_Kept):
+    """Pieces by two independent 64-bit hashes, in an open-addressing table of arrays."""
+
+    def __init__(self) -> None:
+        super().__init__()
+        self.one, self.two, self.row = np.zeros(1 << 12, dtype=U64), np.zeros(1 << 12, dtype=U64), np.full(1 << 12, -1, dtype=np.int32)
+
+    def find(self, one: np.ndarray, two: np.ndarray) -> np.ndarray:
+        """Row of every key, -1 for unknown ones."""
+        last = len(self.row) - 1
+        at = (one & U64(last)).astype(np.int64)
+        out = self.row[at].astype(np.int64)
+        todo = np.flatnonzero((out >= 0) & ((self.one[at] != one) | (self.two[at] != two)))
+        while len(todo):
+            at[todo] = (at[todo] + 1) & last
+            a = at[todo]
+            out[todo] = self.row[a]
+            todo = todo[(self.row[a] >= 0) & ((self.one[a] != one[todo]) | (self.two[a] != two[todo]))]
+        return out
+
+    def insert(self, one: np.ndarray, two: np.ndarray, base: int) -> None:
+        """Unknown, distinct keys for the rows from ``base`` on."""
+        rows = np.arange(base, base + len(one), dtype=np.int32)
+        if self.size * 2 > len(self.row):
+            old = self.row >= 0
+            one, two, rows = np.concatenate([self.one[old], one]), np.concatenate([self.two[old], two]), np.concatenate([self.row[old], rows])
+            width = 1 << int(np.ceil(np.log2(self.size * 4)))
+            self.one, self.two, self.row = np.zeros(width, dtype=U64), np.zeros(width, dtype=U64), np.full(width, -1, dtype=np.int32)
+        last = len(self.row) - 1
+        at, todo = (one & U64(last)).astype(np.int64), np.arange(len(one))
+        while len(todo):
+            slot, who = np.unique(at[todo], return_index=True)
+            free = self.row[slot] < 0
+            slot, placed = slot[free], todo[who[free]]
+            self.one[slot], self.two[slot], self.row[slot] = one[placed], two[placed], rows[placed]
+            todo = np.setdiff1d(todo, placed, assume_unique=True)
+            at[todo] = (at[todo] + (self.row[at[todo]] >= 0)) & last
+
+
+_POWERS = []
+for _base in (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93):
+    _POWERS.append(np.array([pow(_base, k + 1, 1 << 64) for k in range(PIECE)], dtype=U64))
+
+
+def piece_hashes(some: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Two 64-bit hashes of every piece of 1 to ``PIECE`` bytes."""
+    raw, offsets = utf8(some)
+    size = np.diff(offsets)
+    at = np.arange(len(raw)) - np.repeat(offsets[:-1], size)
+    out, sign = [], raw.astype(U64) + U64(1)
+    for powers in _POWERS:
+        with np.errstate(over="ignore"):
+            out.append(mix64(np.add.reduceat(sign * powers[at], offsets[:-1]) + size.astype(U64)) if len(size) else np.zeros(0, dtype=U64))
+    return out[0], out[1]
+
+
 class Encoder:
-    """Worker-side state: merge table and the cache of pre-tokens met, which is emptied when full."""
+    """Worker-side state: merge table and the caches of pieces and pre-tokens met, which are emptied when full.
+
+    ``tier`` gives the lengths of frequent pre-tokens; where only counts are
+    wanted, those are not merged at all.
+    """
 
-    def __init__(self, m: Merges, entries: int = CACHE_ENTRIES):
+    def __init__(self, m: Merges, entries: int = CACHE_ENTRIES, tier: dict[str, int] | None = None):
         import regex
 
-        self.m, self.entries, self.find = m, entries, regex.compile(PATTERN).findall
-        self.clear()
+        self.m, self.entries, self.tier, self.find = m, entries, tier, regex.compile(PATTERN).findall
+        self.tokens, self.kept = _Tokens(), _Pieces()
 
-    def clear(self) -> None:
-        self.index: dict[str, int] = {}
-        self.start, self.length, self.flat, self.used = np.zeros(1024, dtype=np.int64), np.zeros(1024, dtype=np.int64), np.zeros(4096, dtype=np.int32), 0
+    @property
+    def length(self) -> np.ndarray:
+        return self.tokens.length
 
     def _add(self, new: list[str]) -> None:
         raw = [t.encode() for t in new]
         size = np.array([len(t) for t in raw])
-        start, length, parts, used = np.zeros(len(new), dtype=np.int64), np.zeros(len(new), dtype=np.int64), [], self.used
+        start, length, parts, used = np.zeros(len(new), dtype=np.int64), np.zeros(len(new), dtype=np.int64), [], 0
         bucket = np.ceil(np.log2(np.maximum(size, 2)) * 2).astype(int)
         for b in np.unique(bucket[size <= LONG]):
             which = np.flatnonzero((bucket == b) & (size <= LONG))
@@ -208,54 +331,105 @@ class Encoder:
             parts.append(merge_long(self.m, raw[i]))
             start[i], length[i] = used, len(parts[-1])
             used += len(parts[-1])
-        base, n = len(self.index), len(self.index) + len(new)
-        if n > len(self.start):
-            self.start, self.length = np.resize(self.start, 2 * n), np.resize(self.length, 2 * n)
-        if used > len(self.flat):
-            self.flat = np.resize(self.flat, 2 * used)
-        self.start[base:n], self.length[base:n] = start, length
-        if parts:
-            self.flat[self.used : used] = np.concatenate(parts)
-        self.used = used
-        self.index.update(zip(new, range(base, n)))
+        merged = np.concatenate([np.zeros(0, dtype=np.int32), *parts])
+        base = self.tokens.append(length, merged[ragged_gather(start, length)])
+        self.tokens.index.update(zip(new, range(base, base + len(new))))
 
     def lookup(self, tokens: list[str]) -> np.ndarray:
         """Cache row of every pre-token; misses are merged together."""
-        row = np.fromiter(map(self.index.get, tokens, repeat(-1)), dtype=np.int64, count=len(tokens))
+        row = np.fromiter(map(self.tokens.index.get, tokens, repeat(-1)), dtype=np.int64, count=len(tokens))
         miss = np.flatnonzero(row < 0)
         if not len(miss):
             return row
         new = list({tokens[i] for i in miss})
-        if len(self.index) + len(new) > self.entries:
-            self.clear()
+        if len(self.tokens.index) + len(new) > self.entries:
+            self.tokens = _Tokens()
             new, miss = list(set(tokens)), np.arange(len(tokens))
         self._add(new)
-        row[miss] = np.fromiter((self.index[tokens[i]] for i in miss), dtype=np.int64, count=len(miss))
+        row[miss] = np.fromiter((self.tokens.index[tokens[i]] for i in miss), dtype=np.int64, count=len(miss))
         return row
 
-    def pieces(self, texts: pa.Array) -> tuple[list[str], np.ndarray]:
-        """All pre-tokens of some texts in order, and how many each text has."""
-        tokens: list[str] = []
-        number = np.zeros(len(texts), dtype=np.int64)
-        for i, t in enumerate(texts.to_pylist()):
-            found = self.find(t)
-            number[i] = len(found)
-            tokens += found
-        return tokens, number
+    def _made(self, some: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(an order of the pieces; in that order their numbers of ids and of pre-tokens, and all their ids); with a tier no ids."""
+        raw, offsets = utf8(some)
+        other = np.concatenate(([0], np.cumsum(~_LETTER[raw])))
+        # a blank and letters alone are one pre-token; others that begin with a cut are read together
+        plain = (raw[offsets[:-1]] == 32) & (np.diff(offsets) > 1) & (other[offsets[1:]] == other[np.minimum(offsets[:-1] + 1, offsets[1:])])
+        rest = np.flatnonzero(~plain)
+        texts = some.take(pa.array(rest)).to_pylist()
+        cut = np.fromiter((t[0] == " " and len(t) > 1 and not t[1].isspace() for t in texts), dtype=bool, count=len(texts))
+        together = [texts[i] for i in np.flatnonzero(cut)]
+        found = self.find("".join(together))
+        size = np.cumsum(np.fromiter(map(len, found), dtype=np.int64, count=len(found)))
+        ends = np.cumsum(np.fromiter(map(len, together), dtype=np.int64, count=len(together)))
+        alone = [self.find(texts[i]) for i in np.flatnonzero(~cut)]
+        names = some.filter(pa.array(plain)).to_pylist()
+        count = np.concatenate((np.ones(len(names), dtype=np.int64), np.diff(np.searchsorted(size, ends, side="right"), prepend=0), np.array([len(x) for x in alone], dtype=np.int64)))
+        flat = [*names, *found, *chain.from_iterable(alone)]
+        if self.tier is not None:
+            n = np.fromiter(map(self.tier.get, flat, repeat(-1)), dtype=np.int64, count=len(flat))
+            miss = np.flatnonzero(n < 0)
+            if len(miss):
+                row = self.lookup([flat[i] for i in miss])
+                n[miss] = self.tokens.length[row]
+            ids = np.zeros(0, dtype=np.int32)
+        else:
+            row = self.lookup(flat)
+            n = self.tokens.length[row].astype(np.int64)
+            ids = self.tokens.flat[ragged_gather(self.tokens.start[row], n)]
+        return np.concatenate((np.flatnonzero(plain), rest[cut], rest[~cut])), _sums(n, count), count, ids
+
+    def measure(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(ids' place, their number, number of pre-tokens) of the distinct pieces, the array that has the ids, the piece at every place and the places in each text."""
+        distinct, code, number = pieces(texts)
+        row = np.full(len(distinct), -1, dtype=np.int64)
+        brief = pc.binary_length(distinct).to_numpy(zero_copy_only=False) <= PIECE
+        short, long = np.flatnonzero(brief), np.flatnonzero(~brief)
+        one, two = piece_hashes(distinct.filter(pa.array(brief)))
+        row[short] = self.kept.find(one, two)
+        new = np.flatnonzero(row[short] < 0)
+        if self.kept.size + len(new) > CACHE_PIECES:
+            self.kept, new = _Pieces(), np.arange(len(short))
+        if len(new):
+            order, length, count, ids = self._made(distinct.take(pa.array(short[new])))
+            new = new[order]
+            base = self.kept.append(length, ids, count)
+            self.kept.insert(one[new], two[new], base)
+            row[short[new]] = np.arange(base, self.kept.size)
+        start, length, more = self.kept.start[row], self.kept.length[row].astype(np.int64), self.kept.more[row].astype(np.int64)
+        flat = self.kept.flat
+        if len(long):
+            order, n, count, ids = self._made(distinct.take(pa.array(long)))
+            long = long[order]
+            start[long], length[long], more[long] = self.kept.used + np.cumsum(n) - n, n, count
+            flat = np.concatenate([flat[: self.kept.used], ids])
+        return start, length, more, flat, code, number
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all rows, number of ids in each)."""
         ids, counts = [np.zeros(0, dtype=np.int32)], [np.zeros(0, dtype=np.int64)]
-        for a, b in text_slices(texts, 1 << 19):
-            tokens, number = self.pieces(texts.slice(a, b - a))
-            row = self.lookup(tokens)
-            length = self.length[row]
-            ids.append(self.flat[ragged_gather(self.start[row], length)])
-            total = np.concatenate(([0], np.cumsum(length)))
-            ends = np.cumsum(number)
-            counts.append(total[ends] - total[ends - number])
+        for a, b in text_slices(texts, SLICE):
+            start, length, _, flat, code, number = self.measure(texts.slice(a, b - a))
+            n = length[code]
+            ids.append(flat[ragged_gather(start[code], n)])
+            counts.append(_sums(n, number))
         return np.concatenate(ids), np.concatenate(counts)
 
+    def count(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(pre-tokens, tokens) of each row."""
+        pre, tokens = [np.zeros(0, dtype=np.int64)], [np.zeros(0, dtype=np.int64)]
+        for a, b in text_slices(texts, SLICE):
+            _, length, more, _, code, number = self.measure(texts.slice(a, b - a))
+            pre.append(_sums(more[code], number))
+            tokens.append(_sums(length[code], number))
+        return np.concatenate(pre), np.concatenate(tokens)
+
+
+def _sums(values: np.ndarray, number: np.ndarray) -> np.ndarray:
+    """Sums of runs of the given lengths."""
+    total, ends = np.concatenate(([0], np.cumsum(values))), np.cumsum(number)
+    return total[ends] - total[ends - number]
+
 
 def decode_bytes(m: Merges, ids: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(bytes of all rows, number of bytes in each)."""
@@ -274,13 +448,13 @@ def encode(docs: DataFrame, path: str | None = None, carry: tuple[str, ...] = ("
         e = Encoder(m)
         for batch in batches:
             whole = large_text(batch.column("text"))
-            for a, b in text_slices(whole, 4 << 20):
+            for a, b in text_slices(whole, 2 << 20):
                 texts, null = whole.slice(a, b - a), batch.column("text").slice(a, b - a).is_null()
                 ids, counts = e.encode(texts)
                 raw, offsets = utf8(texts)
                 same = np.ones(b - a, dtype=bool)
                 ends, tokens = np.cumsum(counts), 0
-                for c, d in text_slices(texts, 2 << 20):
+                for c, d in text_slices(texts, 1 << 20):
                     part = ids[tokens : ends[d - 1]]
                     tokens = ends[d - 1]
                     back, size = decode_bytes(m, part, counts[c:d])

@@ -22,10 +22,19 @@ U64 = np.uint64
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """The cluster names a shared folder in spark.checkpoint.dir; only where that is unset a folder of our own is used."""
+    """The cluster names a shared folder in spark.checkpoint.dir.  A folder of this machine serves local sessions only; a cluster without the setting raises."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="docrel-ckpt-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not (sc.master == "local" or sc.master.startswith("local[")):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="docrel-ckpt-"))
+
+
+def remove_folder(spark: SparkSession, folder: str) -> None:
+    """Delete a folder of intermediate files, wherever it is."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
 def checkpointed(df: DataFrame) -> DataFrame:

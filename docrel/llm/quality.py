@@ -45,6 +45,7 @@ CONFIDENT = 0.97
 KEEP_AT = 0.5
 BUCKETS = 256
 CONTENT_RIDGE = 30.0
+ROWS = 1024  # documents whose features are held as numbers at a time
 
 _KIND = np.zeros(256, dtype=np.uint8)  # 0 lower or non-ASCII, 1 upper, 2 digit, 3 sentence mark, 4 other sign, 5 line end, 6 blank
 for _c in range(128):
@@ -165,7 +166,12 @@ class Logistic:
         return cls(mean, scale, w)
 
     def logit(self, x: np.ndarray) -> np.ndarray:
-        return np.clip(((x - self.mean) / self.scale) @ self.weight[:-1] + self.weight[-1], -30, 30)
+        """Log-odds, in blocks of rows so that no second copy of the features is made."""
+        slope = self.weight[:-1] / self.scale
+        out = np.empty(len(x))
+        for a in range(0, len(x), ROWS):
+            out[a : a + ROWS] = x[a : a + ROWS].astype(np.float64) @ slope
+        return np.clip(out + (self.weight[-1] - self.mean @ slope), -30, 30)
 
 
 def _chance(logit: np.ndarray) -> np.ndarray:
@@ -250,13 +256,18 @@ def co_train(text: np.ndarray, meta: np.ndarray, y: np.ndarray, pool: Pool | Non
     return CoTrained(a, b, a_platt, b_platt, Logistic.fit(np.stack(parts, axis=1), y[check]))
 
 
+def _blocks(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    return (b.slice(a, ROWS) for a in range(0, b.num_rows, ROWS))
+
+
 def featurise(docs: DataFrame, slots: Slots) -> DataFrame:
     """doc_id, h (hash of the row's read columns), x (packed features): one map over the whole texts."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            x = _pack(text_view(large_text(b.column("text"))), slots.codes(*(b.column(c) for c in ("lang", "source", "n_chars"))))
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("h"), pa.array(x, pa.binary())], names=["doc_id", "h", "x"])
+            for p in _blocks(b):
+                x = _pack(text_view(large_text(p.column("text"))), slots.codes(*(p.column(c) for c in ("lang", "source", "n_chars"))))
+                yield pa.RecordBatch.from_arrays([p.column("doc_id"), p.column("h"), pa.array(x, pa.binary())], names=["doc_id", "h", "x"])
             tidy()
 
     read = ["text", "lang", "source", "n_chars"]
@@ -273,8 +284,8 @@ def table_pool(features: DataFrame, slots: Slots, sampled: np.ndarray) -> Pool:
         def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             models, sampled = shared.value
             held: dict[tuple[int, int], list[tuple[np.ndarray, np.ndarray]]] = {(v, kind): [] for v in (0, 1) for kind in (0, 1)}
-            for b in batches:
-                text, codes = _unpack(b.column("x").to_pylist()) if b.num_rows else (np.zeros((0, TEXT_FEATURES + BUCKETS)), np.zeros((0, 3)))
+            for b in (p for whole in batches for p in _blocks(whole)):
+                text, codes = _unpack(b.column("x").to_pylist())
                 ids = b.column("doc_id").cast(pa.int64())
                 free = ids.is_null().to_numpy(zero_copy_only=False) | ~np.isin(ids.fill_null(0).to_numpy(), sampled)
                 h, rows = np.unique(b.column("h").to_numpy()[free], return_index=True)  # repeated rows count once
@@ -286,6 +297,7 @@ def table_pool(features: DataFrame, slots: Slots, sampled: np.ndarray) -> Pool:
                     cs = cs[first]
                     top = np.lexsort((hs, -cs))[:room]
                     held[v, kind] = [(hs[top], cs[top])]
+            tidy()
             for (v, kind), parts in held.items():
                 for hs, cs in parts:
                     yield pa.RecordBatch.from_pydict({"v": pa.array(np.full(len(hs), v, np.int32)), "kind": pa.array(np.full(len(hs), kind, np.int32)), "h": pa.array(hs), "c": pa.array(cs)})
@@ -341,7 +353,8 @@ def _judge(model: CoTrained | None, text: pa.Array, lang: pa.Array, source: pa.A
     if model is None:
         one = np.ones(len(text))
         return one, one, one
-    return model.chance(text_view(large_text(text)), model.slots.view(model.slots.codes(lang, source, n_chars)))
+    parts = [model.chance(text_view(large_text(text.slice(a, ROWS))), model.slots.view(model.slots.codes(*(c.slice(a, ROWS) for c in (lang, source, n_chars))))) for a in range(0, len(text), ROWS)]
+    return tuple(np.concatenate([np.zeros(0), *p]) for p in zip(*parts)) if parts else (np.zeros(0),) * 3
 
 
 _SCORES = "text_view double, meta_view double, quality double, keep boolean"
@@ -370,10 +383,10 @@ def train_and_score(docs: DataFrame, labels: DataFrame, bound: int = MAX_LABELLE
         return score(docs, None, keep_at)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            if b.num_rows:
-                text, codes = _unpack(b.column("x").to_pylist())
-                yield _scored(b, model.chance(text, model.slots.view(codes)), keep_at)
+        for b in (p for whole in batches for p in _blocks(whole)):
+            text, codes = _unpack(b.column("x").to_pylist())
+            yield _scored(b, model.chance(text, model.slots.view(codes)), keep_at)
+        tidy()
 
     return features.mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, {_SCORES}")
 

@@ -31,6 +31,81 @@ def test_stages_apply_to_what_is_kept(spark, sf):
     assert back.exceptAll(d.select("doc_id", "text")).isEmpty() and e.where("NOT restored").isEmpty()
 
 
+def brute_language(docs):
+    """Kept documents: best language by plain sets of 4-byte grams, without filters."""
+    from collections import Counter
+
+    def grams(text):
+        raw = bytes(c if c in b"abcdefghijklmnopqrstuvwxyz" or c >= 128 else 32 for c in f" {text.lower()} ".encode())
+        return [raw[i : i + 4] for i in range(len(raw) - 3) if raw[i : i + 4].count(32) <= 1]
+
+    known = {}
+    for lang in sorted({d["lang"] for d in docs}):
+        n = Counter(g for d in docs if d["lang"] == lang for g in grams(d["text"]))
+        known[lang] = {g for g, c in n.items() if c >= max(2, sum(n.values()) * langid.LEAST_FREQUENCY)}
+    out = []
+    for d in docs:
+        mine = grams(d["text"])
+        if (not mine and any(c.isalpha() for c in d["text"])) or (mine and max(sum(g in v for g in mine) / len(mine) for v in known.values()) >= langid.LEAST_SHARE):
+            out.append(d)
+    return out
+
+
+def brute_dedup(docs):
+    """One of each group of exact Jaccard similarity over word triples, groups closed over pairs."""
+    import re
+
+    sets = []
+    for d in docs:
+        w = re.findall(r"[a-z0-9_\x80-\U0010ffff]+", d["text"].lower())
+        sets.append({tuple(w[i : i + 3]) for i in range(max(1, len(w) - 2))} if w else set())
+    up = list(range(len(docs)))
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    unsure = set()
+    for i in range(len(docs)):
+        for j in range(i):
+            if sets[i] and sets[j]:
+                same = len(sets[i] & sets[j]) / len(sets[i] | sets[j])
+                if same >= minhash.THRESHOLD:
+                    up[max(find(i), find(j))] = min(find(i), find(j))
+                if abs(same - minhash.THRESHOLD) < 0.12:
+                    unsure |= {i, j}
+    groups = {}
+    for i in range(len(docs)):
+        groups.setdefault(find(i), []).append(i)
+    return [min((docs[i] for i in g), key=lambda d: d["doc_id"]) for g in groups.values() if not unsure & set(g)], {docs[i]["doc_id"] for g in groups.values() if unsure & set(g) for i in g}
+
+
+def test_run_equals_brute_force(spark, sf):
+    """The whole pipeline beside plain Python: co-training over lists, n-gram sets, exact similarities, counts per source, a reference encoder."""
+    import base64
+
+    from docrel import _tokenizer_assets as P
+    import tiktoken
+    from test_text_operators import plain_co_training
+
+    docs = [r.asDict() for r in spark.read.parquet(f"{sf}/documents.parquet").select("*", F.xxhash64("doc_id", "text", "lang", "source", "n_chars").alias("h")).collect()]
+    known = {r["doc_id"]: r["quality"] for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    chance = plain_co_training(docs, known, quality.ROUNDS)
+    good = [d for d in docs if chance[d["doc_id"]] >= quality.KEEP_AT]
+    assert 0 < len(good) < len(docs) and all(abs(c - quality.KEEP_AT) > 1e-3 for c in chance.values())
+    named = brute_language(good)
+    kept, unsure = brute_dedup(named)
+    assert len(kept) + len(unsure) < len(named)
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(P.path("byte_bpe_50k.tiktoken"), "rb"))}
+    reference = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    want = {d["doc_id"]: (d["lang"], d["source"], reference.encode_ordinary(d["text"])) for d in kept}
+    rows = corpus_pipeline.run(spark, sf).collect()
+    got = {r["doc_id"]: (r["lang"], r["source"], list(r["token_ids"])) for r in rows}
+    assert len(got) == len(rows) and all(r["restored"] and r["n_tokens"] == len(r["token_ids"]) for r in rows)
+    assert {k: v for k, v in got.items() if k not in unsure} == want
+
+
 def test_pipeline_of_messy_tables(spark, messy, nothing, tmp_path):
     spark.createDataFrame([(1, 1), (2, 1), (7, 0), (4, 0)], "doc_id long, quality int").write.parquet(str(tmp_path / "labels.parquet"))
     for table in (messy, nothing):

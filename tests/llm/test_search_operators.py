@@ -196,6 +196,18 @@ def test_embeddings_of_messy_tables(spark):
     assert sorted(map(tuple, ann.duplicate_groups(clash).collect()), key=str) == got
 
 
+def test_blocks_of_a_cell_give_the_same_groups(spark):
+    r = np.random.default_rng(12)
+    base = r.normal(size=(6, 16))
+    x = np.vstack([base[k % 6] + 0.05 * r.normal(size=16) for k in range(300)] + [r.normal(size=(100, 16))])
+    v = vectors(spark, [(i, y.astype(np.float32).tolist(), 0) for i, y in enumerate(x)])
+    whole, cut = ({a["vec_id"]: a["group_id"] for a in ann.duplicate_groups(v, hot=h).collect()} for h in (10_000, 7))
+    assert whole == cut and len(set(whole.values())) < 150
+    cell, home, ids = np.array([5, 5, 9, 5]), np.array([True, True, True, False]), np.array([1, 2, 3, 4])
+    row, part = ann.in_blocks(cell, home, ids, (np.array([5]), np.array([3])))
+    assert row.tolist() == [0, 0, 0, 1, 1, 1, 2, 3, 3, 3] and part[6] == 9 and len(set(part[:3]) & set(part[3:6])) >= 1 and len(set(part[7:])) == 3
+
+
 def test_codebooks_are_means_of_their_vectors(spark):
     r = np.random.default_rng(8)
     x = r.normal(size=(600, 6)).astype(np.float32)

@@ -152,19 +152,58 @@ def test_encoding_equals_reference(merges, reference, texts):
     assert encoded(bpe.Encoder(merges), texts) == [reference.encode_ordinary(t) for t in texts]
 
 
+@settings(max_examples=150, deadline=None)
+@given(texts=st.lists(st.lists(st.sampled_from(["a", "word", " ", "  ", "\n", "\t", "\u00a0", "\u2003", "é", "ß", "—", "'s", "12", "!", "\u3000", "\x1c", "\x85", "ж"]), max_size=14).map("".join), min_size=1, max_size=4))
+def test_cutting_into_pieces_changes_no_pre_token(merges, reference, texts):
+    import regex
+
+    find = regex.compile(bpe.PATTERN).findall
+    distinct, code, number = bpe.pieces(pa.array(texts, pa.large_string()))
+    names, at = distinct.to_pylist(), 0
+    for t, n in zip(texts, number):
+        mine = [names[k] for k in code[at : at + n]]
+        assert "".join(mine) == t and [x for p in mine for x in find(p)] == find(t)
+        at += n
+    assert encoded(bpe.Encoder(merges), texts) == [reference.encode_ordinary(t) for t in texts]
+    pre, tokens = bpe.Encoder(merges, tier={}).count(pa.array(texts, pa.large_string()))
+    assert pre.tolist() == [len(find(t)) for t in texts] and tokens.tolist() == [len(reference.encode_ordinary(t)) for t in texts]
+
+
+def test_frequent_pre_tokens_come_from_all_documents(spark, merges):
+    docs = spark.range(300).select(F.col("id").alias("doc_id"), F.concat(F.lit("the cat and the dog "), F.when(F.col("id") >= 290, F.lit("zebra zebra zebra")).otherwise(F.lit("the"))).alias("text"))
+    for held in (1 << 20, 4):
+        blob, ends, lengths = token_counts.frequent_lengths(docs, merges, 6, held)
+        names = [blob[a:b].decode() for a, b in zip([0, *ends[:-1]], ends)]
+        assert names[0] == " the" and (held == 4 or " zebra" in names) and len(lengths) == len(names) <= 6
+
+
 def test_long_and_repetitive_pre_tokens(merges, reference):
     r = random.Random(1)
     texts = ["a" * 255, "a" * 257, "".join(r.choice("abcd") for _ in range(5000)), "x" * 3000 + " " * 400 + "end", "thequickbrownfox" * 40, "\n" * 300, "é" * 200]
     assert encoded(bpe.Encoder(merges), texts) == [reference.encode_ordinary(t) for t in texts]
 
 
-def test_small_cache_gives_equal_results(merges, reference, spark, sf):
+def test_small_cache_gives_equal_results(merges, reference, spark, sf, monkeypatch):
+    monkeypatch.setattr(bpe, "CACHE_PIECES", 900)
     texts = [r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").limit(60).collect()]
     e = bpe.Encoder(merges, entries=500)
     got = [ids for k in range(0, 60, 7) for ids in encoded(e, texts[k : k + 7])]
     assert got == [reference.encode_ordinary(t) for t in texts]
 
 
+def test_table_of_pieces_finds_what_it_holds():
+    r = np.random.default_rng(2)
+    one, two = (r.integers(0, 2**63, 30_000).astype(np.uint64) for _ in range(2))
+    one[1000:2000] = one[:1000]  # first hashes that collide
+    kept = bpe._Pieces()
+    for a in range(0, 20_000, 3_000):
+        b = min(20_000, a + 3_000)
+        base = kept.append(np.ones(b - a, dtype=np.int64), np.arange(b - a, dtype=np.int32))
+        kept.insert(one[a:b], two[a:b], base)
+        assert (kept.find(one[:b], two[:b]) == np.arange(b)).all()
+    assert (kept.find(one[20_000:], two[20_000:]) == -1).all() and (kept.find(one[:10], two[10:20]) == -1).all()
+
+
 def test_round_trip_of_messy_tables(messy, nothing):
     enc = bpe.encode(messy)
     rows = enc.collect()
