@@ -44,14 +44,13 @@ def complex_element(parent: DataFrame, sets: dict[str, DataFrame], tag: str, hea
             one = s.select("doc_id", F.col("parent").alias("id"), "pos", item[n].alias("x")).groupBy("doc_id", "id").agg(F.expr("array_join(transform(array_sort(collect_list(struct(pos, x))), y -> y.x), '')").alias(f"__{n}"))
             got = got.join(one, ["doc_id", "id"], "left")
     else:
-        # one union of all sets, one aggregation; 'nested' keeps the sets as arrays until the end
+        # one union of all sets
         rows = reduce(DataFrame.unionByName, [s.select("doc_id", F.col("parent").alias("id"), F.lit(i).alias("s"), "pos", "text") for i, s in enumerate(sets.values())])
         if strategy == "outer_union":
             rows = top.select("doc_id", "id", F.lit(-1).alias("s"), F.lit(0).alias("pos"), F.col("__head").alias("text")).unionByName(rows)
             names = F.element_at(F.array(*[F.lit(n) for n in sets]), F.greatest(F.col("s"), F.lit(0)) + 1)
             piece = F.when(F.col("s") < 0, F.col("text")).otherwise(element(names, F.col("text")))
-            got = rows.select("doc_id", "id", "s", "pos", piece.alias("x")).groupBy("doc_id", "id").agg(F.expr("array_join(transform(array_sort(collect_list(struct(s, pos, x))), y -> y.x), '')").alias("__head"))
-            return got.select("doc_id", "id", element(tag, F.col("__head"), raw=True).alias("xml"))
+            return _streamed(rows.select("doc_id", "id", "s", "pos", piece.alias("x")), tag)
         arrays = rows.groupBy("doc_id", "id").agg(*[F.expr(f"array_sort(collect_list(if(s = {i}, struct(pos, text), NULL)))").alias(f"__a{i}") for i in range(len(sets))])
         got = top.join(arrays, ["doc_id", "id"], "left")
         for i, n in enumerate(sets):
@@ -60,6 +59,42 @@ def complex_element(parent: DataFrame, sets: dict[str, DataFrame], tag: str, hea
     return got.select("doc_id", "id", element(tag, body, raw=True).alias("xml"))
 
 
+def _streamed(rows: DataFrame, tag: str) -> DataFrame:
+    """(doc_id, id, xml) from pieces in document order: partitions are sorted and read once, and one element is open at a time, however large its sets are."""
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, held, made = None, [], []
+
+        def batch() -> pa.RecordBatch:
+            out = pa.RecordBatch.from_arrays([pa.array([m[0] for m in made], pa.int64()), pa.array([m[1] for m in made], pa.int64()), pa.array([m[2] for m in made], pa.string())], names=["doc_id", "id", "xml"])
+            made.clear()
+            return out
+
+        for b in batches:
+            for doc, id_, s, x in zip(*(b.column(c).to_pylist() for c in ("doc_id", "id", "s", "x"))):
+                if (doc, id_) != key:
+                    if held:
+                        made.append((*key, f"<{tag}>{''.join(held)}</{tag}>"))
+                    key, held = (doc, id_), []
+                    if s >= 0:
+                        key = None  # a set without its parent row
+                if key is not None and x is not None:
+                    held.append(x)
+            if made:
+                yield batch()
+        if held:
+            made.append((*key, f"<{tag}>{''.join(held)}</{tag}>"))
+        yield batch()
+
+    return rows.repartition(parts, "doc_id", "id").sortWithinPartitions("doc_id", "id", "s", "pos").select("doc_id", "id", "s", "x").mapInArrow(work, "doc_id long, id long, xml string")
+
+
+def array_items(items: Column, tag: str, field: str = "text") -> Column:
+    """Markup of a stored set: the elements of an array column in order, nothing for an absent one."""
+    return F.coalesce(F.array_join(F.transform(items, lambda x: element(tag, x[field])), ""), F.lit(""))
+
+
 def _item(name: str):
     return lambda x: element(name, x["text"])
 

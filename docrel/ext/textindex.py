@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
+from docrel.mapping.base import shadow_column
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -64,6 +65,13 @@ def flex_cmp(column: Column, op: str, literal, fmt: str | None = None, on_error:
     return F.coalesce(out, F.lit(False)) if on_error == "false" else out
 
 
+def flex_where(rel: DataFrame, column: str, op: str, literal, fmt: str | None = None) -> DataFrame:
+    """Rows of a relation whose text compares with a literal; a number is compared with the shadow column where loading made one, so that files are skipped by its statistics."""
+    if isinstance(literal, (int, float)) and shadow_column(column) in rel.columns:
+        return rel.where(flex_cmp(F.col(f"`{shadow_column(column)}`"), op, literal))
+    return rel.where(flex_cmp(F.col(f"`{column}`"), op, literal, fmt))
+
+
 def typed_shadow(rel: DataFrame, column: str) -> DataFrame:
-    """Adds ``<column>__num``, a number column whose file statistics let readers skip data that a text column cannot."""
-    return rel.withColumn(f"{column}__num", F.col(f"`{column}`").try_cast("double"))
+    """Adds the number column to a relation that was loaded without one."""
+    return rel.withColumn(shadow_column(column), F.col(f"`{column}`").try_cast("double"))

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from docrel.mapping.base import Mapping
+from docrel.mapping.base import Mapping, shadow_column
 
 BASE = {"rel": pa.int32(), "doc_id": pa.int64(), "id": pa.int64(), "parent": pa.int64(), "code": pa.int32(), "pos": pa.int32(), "row_root": pa.int32()}
 BAD = -1
@@ -114,7 +114,7 @@ class Shredder:
             text, flag = m.text_column(o.id), m.flag_column(o.id)
             must = frozenset(c for c, card in el.children.items() if c in el.required or card == "one")
             known = {a.name: (mine[m.attribute_column(o.id, a.name)], a.kind == "ID") for a in el.attributes}
-            self.occ.append((el.kind, None if text is None else mine[text], None if flag is None else mine[flag], known, must, frozenset(a.name for a in el.attributes if a.required)))
+            self.occ.append((el.kind, None if text is None else mine[text], None if text is None else mine.get(shadow_column(text)), None if flag is None else mine[flag], known, must, frozenset(a.name for a in el.attributes if a.required)))
 
     def rows(self, xml: str) -> list[tuple]:
         """(rel, id, parent, code, pos, row_root, values) of every relation row of the document."""
@@ -149,7 +149,7 @@ class Shredder:
                 else:
                     values, row = up[1], up[2]
                 flag = "false"
-            kind, text, mark, known, must, asked = occs[occ]
+            kind, text, number, mark, known, must, asked = occs[occ]
             if mark is not None:
                 values[mark] = flag
             for k, v in el.attrib.items():
@@ -167,6 +167,8 @@ class Shredder:
                 if len(el):
                     raise NotConforming(f"{el[0].tag} is not allowed here")
                 values[text] = el.text or ""
+                if number is not None:
+                    values[number] = values[text]
                 continue
             if kind in ("any", "mixed"):
                 values[text], inside = inner_markup(el)

@@ -14,6 +14,11 @@ from dataclasses import dataclass, field
 from docrel.dtd.model import OPT, SimpleDtd
 
 
+def shadow_column(text: str) -> str:
+    """The number column beside a text column."""
+    return f"{text}__num"
+
+
 @dataclass(frozen=True)
 class Occurrence:
     id: int
@@ -131,9 +136,10 @@ class Mapping:
 class Builder:
     """Collects occurrences and edges; ``finish`` numbers parent codes, finds homes and lays out columns."""
 
-    def __init__(self, method: str, dtd: SimpleDtd, keep_positions: bool = True, typed: bool = False):
+    def __init__(self, method: str, dtd: SimpleDtd, keep_positions: bool = True, typed: bool = False, shadows: frozenset[str] = frozenset()):
+        """``shadows`` are dotted paths ('line.price', or any of its ends) whose texts also get a number column, which readers can skip files by."""
         self.m = Mapping(method, dtd, {}, [], {}, {})
-        self.keep_positions, self.typed = keep_positions, typed
+        self.keep_positions, self.typed, self.shadows = keep_positions, typed, shadows
 
     def relation(self, name: str, element: str) -> int:
         own = self.occurrence(element, name, ())
@@ -174,7 +180,10 @@ class Builder:
                     r.columns.append((f, "boolean"))
                 o = m.occurrences[occ]
                 if t := m.text_column(occ):
-                    r.columns.append((t, self._type(".".join((r.element, *o.path)))))
+                    trail = ".".join((r.element, *o.path))
+                    r.columns.append((t, self._type(trail)))
+                    if any(trail == x or trail.endswith("." + x) for x in self.shadows):
+                        r.columns.append((shadow_column(t), "double"))
                 for a in m.dtd.elements[o.element].attributes:
                     r.columns.append((m.attribute_column(occ, a.name), self._type(".".join((r.element, *o.path, "@" + a.name)))))
         return m

@@ -87,8 +87,14 @@ def follow_ups(views: DataFrame, purchases: DataFrame, within: str = "1 hour", l
 ASSEMBLED = "conv_id long, turns int, xml string"
 
 
-def assemble(turns: DataFrame, length: str = "n_turns", wait_s: int = 24 * 3600) -> DataFrame:
-    """Conversation documents from turns that arrive in any order, complete when ``length`` turns are there; a conversation to which nothing came for ``wait_s`` seconds is dropped with its state."""
+def assemble(turns: DataFrame, length: str = "n_turns", wait_s: int | None = None) -> DataFrame:
+    """Conversation documents from turns that arrive in any order, complete when ``length`` turns are there.
+
+    With ``wait_s`` a conversation to which nothing came for so many seconds is
+    dropped with its state.  That needs a trigger that keeps running: a query
+    with timeouts always has another batch, so 'available now' would never end.
+    Without it, state is held until the conversation is complete.
+    """
     from docrel.load.shred import escape
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -108,9 +114,10 @@ def assemble(turns: DataFrame, length: str = "n_turns", wait_s: int = 24 * 3600)
                 state.remove()
         else:
             state.update((list(held), list(held.values())))
-            state.setTimeoutDuration(wait_s * 1000)
+            if wait_s is not None:
+                state.setTimeoutDuration(wait_s * 1000)
 
-    return turns.groupBy("conv_id").applyInPandasWithState(step, ASSEMBLED, "k array<int>, v array<string>", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return turns.groupBy("conv_id").applyInPandasWithState(step, ASSEMBLED, "k array<int>, v array<string>", "append", GroupStateTimeout.NoTimeout if wait_s is None else GroupStateTimeout.ProcessingTimeTimeout)
 
 
 class LatestTurn(StatefulProcessor):

@@ -127,6 +127,40 @@ def test_typed_columns(spark):
     assert dict(f.dtypes)["total"] == "decimal(18,2)" and [str(r["total"]) for r in f.orderBy("doc_id").collect()] == ["12.50", "None"]
 
 
+def test_shadow_columns_let_files_be_skipped(spark):
+    from docrel.ext import textindex
+
+    d = simplify(parse_dtd("<!ELEMENT o (line*)> <!ELEMENT line (price, note?)> <!ELEMENT price (#PCDATA)> <!ELEMENT note (#PCDATA)>"))
+    m = PLANNERS["hybrid"](d, shadows=frozenset({"line.price"}))
+    s = load(docs(spark, "<o><line><price>9</price></line><line><price>10.5</price><note>3</note></line><line><price>junk</price></line></o>"), m)
+    f = textindex.flex_where(s.frame("line"), "price", ">", 9.5)
+    assert [r["price"] for r in f.collect()] == ["10.5"] and "GreaterThan(double0,9.5)" in f._jdf.queryExecution().executedPlan().toString()
+    assert "note__num" not in s.frame("line").columns and textindex.flex_where(s.frame("line"), "note", ">", 2).count() == 1
+    assert textindex.flex_where(s.frame("line"), "price", "=", "junk").count() == 1
+
+
+def test_clusters_need_a_shared_folder(spark, monkeypatch):
+    from types import SimpleNamespace
+
+    from docrel.load.store import shared_folder
+
+    bare = SimpleNamespace(sparkContext=SimpleNamespace(getCheckpointDir=lambda: None, master="local-cluster[3,2,1024]"), conf=SimpleNamespace(get=lambda k, d: d))
+    with pytest.raises(RuntimeError, match="spark.checkpoint.dir"):
+        shared_folder(bare)
+
+
+def test_stores_can_be_dropped(spark):
+    import os
+
+    from docrel.load.store import drop
+
+    s = load(docs(spark, "<label>x</label>"), PLANNERS["shared"](TW))
+    folder = s.folder.removeprefix("file:")
+    assert os.path.isdir(folder)
+    drop(s)
+    assert not os.path.isdir(folder) and not any(t.name in s.tables.values() for t in spark.catalog.listTables())
+
+
 def test_packed_keys_and_bytes(spark, sf):
     from docrel.load.store import packed_keys
     from docrel.metrics.audit import storage_bytes

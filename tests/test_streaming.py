@@ -51,6 +51,36 @@ def test_ingest_equals_batch_load(spark, sf, tmp_path):
         assert same(streams.ingested(spark, m, str(tmp_path / "out"), r), fam.store(spark, sf, "thread", "hybrid").frame(r))
 
 
+def test_rejects_of_a_stream_are_kept(spark, tmp_path):
+    bad = [(1, "<conversation><message>"), (2, "<conversation></conversation>"), (3, "<conversation><message><role>u</role><text>x</text></message></conversation>")]
+    docs = spark.createDataFrame(bad, "doc_id long, xml string")
+    docs.write.parquet(str(tmp_path / "d"))
+    m = PLANNERS["hybrid"](fam.simple_dtd("thread"))
+    streams.ingest(spark.readStream.schema(docs.schema).parquet(str(tmp_path / "d")), m, str(tmp_path / "out"), str(tmp_path / "ck")).awaitTermination()
+    assert {r["doc_id"]: r["error"].split()[-1] for r in streams.rejects(spark, str(tmp_path / "out")).collect() if r["doc_id"] == 2} == {2: "message"}
+    assert {r["doc_id"] for r in streams.rejects(spark, str(tmp_path / "out")).collect()} == {1, 2}
+    assert [r["doc_id"] for r in streams.ingested(spark, m, str(tmp_path / "out"), "conversation").collect()] == [3]
+
+
+def test_incomplete_conversations_time_out(spark, tmp_path):
+    import time
+
+    schema = "conv_id long, turn long, role string, text string, n_turns long"
+    spark.createDataFrame([(1, 0, "user", "a", 2), (2, 0, "user", "b", 1)], schema).write.mode("append").parquet(str(tmp_path / "t"))
+    s = spark.readStream.schema(schema).parquet(str(tmp_path / "t"))
+    q = streams.assemble(s, wait_s=1).writeStream.format("memory").queryName("waited").outputMode("append").trigger(processingTime="500 milliseconds").start()
+    try:
+        end = time.time() + 60
+        while time.time() < end and not (q.lastProgress and q.lastProgress["stateOperators"] and q.lastProgress["stateOperators"][0]["numRowsTotal"] == 0 and spark.table("waited").count()):
+            time.sleep(0.5)
+        spark.createDataFrame([(1, 1, "user", "c", 2), (3, 0, "user", "d", 1)], schema).write.mode("append").parquet(str(tmp_path / "t"))
+        while time.time() < end and spark.table("waited").count() < 2:
+            time.sleep(0.5)
+        assert sorted(r["conv_id"] for r in spark.table("waited").collect()) == [2, 3]
+    finally:
+        q.stop()
+
+
 def test_duplicates_and_joins(spark, sf, tmp_path):
     s, b = source(spark, sf, "events", tmp_path / "e")
     twice = s.unionByName(spark.readStream.schema(b.schema).parquet(str(tmp_path / "e")))
