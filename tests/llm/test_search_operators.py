@@ -174,6 +174,36 @@ def test_recall_on_low_rank_vectors(spark):
     assert (m1[low, c1[high]] + m2[low, c2[high]] <= old).mean() < 0.9
 
 
+def test_no_link_is_lost_that_a_sample_does_not_show(spark):
+    """Near-duplicates shifted within few directions beside isotropic vectors that have none: with a stop from 1 024 vectors one of 852 links was lost."""
+    r = np.random.default_rng(15)
+    basis = np.linalg.qr(r.normal(size=(64, 8)))[0].T
+    x, v = r.normal(size=(2, 800, 8))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    v -= (v * x).sum(axis=1, keepdims=True) * x
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    out = np.vstack([r.normal(size=(3000, 64)), np.vstack([x, 0.952 * x + np.sqrt(1 - 0.952**2) * v]) @ basis]).astype(np.float32)
+    got = {a["vec_id"]: a["group_id"] for a in ann.duplicate_groups(vectors(spark, [(i, y.tolist(), 0) for i, y in enumerate(out)])).collect()}
+    unit = out / np.linalg.norm(out, axis=1, keepdims=True)
+    truth = components([(int(i), int(j)) for i, j in zip(*np.nonzero(np.triu(unit @ unit.T >= 0.95, 1)))])
+    assert len(truth) >= 1600 and got == {i: truth.get(i, i) for i in range(len(out))}
+    units = spark.createDataFrame([(i, y.tolist()) for i, y in enumerate(out)], "unit long, embedding array<float>").cache()
+    assert ann.stop(units, ann.fit_codebooks(units, 9, 0), 0.95, ann.TARGET_RECALL) >= 0.1
+
+
+def test_cells_return_forests(spark):
+    r = np.random.default_rng(16)
+    base = r.normal(size=(5, 8))
+    x = np.vstack([base[k % 5] + 0.1 * r.normal(size=8) for k in range(400)]).astype(np.float32)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    ids, near = np.arange(400) * 3, x @ x.T >= 0.95
+    for side in (np.zeros(400, dtype=np.int8), np.arange(400) % 2, 2 + np.arange(400) % 2):
+        met = {0: ((0, 0),), 1: ((0, 0), (0, 1), (1, 0)), 3: ((2, 3), (3, 2))}[int(side.max())]
+        want = components([(3 * int(i), 3 * int(j)) for i, j in zip(*np.nonzero(near)) if i != j and (side[i], side[j]) in met])
+        u, v = ann.cell_edges(ids, side, x, 0.95)
+        assert len(u) < 400 and components(list(zip(u.tolist(), v.tolist()))) == want
+
+
 def test_traversal_equals_sorting_all_cells():
     r = np.random.default_rng(1)
     a, b = r.random((7, 9)), r.random((7, 11))
