@@ -1,7 +1,10 @@
 """Mixing sources to target weights by a multivariate-hypergeometric splitting tree.
 
 1. Quotas: the total and the weights give every source an exact number of rows;
-   by default every row is drawn, however unequal the sources are.
+   by default every row is drawn, however unequal the sources are.  With
+   ``repeat`` every row is drawn at least once and the weights hold as well: the
+   source that is largest for its weight is drawn once, every other one in as
+   many whole passes as its share asks for and a part of one more.
 2. A source's rows in the order of a keyed hash are its permuted rows; they are
    cut into blocks, the last one possibly short.
 3. A tree splits the blocks among the output shards: at every node the left
@@ -20,8 +23,8 @@ Defined cases.  A null source is a source of its own, and so are null ids and
 texts, which hash as values.  Sources without a weight are dropped when weights
 are given.  Rows that agree in doc_id and text share a hash and stay together,
 so a quota can be exceeded by the repeats of its last row.  An empty table
-gives an empty result.  Columns are passed through untouched; the shard is
-added only under a name that the table does not have.
+gives an empty result.  Columns are passed through untouched; the shard and the
+pass are added only under names that the table does not have.
 """
 
 from __future__ import annotations
@@ -81,6 +84,18 @@ def smoothed(available: dict[str, int], power: float = SMOOTHING, total: int | N
     return {s: float(q) for s, q in quotas(available, {s: float(a) ** power for s, a in available.items()}, n).items()}
 
 
+def powered(available: dict[str, int], power: float = SMOOTHING) -> dict[str, float]:
+    """Weights by size to a power below one."""
+    return {s: float(a) ** power for s, a in available.items()}
+
+
+def repeated(available: dict[str, int], weights: dict[str, float]) -> dict[str, int]:
+    """Rows per source, in proportion to the weights, of the least mix that holds every row of every weighted source at least once."""
+    w = {s: float(weights.get(s, 0.0)) for s in available}
+    rate = max((a / w[s] for s, a in available.items() if w[s] > 0), default=0.0)
+    return {s: max(a, int(rate * w[s] + 0.5)) if w[s] > 0 else 0 for s, a in available.items()}
+
+
 def split_tree(blocks: np.ndarray, shards: int, seed: int) -> np.ndarray:
     """(shards, sources) numbers of blocks, by recursive multivariate-hypergeometric halving."""
     out = np.zeros((shards, len(blocks)), dtype=np.int64)
@@ -108,19 +123,37 @@ def split_tree(blocks: np.ndarray, shards: int, seed: int) -> np.ndarray:
     return out
 
 
-def mix(docs: DataFrame, weights: dict[str, float] | Callable[[dict[str, int]], dict[str, float]] = smoothed, total: int | None = None, shards: int | None = None, block: int = BLOCK_ROWS, seed: int = 7, shard_column: str | None = None) -> DataFrame:
-    """The drawn rows, one shard after the other in shuffled order, with ``shard_column`` if it is named."""
-    if shard_column and shard_column.lower() in (c.lower() for c in docs.columns):
-        raise ValueError(f"the table already has a column {shard_column}")
+def mix(docs: DataFrame, weights: dict[str, float] | Callable[[dict[str, int]], dict[str, float]] = smoothed, total: int | None = None, shards: int | None = None, block: int = BLOCK_ROWS, seed: int = 7, shard_column: str | None = None, repeat: bool = False, pass_column: str | None = None) -> DataFrame:
+    """The drawn rows, one shard after the other in shuffled order, with ``shard_column`` and ``pass_column`` (0 for a row's first copy) if they are named."""
+    if repeat and total is not None:
+        raise ValueError("with repeat the rows and the weights give the total")
+    for c in filter(None, (shard_column, pass_column)):
+        if c.lower() in (k.lower() for k in docs.columns):
+            raise ValueError(f"the table already has a column {c}")
     source = F.coalesce(F.col("source").cast("string"), F.lit("\x00null"))
     key = F.xxhash64("doc_id", "text", F.lit(seed))
     narrow = checkpointed(docs.select(source.alias("s"), key.alias("h")))
     available = {r["s"]: r["n"] for r in narrow.groupBy("s").agg(F.count("*").alias("n")).collect()}
     w = smoothed(available, total=total) if weights is smoothed else weights(available) if callable(weights) else {("\x00null" if k is None else k): v for k, v in weights.items()}
-    want = quotas(available, w, total)
+    want = repeated(available, w) if repeat else quotas(available, w, total)
+    if not any(want.values()):
+        return docs.limit(0).select("*", *(F.lit(0).alias(c) for c in (shard_column, pass_column) if c))
+    spark = docs.sparkSession
+    whole = {s: divmod(q, available[s]) for s, q in want.items() if q} if repeat else {}
+
+    def copies(rows: DataFrame) -> DataFrame:
+        """A row for each copy: the whole passes over a source are one pool, in which a row has a hash for each of its copies, the part of a pass is another."""
+        if not repeat:
+            return rows.withColumn("p", F.lit(0))
+        passes = spark.createDataFrame([(s, e, e + (r > 0)) for s, (e, r) in whole.items()], "s string, whole int, passes int")
+        each = rows.join(F.broadcast(passes), "s").withColumn("p", F.explode(F.sequence(F.lit(0), F.col("passes") - 1)))
+        hashed = {c: F.when(F.col("p") == 0, F.col(c)).otherwise(F.xxhash64(c, "p")) for c in ("h", "o") if c in rows.columns}
+        return each.withColumns({"s": F.concat(F.when(F.col("p") < F.col("whole"), "0").otherwise("1"), "s"), **hashed}).drop("whole", "passes")
+
+    if repeat:
+        want = {"0" + s: e * available[s] for s, (e, _) in whole.items()} | {"1" + s: r for s, (_, r) in whole.items() if r}
+        available = {k: max(q, available[k[1:]]) for k, q in want.items()}
     names = sorted(s for s, q in want.items() if q)
-    if not names:
-        return docs.limit(0) if not shard_column else docs.limit(0).withColumn(shard_column, F.lit(0))
     n_rows = sum(want.values())
     shards = shards or min(MOST_SHARDS, max(1, -(-n_rows // ROWS_PER_SHARD)))
     n_blocks = np.array([-(-want[s] // block) for s in names])
@@ -128,9 +161,8 @@ def mix(docs: DataFrame, weights: dict[str, float] | Callable[[dict[str, int]],
     cuts = {s: np.minimum(ends[:, i], want[s]) for i, s in enumerate(names)}
 
     # the hash at each cut, from ranks within (source, bucket)
-    spark = docs.sparkSession
     buckets = max(1, -(-max(available.values()) // ROWS_PER_BUCKET))
-    keyed = narrow.withColumn("b", F.floor((F.shiftrightunsigned("h", 33).cast("long")) * F.lit(buckets) / F.lit(2**31)).cast("long"))
+    keyed = copies(narrow).withColumn("b", F.floor((F.shiftrightunsigned("h", 33).cast("long")) * F.lit(buckets) / F.lit(2**31)).cast("long"))
     unsigned = F.expr("h ^ (-9223372036854775807L - 1L)")  # order by the unsigned value, as the buckets do
     size = keyed.groupBy("s", "b").agg(F.count("*").alias("n"))
     before = size.withColumn("base", F.sum("n").over(W.partitionBy("s").orderBy("b").rowsBetween(W.unboundedPreceding, -1)))
@@ -156,6 +188,7 @@ def mix(docs: DataFrame, weights: dict[str, float] | Callable[[dict[str, int]],
 
     # one row per column set: the shard is known map-side, texts move once
     columns = docs.columns
-    drawn = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), shard_of(source, key).alias("shard"), F.xxhash64("doc_id", F.lit(seed + 1)).alias("o")).where("shard >= 0")
+    rows = copies(docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), source.alias("s"), key.alias("h"), F.xxhash64("doc_id", F.lit(seed + 1)).alias("o")))
+    drawn = rows.select("row", "p", shard_of("s", "h").alias("shard"), "o").where("shard >= 0")
     out = drawn.repartitionById(shards, "shard").sortWithinPartitions("shard", "o")
-    return out.select("row.*", *([F.col("shard").alias(shard_column)] if shard_column else []))
+    return out.select("row.*", *(F.col(c).alias(name) for c, name in (("shard", shard_column), ("p", pass_column)) if name))

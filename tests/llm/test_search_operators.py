@@ -415,6 +415,44 @@ def test_mix_of_messy_tables(messy, nothing):
         mixing.mix(messy, shard_column="SHARD")
 
 
+def test_repeats_meet_the_weights_and_keep_every_row(spark, monkeypatch):
+    assert mixing.repeated({"a": 100, "b": 10}, {"a": 1, "b": 1}) == {"a": 100, "b": 100}
+    assert mixing.repeated({"a": 100, "b": 10, "c": 5}, {"a": 4, "b": 1}) == {"a": 100, "b": 25, "c": 0} and mixing.repeated({}, {}) == {}
+    monkeypatch.setattr(mixing, "ROWS_PER_BUCKET", 300)
+    n = {"hot": 6000, "mid": 900, "low": 40, None: 1}
+    d = spark.createDataFrame([(k, f"t{k}", s) for k, s in enumerate(s for s, c in n.items() for _ in range(c))], "doc_id long, text string, source string")
+    rows = mixing.mix(d, mixing.powered, shards=5, block=8, shard_column="s", repeat=True, pass_column="p").collect()
+    assert len({(r["doc_id"], r["p"]) for r in rows}) == len(rows)
+    for s, c in n.items():
+        times = {}
+        for r in rows:
+            if r["source"] == s:
+                times[r["doc_id"]] = times.get(r["doc_id"], 0) + 1
+        share = 6000**0.3 * c**0.7
+        assert len(times) == c and abs(sum(times.values()) - share) <= 0.51 and set(times.values()) <= {int(share + 0.5) // c, int(share + 0.5) // c + 1}
+    mid = [sum(r["source"] == "mid" and r["s"] == k for r in rows) for k in range(5)]
+    assert all(0.6 < m / (sum(mid) / 5) < 1.4 for m in mid)
+    again = mixing.mix(d.repartition(7), mixing.powered, shards=5, block=8, shard_column="s", repeat=True, pass_column="p").collect()
+    assert set(map(tuple, again)) == set(map(tuple, rows))
+    with pytest.raises(ValueError):
+        mixing.mix(d, total=5, repeat=True)
+
+
+def test_repeats_of_messy_tables(messy, nothing):
+    got = mixing.mix(messy, mixing.powered, repeat=True, pass_column="pass")
+    assert got.columns == [*messy.columns, "pass"] and got.where("pass = 0").drop("pass").exceptAll(messy).isEmpty() and messy.exceptAll(got.drop("pass")).isEmpty()
+    assert mixing.mix(nothing, mixing.powered, repeat=True, pass_column="pass").columns[-1] == "pass"
+
+
+def test_registered_mix_acts_on_unequal_sources(spark, tmp_path):
+    from docrel.llm.queries import QUERIES
+
+    spark.range(2100).selectExpr("id AS doc_id", "concat('t', id) AS text", "if(id < 2000, 'hot', 'low') AS source").write.parquet(str(tmp_path / "documents.parquet"))
+    rows = QUERIES["op3_mix_sources"](spark, str(tmp_path)).collect()
+    by = {s: sum(r["source"] == s for r in rows) for s in ("hot", "low")}
+    assert by == {"hot": 2000, "low": round(2000**0.3 * 100**0.7)} and len({r["doc_id"] for r in rows}) == 2100
+
+
 # audio -------------------------------------------------------------------------------------
 def brute_peaks(s):
     top = s.max()
