@@ -12,6 +12,9 @@
    distribution, so counts are exact at every level and shards get disjoint
    runs of permuted blocks.
 4. Every shard is shuffled locally by a second keyed hash.
+5. A shard is one partition, hence one file where the mix is written; ``places``
+   reads a row's shard and its position there, so that what follows can keep the
+   order of the mix without a column of its own in the table.
 
 At scale: ranks come from counts per (source, hash bucket) and windows inside a
 bucket, never from a window over a whole source, so a hot source is spread over
@@ -34,7 +37,7 @@ from collections.abc import Callable
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -192,3 +195,18 @@ def mix(docs: DataFrame, weights: dict[str, float] | Callable[[dict[str, int]],
     drawn = rows.select("row", "p", shard_of("s", "h").alias("shard"), "o").where("shard >= 0")
     out = drawn.repartitionById(shards, "shard").sortWithinPartitions("shard", "o")
     return out.select("row.*", *(F.col(c).alias(name) for c, name in (("shard", shard_column), ("p", pass_column)) if name))
+
+
+def places(mixed: DataFrame) -> tuple[Column, Column]:
+    """(shard, position within it) of the rows of a mix, as ``mix`` returns it or as read again from where it was written.
+
+    Written files are named by the task, which is the shard, and keep its rows
+    in order; a reader that packs or cuts files does not change either.  Where a
+    writer begins a new file after so many records, positions leave a gap but
+    keep the order.  A file that no task named is shard 0.
+    """
+    if mixed._jdf.queryExecution().analyzed().getClass().getSimpleName() != "LogicalRelation":
+        return F.spark_partition_id(), F.monotonically_increasing_id().bitwiseAND(F.lit(2**33 - 1))
+    file = mixed.metadataColumn("_metadata")
+    number = lambda pattern: F.coalesce(F.regexp_extract(file["file_name"], pattern, 1).try_cast("long"), F.lit(0))
+    return number(r"^part-(\d+)-").cast("int"), number(r"-c(\d+)[.]") * F.lit(2**33) + file["row_index"]
