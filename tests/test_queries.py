@@ -61,3 +61,13 @@ def test_import_needs_no_session():
 
     root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
     subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; assert e.queries() and e.oracle_sql()"], cwd=root, check=True, timeout=120)
+
+
+def test_recursion_has_no_row_limit(spark, sf, con):
+    before = spark.conf.get("spark.sql.cteRecursionRowLimit")
+    try:
+        spark.conf.set("spark.sql.cteRecursionRowLimit", "50")
+        got = sorted(map(tuple, Q["cte_recursive"](spark, sf).collect()))
+        assert len(got) > 50 and got == sorted(con.sql(O["cte_recursive"]).fetchall())
+    finally:
+        spark.conf.set("spark.sql.cteRecursionRowLimit", before)
