@@ -35,6 +35,7 @@ HASHES = 2
 MAX_DOCS_PER_LANGUAGE = 1000
 LEAST_SHARE = 0.5
 LEAST_FREQUENCY = 4e-6
+SLICE = 1 << 18  # n-grams and their masks take some 60 bytes of memory for each byte of a slice
 
 _CLASS = np.full(256, 32, dtype=np.uint8)
 _CLASS[128:] = np.arange(128, 256)
@@ -66,7 +67,7 @@ def _slots(grams: np.ndarray) -> Iterator[np.ndarray]:
 def grams_of(texts: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, last row + 1, n-grams, row of each) by slices."""
     border, glue = pa.scalar(" ", pa.large_string()), pa.scalar("", pa.large_string())
-    for a, b in text_slices(texts):
+    for a, b in text_slices(texts, SLICE):
         raw, offsets = utf8(pc.binary_join_element_wise(border, pc.utf8_lower(texts.slice(a, b - a)), border, glue))
         n = len(raw) - 3
         if n <= 0:
